@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-_MODULES = ["packing", "url_filters"]
+_MODULES = ["packing", "url_filters", "line_quality", "chat_trees"]
 
 QUERIES: dict = {}
 SQL: dict = {}
