@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-_MODULES = ["packing", "url_filters", "line_quality", "chat_trees"]
+_MODULES = ["packing", "url_filters", "line_quality", "top_k", "chat_trees", "warc"]
 
 QUERIES: dict = {}
 SQL: dict = {}
