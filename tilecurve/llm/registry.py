@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-_MODULES = ["packing", "url_filters", "line_quality", "top_k", "chat_trees", "warc", "backoff_lm", "byte_bpe", "language_id"]
+_MODULES = ["packing", "url_filters", "line_quality", "top_k", "chat_trees", "warc", "backoff_lm", "prefix_tree_join", "byte_bpe", "language_id"]
 
 QUERIES: dict = {}
 SQL: dict = {}
