@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from tilecurve.llm.common import table
 
-CACHED_PIECES = 300_000
+CACHED_PIECES = 1_000_000
 SHORT = 48
 CACHED_CHARS = 64
 RANK_FILE = "byte_bpe_50k.tiktoken"

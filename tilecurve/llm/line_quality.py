@@ -42,10 +42,15 @@ def line_digests(text: Column) -> Column:
     return F.transform(F.filter(normalised_lines(text), lambda x: x != ""), digest)
 
 
+def once(value: Column) -> Column:
+    """value behind a generator: filters above it don't make the optimizer copy it into lambdas."""
+    return F.explode(F.array(value))
+
+
 def base_measures(docs: DataFrame) -> DataFrame:
     """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words and base_failed."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    split = docs.withColumn("_w", words(F.col("text")))
+    split = docs.select("*", once(words(F.col("text"))).alias("_w"))
     split = split.withColumn("_lines", F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")))
     n = F.size("_w")
     windows = F.when(
@@ -65,7 +70,7 @@ def base_measures(docs: DataFrame) -> DataFrame:
         F.size(F.array_distinct("_h")) < F.size("_h"),
         F.sort_array(F.transform("_h", lambda h, i: F.struct(h.alias("h"), i.alias("i")))),
     )
-    sorted_ = counted.withColumn("_s", ranked)
+    sorted_ = counted.select("*", once(ranked).alias("_s"))
 
     def twice(x: Column, k: Column) -> Column:
         before = (k > 0) & F.coalesce(F.get("_s", k - 1)["h"] == x["h"], F.lit(False))
@@ -124,33 +129,41 @@ def text_key(text: Column) -> Column:
     return F.xxhash64(F.coalesce(text, F.lit("")))
 
 
-def judged(docs: DataFrame, **limits) -> DataFrame:
-    """docs: doc_id, text, source.  All measures, words_removed and kept; text is not returned."""
+def _verdicts(docs: DataFrame, limits: dict) -> DataFrame:
+    """Measures, removed lines and verdict by (doc_id, host, text_key); written, as texts move only later."""
     frequent = materialise(frequent_lines(docs, **limits), "frequent-lines")
-    hits = removed_lines(docs, frequent).drop("lines")
-    kept_columns = docs.select("doc_id", F.coalesce("source", F.lit("")).alias("host"), text_key(F.col("text")).alias("text_key"), "text")
-    base = base_measures(kept_columns).drop("text").alias("b")
-    on = F.col("b.doc_id").eqNullSafe(F.col("r.doc_id")) & (F.col("b.host") == F.col("r.host")) & (F.col("b.text_key") == F.col("r.text_key"))
-    full = base.join(hits.alias("r"), on, "left").select("b.*", F.coalesce("words_removed", F.lit(0)).cast("long").alias("words_removed"))
+    hits = removed_lines(docs, frequent)
+    rows = docs.select("doc_id", F.coalesce("source", F.lit("")).alias("host"), text_key(F.col("text")).alias("text_key"), "text")
+    base = base_measures(rows).drop("text").alias("b")
+    full = base.join(hits.alias("r"), _same("b", "r"), "left").select("b.*", "lines", F.coalesce("words_removed", F.lit(0)).cast("long").alias("words_removed"))
     depleted = 100 * F.col("words_removed") > LOST_PERCENT * F.col("n_words")
-    return full.withColumn("kept", ~F.col("base_failed") & ~depleted).drop("host", "text_key")
+    return full.withColumn("kept", ~F.col("base_failed") & ~depleted)
+
+
+def _same(left: str, right: str) -> Column:
+    keys = F.col(f"{left}.host") == F.col(f"{right}.host"), F.col(f"{left}.text_key") == F.col(f"{right}.text_key")
+    return F.col(f"{left}.doc_id").eqNullSafe(F.col(f"{right}.doc_id")) & keys[0] & keys[1]
+
+
+def judged(docs: DataFrame, **limits) -> DataFrame:
+    """docs: doc_id, text, source.  All measures, words_removed and kept; text is not returned."""
+    return _verdicts(docs, limits).drop("host", "text_key", "lines")
 
 
 def cleaned(docs: DataFrame, **limits) -> DataFrame:
     """Documents that are kept, without their frequent lines; the columns of docs, n_chars renewed."""
-    frequent = materialise(frequent_lines(docs, **limits), "frequent-lines")
-    hits = removed_lines(docs, frequent)
-    measured = base_measures(docs.withColumn("_host", F.coalesce("source", F.lit(""))).withColumn("_key", text_key(F.col("text"))))
-    passed = measured.where(~F.col("base_failed")).alias("b")
-    on = F.col("b.doc_id").eqNullSafe(F.col("r.doc_id")) & (F.col("b._host") == F.col("r.host")) & (F.col("b._key") == F.col("r.text_key"))
-    full = passed.join(hits.alias("r"), on, "left")
-    ok = full.where(100 * F.coalesce("words_removed", F.lit(0)) <= LOST_PERCENT * F.col("b.n_words"))
-    raw, flat = F.split(F.col("b.text"), "\n"), normalised_lines(F.col("b.text"))
-    pairs = F.filter(F.arrays_zip(raw.alias("raw"), flat.alias("flat")), lambda x: ~F.array_contains(F.col("lines"), digest(x["flat"])))
-    text = F.when(F.col("lines").isNull(), F.col("b.text")).otherwise(F.array_join(F.transform(pairs, lambda x: x["raw"]), "\n"))
-    columns = [text.alias("text") if c == "text" else F.col(f"b.{c}") for c in docs.columns]
-    out = ok.select(*columns)
-    return out.withColumn("n_chars", F.char_length("text").cast("long")) if "n_chars" in docs.columns else out
+    verdicts = materialise(_verdicts(docs, limits).select("doc_id", "host", "text_key", "lines", "kept"), "verdicts")
+    passed = verdicts.where("kept").dropDuplicates(["doc_id", "host", "text_key"]).alias("r")
+    keyed = docs.select(F.struct("*").alias("row"), "doc_id", F.coalesce("source", F.lit("")).alias("host"), text_key(F.col("text")).alias("text_key"))
+    full = keyed.alias("b").join(passed, _same("b", "r")).select("row", "lines")
+    whole = F.col("row.text")
+    zipped = F.arrays_zip(F.split(whole, "\n").alias("raw"), normalised_lines(whole).alias("flat"))
+    opened = full.select("row", "lines", once(F.when(F.col("lines").isNotNull(), zipped)).alias("flat"))
+    rest = F.filter("flat", lambda x: ~F.array_contains("lines", digest(x["flat"])))
+    joined = F.array_join(F.transform(rest, lambda x: x["raw"]), "\n")
+    done = opened.select("row", F.when(F.col("lines").isNull(), whole).otherwise(joined).alias("cleaned"))
+    now = {"text": F.col("cleaned"), "n_chars": F.char_length("cleaned").cast("long")}
+    return done.select(*[now.get(c, F.col("row")[c]).alias(c) for c in docs.columns])
 
 
 def op3_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -12,3 +12,8 @@ for _name in _MODULES:
     _module = import_module(f"tilecurve.llm.{_name}")
     QUERIES |= _module.QUERIES
     SQL |= _module.SQL
+
+_pipeline = import_module("corpus_pipeline")
+QUERIES |= _pipeline.QUERIES
+if _pipeline.ORACLE_SQL:
+    SQL["pipeline"] = _pipeline.ORACLE_SQL
