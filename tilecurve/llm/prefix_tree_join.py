@@ -1,5 +1,7 @@
 """Exact Jaccard join of word-shingle sets with prefix trees.
 
+0. Membership in large sets of keys is tested first with Bloom filters of a fixed size (BITS):
+   what passes wrongly is dropped by an exact join later, so the filters only spare traffic.
 1. Every set's shingles are counted over the whole corpus (compressed sorted runs to hash
    buckets).  The most frequent ones, at most `CAPACITY`, get tiers by the logarithm of their
    count; the global order is rare before frequent, then by hash.  Any such order is right; the
@@ -32,13 +34,14 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecurve.llm.common import materialise, shingle_sets, shuffle_parts, table
+from tilecurve.llm.common import discard, materialise, mix64, shingle_sets, shuffle_parts, table
 
 WIDTH, PERCENT = 3, 90
 CAPACITY = 1 << 20
 LEAST_COUNT = 8
 RUN = 1 << 21
 CHUNK = 256
+BITS = 26
 
 
 # ---------------------------------------------------------------- frequencies
@@ -56,7 +59,29 @@ def _decode_run(data: bytes) -> np.ndarray:
     return np.cumsum(np.concatenate([np.frombuffer(data[1:9], np.uint64), rest]), dtype=np.uint64)
 
 
-def _runs(width: int, buckets: int):
+def _all_shingles(width: int):
+    def sets(batch: pa.RecordBatch, seen: set) -> Iterator[np.ndarray]:
+        for _, s in shingle_sets(batch["text"], width):
+            yield s
+
+    return sets
+
+
+def _prefixes(batch: pa.RecordBatch, seen: set) -> Iterator[np.ndarray]:
+    """The prefix of each class, once a task."""
+    flat, ends = _flat(batch["prefix"])
+    for k, c in enumerate(batch["class"].to_pylist()):
+        if c not in seen:
+            seen.add(c)
+            yield np.sort(flat[ends[k] : ends[k + 1]])
+
+
+def _flat(lists: pa.ListArray) -> tuple[np.ndarray, np.ndarray]:
+    ends = lists.offsets.to_numpy()
+    return lists.values.to_numpy()[ends[0] : ends[-1]].view(np.uint64), ends - ends[0]
+
+
+def _runs(sets, buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("bucket", pa.int64()), ("keys", pa.binary()), ("counts", pa.binary())])
         step = (1 << 48) // buckets + 1
@@ -69,8 +94,9 @@ def _runs(width: int, buckets: int):
             return pa.RecordBatch.from_pydict({"bucket": full, "keys": [_encode_run(keys[c]) for c in cut], "counts": [counts[c].astype(np.uint32).tobytes() for c in cut]}, schema)
 
         held, size = [], 0
+        seen: set = set()
         for batch in batches:
-            for _, s in shingle_sets(batch["text"], width):
+            for s in sets(batch, seen):
                 if len(s):
                     held.append(s)
                     size += len(s)
@@ -83,14 +109,21 @@ def _runs(width: int, buckets: int):
     return run
 
 
-def _summed(group: pa.Table) -> pa.Table:
+def _summed(least: int):
+    def run(group: pa.Table) -> pa.Table:
+        return _sum_runs(group, least)
+
+    return run
+
+
+def _sum_runs(group: pa.Table, least: int) -> pa.Table:
     keys = np.concatenate([_decode_run(x.as_py()) for x in group["keys"]])
     counts = np.concatenate([np.frombuffer(x.as_py(), np.uint32) for x in group["counts"]]).astype(np.int64)
     order = np.argsort(keys, kind="stable")
     keys = keys[order]
     first = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
     total = np.add.reduceat(counts[order], first)
-    often = total >= LEAST_COUNT
+    often = total >= least
     return pa.table({"key": keys[first][often].view(np.int64), "docs": total[often]})
 
 
@@ -114,11 +147,16 @@ class Tiers:
         return out
 
 
+def counted(rows: DataFrame, sets, least: int) -> DataFrame:
+    """(key, docs): upper 48 bits of the shingles that at least `least` of the sets hold."""
+    buckets = 2 * shuffle_parts(rows.sparkSession)
+    runs = rows.mapInArrow(_runs(sets, buckets), "bucket long, keys binary, counts binary")
+    return materialise(runs.groupBy("bucket").applyInArrow(_summed(least), "key long, docs long"), "counted")
+
+
 def frequent_shingles(docs: DataFrame, width: int) -> Tiers:
     spark = docs.sparkSession
-    buckets = 2 * shuffle_parts(spark)
-    runs = docs.select("text").mapInArrow(_runs(width, buckets), "bucket long, keys binary, counts binary")
-    often = materialise(runs.groupBy("bucket").applyInArrow(_summed, "key long, docs long"), "frequent")
+    often = counted(docs.select("text"), _all_shingles(width), LEAST_COUNT)
     level = F.floor(F.log2("docs")).cast("int")
     sizes = {r["level"]: r["n"] for r in often.groupBy(level.alias("level")).agg(F.count("*").alias("n")).collect()}  # one row a power of two
     lowest, total = 64, 0
@@ -132,6 +170,47 @@ def frequent_shingles(docs: DataFrame, width: int) -> Tiers:
     return Tiers(rows["key"].to_numpy().view(np.uint64), tiers)
 
 
+# ---------------------------------------------------------------- Bloom filters
+
+
+def _bits(keys: np.ndarray) -> Iterator[np.ndarray]:
+    mixed = mix64(keys)
+    for k in range(3):
+        yield (mixed >> np.uint64(19 * k)) & np.uint64((1 << BITS) - 1)
+
+
+def _bit_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        at = np.unique(np.concatenate(list(_bits(batch.column(0).to_numpy().view(np.uint64)))))
+        part = (at >> np.uint64(20)).astype(np.int64)
+        names, first = np.unique(part, return_index=True)
+        runs = np.split((at & np.uint64((1 << 20) - 1)).astype(np.uint32), first[1:]) if len(at) else []
+        yield pa.RecordBatch.from_pydict({"part": pa.array(names, pa.int64()), "bits": pa.array([r.tobytes() for r in runs], pa.binary())})
+
+
+def _bit_map(key: tuple, group: pa.Table) -> pa.Table:
+    on = np.zeros(1 << 20, bool)
+    for x in group["bits"]:
+        on[np.frombuffer(x.as_py(), np.uint32)] = True
+    return pa.table({"part": pa.array([key[0].as_py()], pa.int64()), "map": pa.array([np.packbits(on, bitorder="little").tobytes()], pa.binary())})
+
+
+def bloom(keys: DataFrame) -> np.ndarray:
+    """keys: one column of longs.  2**BITS bits as bytes, whatever the number of keys."""
+    maps = keys.mapInArrow(_bit_rows, "part long, bits binary").groupBy("part").applyInArrow(_bit_map, "part long, map binary").toArrow()
+    out = np.zeros(1 << (BITS - 3), np.uint8)
+    for part, data in zip(maps["part"].to_pylist(), maps["map"], strict=True):
+        out[part << 17 : (part + 1) << 17] = np.frombuffer(data.as_py(), np.uint8)
+    return out
+
+
+def maybe_in(filter_: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    ok = np.ones(len(keys), bool)
+    for at in _bits(keys):
+        ok &= (filter_[(at >> np.uint64(3)).astype(np.int64)] >> (at & np.uint64(7)).astype(np.uint8)) & 1 == 1
+    return ok
+
+
 # ---------------------------------------------------------------- signatures
 
 
@@ -163,12 +242,36 @@ def _signatures(width: int, num: int, den: int, held, id_type: str):
     return run
 
 
-def _sets(width: int, held):
-    """(class, data): the set's shingles, frequent first, as big-endian bytes."""
+def _meeting(held_filter):
+    """(shingle, pos, class, n, typical) of the prefix shingles that pass the filter."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tiers = held.value
+        filter_, seen = held_filter.value, set()
+        for batch in batches:
+            flat, ends = _flat(batch["prefix"])
+            fresh = []
+            for c in batch["class"].to_pylist():
+                fresh.append(c not in seen)
+                seen.add(c)
+            sizes = np.diff(ends)
+            owner = np.repeat(np.arange(len(sizes)), sizes)
+            pos = np.arange(len(flat)) - np.repeat(ends[:-1], sizes)
+            ok = np.array(fresh, bool)[owner]
+            ok[ok] = maybe_in(filter_, flat[ok] >> np.uint64(16))
+            owner = owner[ok]
+            whole = {"shingle": flat[ok].view(np.int64), "pos": pos[ok].astype(np.int64)} | {c: batch[c].take(pa.array(owner)) for c in ("class", "n", "typical")}
+            yield pa.RecordBatch.from_pydict(whole)
+
+    return run
+
+
+def _sets(width: int, held, held_filter):
+    """(class, data) of texts whose id passes the filter: the set's shingles, frequent first, big-endian."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tiers, filter_ = held.value, held_filter.value
         for batch in batches:
+            batch = batch.filter(pa.array(maybe_in(filter_, batch["id"].to_numpy().view(np.uint64))))
             keys, data = [], []
             for _, s in shingle_sets(batch["text"], width):
                 if len(s):
@@ -235,15 +338,18 @@ def compare(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int, n
     """The pairs (a, b) of classes that link.  Sets are made again from the texts of the classes concerned."""
     active = pairs.select(F.col("a").alias("class")).union(pairs.select("b")).distinct()
     wanted = materialise(active.join(classes.select("class", "rep"), "class"), "wanted")
-    texts = docs.join(wanted.select(F.col("rep")).distinct(), docs["doc_id"].eqNullSafe(F.col("rep")), "left_semi").select("text")
-    made = texts.mapInArrow(_sets(width, held), "class long, data binary").dropDuplicates(["class"])
-    sets = materialise(made.join(wanted.select("class"), "class", "left_semi"), "sets")
+    held_filter = docs.sparkSession.sparkContext.broadcast(bloom(wanted.select(F.xxhash64("rep"))))
+    texts = docs.select(F.xxhash64("doc_id").alias("id"), "text")
+    made = texts.mapInArrow(_sets(width, held, held_filter), "class long, data binary")
+    sets = materialise(made.join(wanted.select("class"), "class", "left_semi").dropDuplicates(["class"]), "sets")
     chunks = pairs.groupBy("a").agg(F.ceil(F.count("*") / CHUNK).alias("chunks"))
     dealt = materialise(pairs.join(chunks, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("chunks")).alias("chunk")), "dealt")
     partners = dealt.join(sets.select(F.col("class").alias("b"), "data"), "b")
     probes = dealt.select("a", "chunk").distinct().join(sets.select(F.col("class").alias("a"), "data"), "a")
     probes = probes.select(F.col("a").alias("pa"), F.col("chunk").alias("pc"), F.col("data").alias("probe"))
-    return probes.groupBy("pa", "pc").cogroup(partners.groupBy("a", "chunk")).applyInArrow(_compare(num, den), "a long, b long")
+    links = materialise(probes.groupBy("pa", "pc").cogroup(partners.groupBy("a", "chunk")).applyInArrow(_compare(num, den), "a long, b long"), "links")
+    discard(wanted, sets, dealt)
+    return links
 
 
 # ---------------------------------------------------------------- components
@@ -284,17 +390,18 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     made = docs.mapInArrow(_signatures(width, num, den, held, kind), f"doc_id {kind}, n long, class long, typical long, prefix array<long>")
     signatures = materialise(made, "signatures")
     nonempty = signatures.where("class IS NOT NULL")
-    grouped = nonempty.groupBy("class").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("typical").alias("typical"), F.first("prefix").alias("prefix"))
-    classes = materialise(grouped, "classes")
-    places = classes.select("class", "n", "typical", F.posexplode("prefix").alias("pos", "shingle"))
-    shared = materialise(places.groupBy("shingle").agg(F.count("*").alias("c")).where("c > 1").select("shingle"), "shared")
-    met = materialise(places.join(shared, "shingle"), "met")
+    classes = materialise(nonempty.groupBy("class").agg(F.min("doc_id").alias("rep")), "classes")
+    shared = counted(nonempty.where(F.size("prefix") > 0).select("class", "prefix"), _prefixes, 2)
+    held_filter = spark.sparkContext.broadcast(bloom(shared.select("key")))
+    places = nonempty.where(F.size("prefix") > 0).select("class", "n", "typical", "prefix")
+    places = places.mapInArrow(_meeting(held_filter), "shingle long, pos long, class long, n long, typical long")
+    met = materialise(places.dropDuplicates(["shingle", "class"]), "met")
 
     centre = F.max(F.struct("typical", "n", "pos", "class")).alias("m")
     centres = materialise(met.groupBy("shingle").agg(centre).select("shingle", F.col("m.class").alias("a"), F.col("m.n").alias("n2"), F.col("m.pos").alias("pos2")), "centres")
     star = met.join(centres, "shingle").where(F.col("class") != F.col("a")).where(_near_enough(num, den)).select("a", F.col("class").alias("b")).distinct()
     first_pairs = materialise(star, "pairs")
-    first_links = materialise(compare(docs, classes, first_pairs, width, num, den, held), "links")
+    first_links = compare(docs, classes, first_pairs, width, num, den, held)
     first = components(first_links)
 
     # pairs of different components that still meet
@@ -306,11 +413,10 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     rest = crossing.select(F.col("class").alias("a"), F.col("class2").alias("b")).distinct()
     done = first_pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     second_pairs = materialise(rest.join(done, ["a", "b"], "left_anti"), "pairs")
-    links = first_links
+    discard(met, centres, left, several)
     if not second_pairs.isEmpty():
-        second = materialise(compare(docs, classes, second_pairs, width, num, den, held), "links")
-        links = first_links.unionByName(second)
-        first = components(links)
+        second = compare(docs, classes, second_pairs, width, num, den, held)
+        first = components(first_links.unionByName(second))
 
     grouped = classes.select("class", "rep").join(first.select(F.col("node").alias("class"), "root"), "class", "left").withColumn("part", F.coalesce("root", "class"))
     smallest = grouped.groupBy("part").agg(F.min("rep").alias("component_id"))
@@ -320,11 +426,12 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
 
 
 def one_of_each(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of docs that are the smallest doc_id of their component (all without a word)."""
+    """One row of docs for each component, that of the smallest doc_id; rows without an id all stay."""
     found = jaccard_components(docs, width, percent)
-    stay = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_stay")).distinct()
-    kept = docs.join(stay, docs["doc_id"].eqNullSafe(stay["_stay"]), "left_semi")
-    return kept.dropDuplicates(["doc_id"]) if "doc_id" in docs.columns else kept
+    stay = materialise(found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct(), "stay")
+    # the join leaves the rows of an id together: dropping its repeats moves nothing more
+    kept = docs.join(stay, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return kept.unionByName(docs.where("doc_id IS NULL"))
 
 
 def op8_prefix_tree_join(spark: SparkSession, sf_dir: str) -> DataFrame:
