@@ -145,7 +145,7 @@ def _count(widths: tuple[int, ...]):
         for batch in batches:
             langs = batch["lang"].dictionary_encode()
             names, codes = langs.dictionary.to_pylist(), langs.indices.to_numpy()
-            for i, j, data, offsets in text_slices(batch["text"], 1 << 21):
+            for i, j, data, offsets in text_slices(batch["text"]):
                 *found, _ = grams(data, offsets, widths)
                 h = np.concatenate([x for x, _ in found])
                 owner = np.concatenate([o for _, o in found])
