@@ -322,33 +322,35 @@ def tree_matches(probe: np.ndarray, sets: list[bytes], num: int, den: int) -> tu
 
 
 def _compare(num: int, den: int):
-    def run(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
-        a, b = [], []
-        if left.num_rows and right.num_rows:
-            probe = np.frombuffer(left["probe"][0].as_py(), ">u8").astype(np.uint64)
-            found, _ = tree_matches(probe, right["data"].to_pylist(), num, den)
-            b = [right["b"][i].as_py() for i in found]
-            a = [key[0].as_py()] * len(b)
-        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+    def run(key: tuple, group: pa.Table) -> pa.Table:
+        is_probe = group["probe"].to_numpy()
+        rows = {c: k for k, c in enumerate(group["class"].to_pylist()) if not is_probe[k]}  # repeated ids bring a set twice
+        found: list[int] = []
+        if rows and is_probe.any():
+            probe = np.frombuffer(group["data"][int(is_probe.argmax())].as_py(), ">u8").astype(np.uint64)
+            found, _ = tree_matches(probe, group["data"].take(pa.array(list(rows.values()))).to_pylist(), num, den)
+        names = list(rows)
+        return pa.table({"a": pa.array([key[0].as_py()] * len(found), pa.int64()), "b": pa.array([names[i] for i in found], pa.int64())})
 
     return run
 
 
 def compare(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int, num: int, den: int, held) -> DataFrame:
-    """The pairs (a, b) of classes that link.  Sets are made again from the texts of the classes concerned."""
+    """The pairs (a, b) of classes that link.  Sets are made again from the texts of the classes concerned.
+
+    A set travels to its class's requests, and with each of them to the chunk that asked.
+    """
     active = pairs.select(F.col("a").alias("class")).union(pairs.select("b")).distinct()
-    wanted = materialise(active.join(classes.select("class", "rep"), "class"), "wanted")
-    held_filter = docs.sparkSession.sparkContext.broadcast(bloom(wanted.select(F.xxhash64("rep"))))
-    texts = docs.select(F.xxhash64("doc_id").alias("id"), "text")
-    made = texts.mapInArrow(_sets(width, held, held_filter), "class long, data binary")
-    sets = materialise(made.join(wanted.select("class"), "class", "left_semi").dropDuplicates(["class"]), "sets")
+    wanted = active.join(classes.select("class", "rep"), "class").select(F.xxhash64("rep"))
+    held_filter = docs.sparkSession.sparkContext.broadcast(bloom(wanted))
     chunks = pairs.groupBy("a").agg(F.ceil(F.count("*") / CHUNK).alias("chunks"))
     dealt = materialise(pairs.join(chunks, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("chunks")).alias("chunk")), "dealt")
-    partners = dealt.join(sets.select(F.col("class").alias("b"), "data"), "b")
-    probes = dealt.select("a", "chunk").distinct().join(sets.select(F.col("class").alias("a"), "data"), "a")
-    probes = probes.select(F.col("a").alias("pa"), F.col("chunk").alias("pc"), F.col("data").alias("probe"))
-    links = materialise(probes.groupBy("pa", "pc").cogroup(partners.groupBy("a", "chunk")).applyInArrow(_compare(num, den), "a long, b long"), "links")
-    discard(wanted, sets, dealt)
+    partners = dealt.select(F.col("b").alias("class"), "a", "chunk", F.lit(False).alias("probe"))
+    probes = dealt.select(F.col("a").alias("class"), "a", "chunk", F.lit(True).alias("probe")).distinct()
+    made = docs.select(F.xxhash64("doc_id").alias("id"), "text").mapInArrow(_sets(width, held, held_filter), "class long, data binary")
+    met = partners.union(probes).hint("merge").join(made, "class")
+    links = materialise(met.groupBy("a", "chunk").applyInArrow(_compare(num, den), "a long, b long"), "links")
+    discard(dealt)
     return links
 
 
