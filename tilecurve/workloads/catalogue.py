@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-_MODULES = ["query_layouts", "query_recipes", "query_products", "query_tiling", "query_applications"]
+_MODULES = ["query_layouts", "query_recipes", "query_products", "query_tiling", "query_applications", "query_storage", "query_streams", "query_relational"]
 
 QUERIES: dict = {}
 SQL: dict = {}

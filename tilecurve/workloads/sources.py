@@ -62,7 +62,7 @@ _SPELLED = {
         r"@hash\((\w+)\)@": r"CAST('0x' || substr(md5(\1), 1, 8) AS BIGINT)",
         r"@explode\((\w+)\)@": r"unnest(string_split(\1, ' '))",
         r"@tags\((\w+)\)@": r"unnest(regexp_extract_all(\1, '<([a-z0-9]+)', 1))",
-        r"@hours\((\w+)\)@": r"(CAST(epoch(\1) AS BIGINT) - 1704067200) // 3600",
+        r"@hours\((\w+)\)@": r"(CAST(floor(epoch(\1)) AS BIGINT) - 1704067200) // 3600",
         r"@posexplode\((\w+), (\w+), (\w+)\)@": r"(SELECT \2, unnest(range(len(\3))) AS p, unnest(\3) AS x FROM {\1}) t",
     },
 }
