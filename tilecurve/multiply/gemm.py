@@ -51,17 +51,15 @@ def plan_product(m: int, k: int, n: int, tile: int | tuple[int, int] | None = No
                 volume *= (t << d) * p
             return volume, d, sizes, reason
 
-        parts = [1, 1, 1]
-        best = tried(parts)
+        now = [1, 1, 1]
+        parts, best = now, tried(now)
         while panels:
-            at = max(range(3), key=lambda x: dims[x] / parts[x])
-            if dims[at] / parts[at] * t_min <= min(x / p for x, p in zip(dims, parts, strict=True)) * t_max:
+            at = max(range(3), key=lambda x: dims[x] / now[x])
+            if dims[at] / now[at] * t_min <= min(x / p for x, p in zip(dims, now, strict=True)) * t_max:
                 break
-            more = [p * 2 if x == at else p for x, p in enumerate(parts)]
-            now = tried(more)
-            if now[0] > best[0]:
-                break
-            parts, best = more, now
+            now = [p * 2 if x == at else p for x, p in enumerate(now)]
+            if (found := tried(now))[0] < best[0]:
+                parts, best = now, found
         _, cut, sizes, reason = best
         d = cut
     top = d if levels is None else min(levels, d)
