@@ -45,6 +45,7 @@ def resolved(pages: DataFrame, least_bytes: int = LEAST_BYTES) -> DataFrame:
     The originals are one pre-aggregated row a digest; only digests that repeat meet the pages
     again, in an equi-join that Spark splits where one payload is hot.
     """
+    pages = pages.select("page_id", "url", "html")
     found = headers(pages).where(F.col("payload_bytes") >= least_bytes)
     originals = found.groupBy("digest").agg(F.max("page_id").alias("original"), F.count("*").alias("n")).where("n > 1 AND original IS NOT NULL")
     payload = F.coalesce(F.col("html"), F.lit(""))
