@@ -74,21 +74,20 @@ def grams(data: np.ndarray, offsets: np.ndarray, widths: tuple[int, ...] = WIDTH
     # characters begin at bytes that are no continuation
     heads = np.cumsum((data & 0xC0) != 0x80) if len(data) else np.zeros(0, np.int64)
     begins = np.where(offsets > 0, heads[np.maximum(offsets, 1) - 1], 0) if len(data) else np.zeros(n + 1, np.int64)
-    sizes = np.diff(begins)
-    padded = np.full(len(whole) + n + 1, 32, np.uint32)
-    owner = np.repeat(np.arange(n), sizes)
-    padded[np.arange(len(whole)) + owner + 1] = table_[whole]
-    owners = np.full(len(padded), n, np.int64)
-    owners[np.arange(len(whole)) + owner + 1] = owner
-    owners[begins[:-1] + np.arange(n)] = np.arange(n)  # the space before each text
-    space = padded == 32
-    letters = np.bincount(owners[~space], minlength=n + 1)[:n]
-    keep = ~space
-    keep[1:] |= ~space[:-1]
-    keep[0] = True
-    c, owners = padded[keep].astype(np.uint64), owners[keep]
-    last_space = np.flatnonzero(owners == n)
-    owners[last_space] = n - 1 if n else 0
+    owner = np.repeat(np.arange(n), np.diff(begins))
+    # each text between two spaces of its own
+    c = np.full(len(whole) + 2 * n, 32, np.uint32)
+    owners = np.empty(len(c), np.int64)
+    at = np.arange(len(whole)) + 2 * owner + 1
+    c[at], owners[at] = table_[whole], owner
+    texts = np.arange(n)
+    owners[begins[:-1] + 2 * texts] = texts
+    owners[begins[1:] + 2 * texts + 1] = texts
+    space = c == 32
+    letters = np.bincount(owners[~space], minlength=n)
+    keep = np.ones(len(c), bool)
+    keep[1:] = ~space[1:] | ~space[:-1] | (owners[1:] != owners[:-1])
+    c, owners = c[keep].astype(np.uint64), owners[keep]
     for w in widths:
         m = len(c) - w + 1
         if m <= 0:
@@ -201,15 +200,16 @@ def learn(docs: DataFrame, sample_texts: int = SAMPLE_TEXTS, slots: int = SLOTS,
     return Filter(languages, table_, filled**HASHES, widths)
 
 
-def identify(docs: DataFrame, model: Filter) -> DataFrame:
-    """Adds lang_pred and score to docs (column text)."""
+def identify(docs: DataFrame, model: Filter, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """Adds the language and its score to docs (column text); columns of these names are replaced."""
     spark = docs.sparkSession
+    docs = docs.drop(*names)
     held = spark.sparkContext.broadcast(model)
     schema = docs.schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
-        names = np.array([*m.languages, UNKNOWN], object)
+        labels = np.array([*m.languages, UNKNOWN], object)
         for batch in batches:
             shares, letters = m.scores(batch["text"])
             if len(m.languages):
@@ -219,10 +219,10 @@ def identify(docs: DataFrame, model: Filter) -> DataFrame:
                 best, score = np.zeros(len(letters), int), np.zeros(len(letters))
             best[letters == 0] = len(m.languages)
             score[letters == 0] = 0
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(names[best], pa.string()), pa.array(score)], [*batch.schema.names, "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(labels[best], pa.string()), pa.array(score)], [*batch.schema.names, *names])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema)
-    return docs.mapInArrow(run, f"{fields}, lang_pred string, score double")
+    return docs.mapInArrow(run, f"{fields}, `{names[0]}` string, `{names[1]}` double")
 
 
 def op10_bitmask_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
