@@ -26,9 +26,10 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     Learns from the documents it is given, without those of the held-out part.
     """
     model = language_id.learn(docs.where(crc_mod("doc_id", 5) != 0).select("doc_id", "text", "lang"))
-    found = language_id.identify(docs, model)
-    sure = found.where((F.col("lang_pred") != language_id.UNKNOWN) & (F.col("score") >= LEAST_SCORE))
-    return sure.select(*[F.col("lang_pred").alias("lang") if c == "lang" else F.col(c) for c in docs.columns])
+    names = tuple(next(n for n in (f"{base}{'_' * k}" for k in range(99)) if n not in docs.columns) for base in ("lang_pred", "score"))
+    found = language_id.identify(docs, model, names)
+    sure = found.where((F.col(names[0]) != language_id.UNKNOWN) & (F.col(names[1]) >= LEAST_SCORE))
+    return sure.select(*[F.col(names[0]).alias("lang") if c == "lang" else F.col(c) for c in docs.columns])
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
