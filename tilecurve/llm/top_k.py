@@ -13,7 +13,8 @@ query set against all rows.  Neither side is broadcast.
 
 Vectors that are null, or hold null or non-finite components, take no part; shorter vectors
 count as if filled with zeros; rows whose id is null take no part.  Repeated ids are rows of
-their own (a query never meets a row of its own id).  An empty table gives an empty result.
+their own (a query never meets a row of its own id).  Sums beyond 2**53 are
+formed as whole numbers; a score beyond 64 bits fails.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
