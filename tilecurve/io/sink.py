@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from tilecurve.io.source import SIDECAR
 from tilecurve.layout.curves import align_key
 from tilecurve.layout.tiling import TiledMatrix
+from tilecurve.multiply.blocks import gather_blocks
 
 
 def write_tiles(t: TiledMatrix, path: str, level: int = 1, parts: int | None = None) -> None:
@@ -33,9 +34,8 @@ def write_elements(elem: DataFrame, path: str, fmt: str = "parquet", **options)
 
 def to_rowvec(elem: DataFrame, n: int) -> DataFrame:
     """i, vec: dense rows of n values."""
-    m = elem.groupBy("i").agg(F.map_from_entries(F.collect_list(F.struct("j", F.col("v").cast("double").alias("v")))).alias("m"))
-    vec = F.transform(F.sequence(F.lit(0).cast("bigint"), F.lit(n - 1).cast("bigint")), lambda k: F.coalesce(F.element_at("m", k), F.lit(0.0)))
-    return m.select("i", vec.alias("vec"))
+    cells = elem.select("i", F.col("j").alias("off"), "v")
+    return gather_blocks(cells, ["i"], n).select("i", F.col("blk").alias("vec"))
 
 
 def write_rowvec(elem: DataFrame, n: int, path: str) -> None:

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from tilecurve.layout import curves
 from tilecurve.layout.canonical import col_offset, split_index
+from tilecurve.multiply.blocks import gather_blocks
 
 T_MIN, T_MAX = 17, 64
 
@@ -159,12 +160,6 @@ def layout_coords(pos: Column, meta: MatrixMeta) -> tuple[Column, Column]:
     return ti * meta.t_r + fi, tj * meta.t_c + fj
 
 
-def dense_block(size: int, entries: Column) -> Column:
-    """Array of `size` doubles from an array of structs (off, v); a cell may come once."""
-    keyed = F.map_from_entries(entries)
-    return F.transform(F.sequence(F.lit(0), F.lit(size - 1)), lambda k: F.coalesce(F.element_at(keyed, k), F.lit(0.0)))
-
-
 def to_tiles(elem: DataFrame, meta: MatrixMeta, transpose: bool = False, addressing: str = "incremental") -> TiledMatrix:
     """elem: i, j, v (cells that repeat are summed).  One shuffle, on the tile; transposing swaps the key.
 
@@ -173,19 +168,12 @@ def to_tiles(elem: DataFrame, meta: MatrixMeta, transpose: bool = False, address
     i, j = (F.col("j"), F.col("i")) if transpose else (F.col("i"), F.col("j"))
     (ti, fi), (tj, fj) = split_index(i, meta.t_r), split_index(j, meta.t_c)
     off = col_offset(fi, fj, meta.t_r, meta.t_c).cast("int")
-    keyed = elem.where("v IS NOT NULL").select(ti.alias("ti"), tj.alias("tj"), off.alias("off"), F.col("v").cast("double").alias("v"), layout_offset(i, j, meta).alias("pos"))
+    keyed = elem.where("v IS NOT NULL").select(ti.alias("ti"), tj.alias("tj"), off.alias("off"), F.col("v").cast("double").alias("v"), *([layout_offset(i, j, meta).alias("pos")] if addressing == "naive" else []))
     size = meta.t_r * meta.t_c
-    position = F.min(F.call_function("div", F.col("pos"), F.lit(size).cast("bigint"))) if addressing == "naive" else None
-    distinct = keyed.groupBy("ti", "tj", "off").agg(F.sum("v").alias("v"))
-    if position is not None:
-        distinct = keyed.groupBy("ti", "tj", "off").agg(F.sum("v").alias("v"), F.min("pos").alias("pos"))
-    gathered = distinct.groupBy("ti", "tj").agg(
-        F.count_if(F.col("v") != 0).cast("bigint").alias("nnz"),
-        F.collect_list(F.struct("off", "v")).alias("cells"),
-        *([position.alias("s")] if position is not None else []),
-    )
-    s = F.col("s") if position is not None else tile_position(F.col("ti"), F.col("tj"), meta)
-    tiles = gathered.select("ti", "tj", s.alias("s"), "nnz", dense_block(size, F.col("cells")).alias("blk"))
+    naive = addressing == "naive"
+    blocks = gather_blocks(keyed, ["ti", "tj"], size, "pos" if naive else None)
+    s = F.call_function("div", F.col("pos"), F.lit(size).cast("bigint")) if naive else tile_position(F.col("ti"), F.col("tj"), meta)
+    tiles = blocks.select("ti", "tj", s.alias("s"), "nnz", "blk")
     return TiledMatrix(tiles, meta)
 
 

@@ -81,3 +81,18 @@ def sum_blocks(df: DataFrame, keys: list[str], coef: str | None = None, how: str
 
     typed = rows.select(*[F.col(k).cast("bigint").alias(k) for k in keys], "_c", "blk")
     return by_groups(typed, keys, visit, [*keys, "blk"], ", ".join(f"{k} bigint" for k in keys) + ", blk array<double>")
+
+
+def gather_blocks(cells: DataFrame, keys: list[str], size: int, extra: str | None = None) -> DataFrame:
+    """keys, nnz, blk from cells (keys, off, v): dense blocks of `size` values, repeated cells summed.
+
+    Linear in cells and block sizes.  extra: a column whose least value a block is kept (as `extra`).
+    """
+    names = [*keys, *([extra] if extra else []), "nnz", "blk"]
+
+    def visit(key: tuple, t: pa.Table) -> Iterator[tuple]:
+        block = np.bincount(t["off"].to_numpy(), t["v"].to_numpy(), minlength=size)
+        yield (*key, *([int(t[extra].to_numpy().min())] if extra else []), int(np.count_nonzero(block)), block)
+
+    typed = cells.select(*[F.col(k).cast("bigint").alias(k) for k in keys], F.col("off").cast("bigint").alias("off"), F.col("v").cast("double").alias("v"), *([extra] if extra else []))
+    return by_groups(typed, keys, visit, names, ", ".join(f"{k} bigint" for k in names[:-1]) + ", blk array<double>")

@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 from tilecurve.layout.tiling import T_MAX, T_MIN, MatrixMeta, TiledMatrix, ceil_div, choose_tiles, from_tiles, halves, pad_fixed, to_tiles
 from tilecurve.multiply.engine import multiply
 
-#: beyond this many panels a side the recursion is deep enough without more of them
+#: recipe levels above the plain block product, unless asked for: each costs 7/4 in what is shuffled
+LEVELS = 2
 EXACT_LIMIT = float(1 << 53)
 
 
@@ -35,6 +36,7 @@ class Plan:
 def plan_product(m: int, k: int, n: int, tile: int | tuple[int, int] | None = None, levels: int | None = None, panels: bool = True) -> Plan:
     """tile: a size, a range, or None for the default range.
 
+    levels: recipe steps (None: at most LEVELS); below them tiles meet in a plain block product.
     Long sides are halved while that leaves less padded work than padding the short ones.
     """
     dims = [max(1, x) for x in (m, k, n)]
@@ -62,18 +64,16 @@ def plan_product(m: int, k: int, n: int, tile: int | tuple[int, int] | None = No
                 parts, best = now, found
         _, cut, sizes, reason = best
         d = cut
-    top = d if levels is None else min(levels, d)
+    top = min(d, LEVELS if levels is None else levels)
     r, i, c = (halves(x, p) for x, p in zip(dims, parts, strict=True))
     return Plan(r, i, c, tuple(sizes), d, top, reason)
 
 
 def _panel_column(index: str, cuts: list[tuple[int, int]]) -> tuple[F.Column, F.Column]:
     """(panel number, index inside the panel)."""
-    number, start = F.lit(0).cast("bigint"), F.lit(0).cast("bigint")
-    for p, (s, _) in enumerate(cuts[1:], 1):
-        number = F.when(F.col(index) >= s, p).otherwise(number)
-        start = F.when(F.col(index) >= s, s).otherwise(start)
-    return number.cast("bigint"), (F.col(index) - start).cast("bigint")
+    starts = F.array(*[F.lit(s).cast("bigint") for s, _ in cuts])
+    number = F.size(F.filter(starts, lambda s: s <= F.col(index))) - 1
+    return number.cast("bigint"), (F.col(index) - F.get(starts, number)).cast("bigint")
 
 
 def _operand(elem: DataFrame, first: list, second: list, meta: MatrixMeta, transpose: bool, addressing: str) -> DataFrame:
@@ -106,7 +106,7 @@ def gemm(
     layout: str = "z",
     tile: int | tuple[int, int] | None = None,
     levels: int | None = None,
-    engine: str = "flat",
+    engine: str = "suffix",
     leaf: str = "blas",
     skip_zero: bool = False,
     addressing: str = "incremental",

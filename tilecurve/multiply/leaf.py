@@ -14,9 +14,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, DoubleType, LongType, StructField, StructType
+from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
-from tilecurve.multiply.blocks import array_column, blocks_of, sum_blocks
+from tilecurve.multiply.blocks import array_column, blocks_of, gather_blocks, sum_blocks
 
 KERNELS = ("blas", "loops", "elements", "udtf")
 
@@ -94,10 +94,7 @@ def _elements(left: DataFrame, right: DataFrame, shape: tuple[int, int, int]) ->
     a = left.select("path", "ti", "tk", F.posexplode("blk").alias("off", "va")).where("va <> 0").select("path", "ti", "tk", F.expr(f"off % {t_r}").alias("fi"), at(t_r).alias("fk"), "va")
     b = right.select("path", "tk", "tj", F.posexplode("blk").alias("off", "vb")).where("vb <> 0").select("path", "tk", "tj", F.expr(f"off % {t_k}").cast("bigint").alias("fk"), at(t_k).alias("fj"), "vb")
     cells = a.join(b, ["path", "tk", "fk"]).groupBy("path", "ti", "tj", "fi", "fj").agg(F.sum(F.col("va") * F.col("vb")).alias("v"))
-    entry = F.struct((F.col("fj") * t_r + F.col("fi")).cast("int").alias("off"), "v")
-    filled = cells.groupBy("path", "ti", "tj").agg(F.map_from_entries(F.collect_list(entry)).alias("m"))
-    block = F.transform(F.sequence(F.lit(0), F.lit(t_r * t_c - 1)), lambda k: F.coalesce(F.element_at("m", k), F.lit(0.0)))
-    return filled.select("path", "ti", "tj", block.alias("blk"))
+    return gather_blocks(cells.withColumn("off", F.col("fj") * t_r + F.col("fi")), ["path", "ti", "tj"], t_r * t_c).drop("nnz")
 
 
 def _udtf(left: DataFrame, right: DataFrame, shape: tuple[int, int, int]) -> DataFrame:
@@ -114,10 +111,7 @@ def _udtf(left: DataFrame, right: DataFrame, shape: tuple[int, int, int]) -> Dat
     kind = StructType([StructField("off", LongType()), StructField("v", DoubleType())])
     spark.udtf.register("tile_pairs", F.udtf(TilePairs, returnType=kind))
     each = spark.sql("SELECT path, ti, tj, e.off, e.v FROM {pairs}, LATERAL tile_pairs(blk_a, blk_b) e", pairs=_pairs(left, right))
-    cells = each.groupBy("path", "ti", "tj", "off").agg(F.sum("v").alias("v"))
-    filled = cells.groupBy("path", "ti", "tj").agg(F.map_from_entries(F.collect_list(F.struct("off", "v"))).alias("m"))
-    block = F.transform(F.sequence(F.lit(0), F.lit(t_r * t_c - 1)), lambda k: F.coalesce(F.element_at("m", k.cast("bigint")), F.lit(0.0)))
-    return filled.select("path", "ti", "tj", block.cast(ArrayType(DoubleType())).alias("blk"))
+    return gather_blocks(each, ["path", "ti", "tj"], t_r * t_c).drop("nnz")
 
 
 def leaf_products(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, leaf: str = "blas", side: int = 8) -> DataFrame:
