@@ -110,3 +110,34 @@ def register_sources(spark: SparkSession) -> None:
     """Readers with pushFilters need the session's switch for filters of Python sources."""
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(TileKeys)
+
+
+def matrix_from_table(df: DataFrame, row: str, column: str, value: str | None = None, on_null: str = "zero") -> DataFrame:
+    """Elements from any table: whole-number key columns, values summed (none: rows counted).
+
+    on_null `zero` leaves rows with a null key or value out, `error` fails on them.
+    """
+    v = F.col(value).cast("double") if value else F.lit(1.0)
+    picked = df.select(F.col(row).cast("bigint").alias("i"), F.col(column).cast("bigint").alias("j"), v.alias("v"))
+    missing = F.col("i").isNull() | F.col("j").isNull() | F.col("v").isNull()
+    if on_null == "error":
+        picked = picked.withColumn("v", F.when(missing, F.raise_error(F.lit("null in a matrix"))).otherwise(F.col("v")))
+    return picked.where(~missing | F.lit(on_null == "error")).groupBy("i", "j").agg(F.sum("v").alias("v"))
+
+
+def ranked_keys(df: DataFrame, key: str) -> DataFrame:
+    """key, rank: 0, 1, ... in the order of the keys, without a window over all of them.
+
+    Keys are range-partitioned and numbered inside partitions; partition offsets are one row each.
+    """
+    from pyspark.sql import Window
+
+    from tilecurve.durable import checkpointed
+
+    keys = df.select(F.col(key).alias("key")).where("key IS NOT NULL").distinct()
+    placed = checkpointed(keys.repartitionByRange("key").withColumn("part", F.spark_partition_id()))
+    sizes = placed.groupBy("part").agg(F.count("*").alias("n"))
+    before = sizes.alias("a").join(F.broadcast(sizes.alias("b")), F.col("b.part") < F.col("a.part"), "left")
+    offsets = before.groupBy("a.part").agg(F.coalesce(F.sum("b.n"), F.lit(0)).alias("offset"))
+    rn = F.row_number().over(Window.partitionBy("part").orderBy("key"))
+    return placed.join(F.broadcast(offsets), "part").select("key", (rn - 1 + F.col("offset")).alias("rank"))
