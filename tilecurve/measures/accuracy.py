@@ -33,12 +33,12 @@ def random_vector_check(a: DataFrame, b: DataFrame, c: DataFrame, x: DataFrame)
     return _times(c, x, "lhs").join(_times(a, bx, "rhs"), "i", "full_outer").select("i", F.coalesce("lhs", F.lit(0.0)).alias("lhs"), F.coalesce("rhs", F.lit(0.0)).alias("rhs"))
 
 
-def error_growth(elem: DataFrame, dims: tuple[int, int, int], tile: int, levels: Iterable[int]) -> DataFrame:
-    """alg, levels, rel_err of elem * elem against the plain block product."""
-    plain, out = gemm(elem, elem, dims, algorithm="std8", tile=tile, levels=0), None
+def error_growth(elem: DataFrame, dims: tuple[int, int, int], tile: int | tuple[int, int], levels: Iterable[int]) -> DataFrame:
+    """alg, levels, rel_err of the Gram matrix of elem's columns against the plain block product."""
+    plain, out = gemm(elem, elem, dims, algorithm="std8", tile=tile, levels=0, trans_a=True), None
     for alg in RECIPES:
         for level in levels:
-            found = compare(gemm(elem, elem, dims, algorithm=alg, tile=tile, levels=level, engine="suffix"), plain)
+            found = compare(gemm(elem, elem, dims, algorithm=alg, tile=tile, levels=level, engine="suffix", trans_a=True), plain)
             one = found.select(F.lit(alg).alias("alg"), F.lit(level).cast("bigint").alias("levels"), F.col("rel_frobenius").alias("rel_err"))
             out = one if out is None else out.unionByName(one)
     return out

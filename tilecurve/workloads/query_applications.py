@@ -30,12 +30,10 @@ def gram_sql(query: str, names: tuple[str, str] = ("i", "j"), upper: bool = Fals
     return f"SELECT i AS {names[0]}, j AS {names[1]}, v FROM ({product_sql(a, b)}){' WHERE i < j' if upper else ''}"
 
 
-_PARTS = f"SELECT * FROM ({src.QTY}) q WHERE i < 256"
 GRAMS = {
     "gram_embeddings": (src.EMBQ, {}),
     "covariance_embeddings": (src.EMBQ, {"transposed": True}),
     "cosupply": (src.QTY, {"transposed": True, "names": ("supp_a", "supp_b")}),
-    "cobuy": (_PARTS, {"names": ("part_a", "part_b")}),
     "user_cooccurrence": (src.USER_HOUR, {"names": ("u1", "u2"), "upper": True}),
     "doc_similarity": (src.DOC_TERM, {"names": ("a", "b"), "upper": True}),
     "page_tag_similarity": (src.PAGE_TAG, {"names": ("a", "b"), "upper": True}),
@@ -49,6 +47,16 @@ for _name, (_query, _options) in GRAMS.items():
     SQL[_name] = gram_sql(_query, **_options)
 
 
+def cobuy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each part, how many other parts share a supplier with it and the sum of their products."""
+    both = gram(src.QTY)(spark, sf_dir).where("i <> j")
+    return both.groupBy(F.col("i").alias("part")).agg(F.count("*").alias("others"), F.sum("v").alias("total"))
+
+
+QUERIES["cobuy"] = cobuy
+SQL["cobuy"] = f"SELECT i AS part, count(*) AS others, CAST(sum(v) AS BIGINT) AS total FROM ({gram_sql(src.QTY)}) WHERE i <> j GROUP BY 1"
+
+
 def cosine_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The five nearest vectors of each, from the Gram matrix (stored vectors have unit length)."""
     g = gram(src.EMBQ)(spark, sf_dir).where("i <> j")

@@ -129,10 +129,8 @@ def pair(a_query: str, b_query: str, **options):
     return run
 
 
-_PART = "SELECT * FROM ({}) q WHERE i < 256"
-_QTY256 = _PART.format(src.QTY)
-QUERIES["mm_skip_zero"] = pair(_QTY256, swapped(_QTY256), algorithm="std8", skip_zero=True)
-SQL["mm_skip_zero"] = product_sql(_QTY256, swapped(_QTY256))
+QUERIES["mm_skip_zero"] = pair(swapped(src.QTY), src.QTY, algorithm="std8", skip_zero=True)
+SQL["mm_skip_zero"] = product_sql(swapped(src.QTY), src.QTY)
 
 QUERIES["mm_panels_lean_wide"] = pair(src.EMBQ, swapped(src.EMBQ))
 QUERIES["mm_panels_wide_lean"] = pair(swapped(src.EMBQ), src.EMBQ)
@@ -140,12 +138,12 @@ SQL["mm_panels_lean_wide"] = product_sql(src.EMBQ, swapped(src.EMBQ))
 SQL["mm_panels_wide_lean"] = product_sql(swapped(src.EMBQ), src.EMBQ)
 
 # one pair of each combination of shapes, by name of the left and right shape
-_LEAN, _WIDE = f"SELECT * FROM ({src.CUST_MONTH}) q WHERE i < 600", f"SELECT * FROM ({swapped(src.CUST_MONTH)}) q WHERE j < 600"
+_LEAN, _WIDE = src.USER_TYPE, swapped(src.USER_TYPE)
 SHAPES = {
     "squat_squat": (src.fold(96, 80), src.fold(80, 100, "b")),
     "squat_lean": (src.fold(300, 300), src.fold(300, 40, "b")),
     "squat_wide": (src.fold(40, 60), src.fold(60, 400, "b")),
-    "lean_squat": (_LEAN, src.fold(80, 96, "b")),
+    "lean_squat": (src.CUST_MONTH, src.fold(80, 96, "b")),
     "lean_lean": (src.fold(600, 120), src.fold(120, 20, "b")),
     "lean_wide": (_LEAN, _WIDE),
     "wide_squat": (src.fold(30, 300), src.fold(300, 200, "b")),
@@ -213,8 +211,8 @@ def q_compare_direct(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def q_error_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = src.load(spark, sf_dir, f"SELECT * FROM ({src.EMB}) q WHERE i < 64")
-    return error_growth(e, (64, 64, 64), tile=8, levels=range(4))
+    e = src.load(spark, sf_dir, src.EMB)
+    return error_growth(e, (64, shape_of(e)[0], 64), tile=(4, 32), levels=range(3))
 
 
 QUERIES |= {"random_vector_check": q_random_vector_check, "compare_direct": q_compare_direct, "error_growth": q_error_growth}

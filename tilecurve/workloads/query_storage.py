@@ -12,7 +12,7 @@ from tilecurve.layout.tiling import MatrixMeta, to_tiles
 from tilecurve.measures import locality
 from tilecurve.workloads import sources as src
 from tilecurve.workloads.query_layouts import all_sql, hilbert_sql, position_sql
-from tilecurve.workloads.query_products import whole
+from tilecurve.workloads.query_products import shape_of, whole
 
 D = 5
 _LAYOUTS = ("row", "col", "u", "x", "z", "gray", "hilbert")
@@ -75,13 +75,18 @@ SQL["box_scan"] = f"SELECT * FROM ({src.duck(src.QTY)}) WHERE i >= 100 AND i < 7
 
 
 def zero_tile_pruning(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Tiles of 64 by 2 cells of part and supplier keys (first 256 parts, 64 suppliers) that hold nothing."""
-    tiles = to_tiles(src.load(spark, sf_dir, src.QTY), MatrixMeta(32768, 1024, 4, 2, 13)).tiles
-    return ranges.zero_tiles(index_grid(spark, 64, 32).toDF("ti", "tj"), tiles)
+    """Tiles of 4 parts by 2 suppliers that hold nothing, over the whole grid of keys."""
+    elem = src.load(spark, sf_dir, src.QTY)
+    m, n = shape_of(elem)
+    rows, cols = -(-m // 4), -(-n // 2)
+    d = max(rows - 1, cols - 1).bit_length()
+    tiles = to_tiles(elem, MatrixMeta(m, n, 4, 2, d)).tiles
+    return ranges.zero_tiles(index_grid(spark, rows, cols).toDF("ti", "tj"), tiles)
 
 
 QUERIES["zero_tile_pruning"] = zero_tile_pruning
-SQL["zero_tile_pruning"] = f"SELECT CAST(a AS BIGINT) AS ti, CAST(b AS BIGINT) AS tj FROM range(64) x(a), range(32) y(b) WHERE NOT EXISTS (SELECT 1 FROM ({src.duck(src.QTY)}) WHERE i // 4 = a AND j // 2 = b AND v <> 0)"
+SQL["zero_tile_pruning"] = f"""WITH e AS ({src.duck(src.QTY)}), t AS (SELECT DISTINCT i // 4 AS ti, j // 2 AS tj FROM e WHERE v <> 0),
+g AS (SELECT ti, tj FROM (SELECT unnest(range(max(i) // 4 + 1)) AS ti FROM e), (SELECT unnest(range(max(j) // 2 + 1)) AS tj FROM e)) SELECT * FROM g ANTI JOIN t USING (ti, tj)"""
 QUERIES["occupancy"] = lambda s, d: ranges.occupancy(_qty_tiles(s, d), 4).select(F.col("level").cast("bigint").alias("level"), "prefix", "nnz")
 SQL["occupancy"] = f"SELECT CAST(l AS BIGINT) AS level, s // CAST(4 ** (4 - l) AS BIGINT) AS prefix, CAST(sum(nnz) AS BIGINT) AS nnz FROM ({_WITH_S}), range(5) x(l) GROUP BY 1, 2"
 

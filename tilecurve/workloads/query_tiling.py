@@ -117,10 +117,11 @@ SQL["relayout"] = f"SELECT ti, tj, CAST({curve_sql('gray', 'ti', 'tj', 4)} AS BI
 
 def q_rowvec(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Row vectors to tiles, transposed on the way, and back."""
-    rows = spark.read.parquet(f"{sf_dir}/embeddings.parquet").where("vec_id < 100").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 1000)).alias("q"))
-    meta = MatrixMeta(64, 100, 16, 25, 2, "x")
+    rows = spark.read.parquet(f"{sf_dir}/embeddings.parquet").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 1000)).alias("q"))
+    n = rows.agg(F.max("vec_id") + 1).first()[0]
+    meta = MatrixMeta(64, n, 16, -(-n // 4), 2, "x")
     return whole(from_tiles(tiling.tiles_from_rowvec(rows, "vec_id", "q", meta, transpose=True)))
 
 
 QUERIES["tiles_from_rowvec"] = q_rowvec
-SQL["tiles_from_rowvec"] = f"SELECT j AS i, i AS j, v FROM ({src.duck(src.EMBQ)}) WHERE i < 100 AND v <> 0"
+SQL["tiles_from_rowvec"] = f"SELECT j AS i, i AS j, v FROM ({src.duck(src.EMBQ)}) WHERE v <> 0"
