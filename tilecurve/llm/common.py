@@ -132,7 +132,7 @@ def hash_words(data: np.ndarray, offsets: np.ndarray, fold: bool = True) -> Word
     return WordHashes(mix64(np.add.reduceat(values, starts - first)), np.searchsorted(starts, offsets))
 
 
-def text_slices(texts: pa.Array, most: int = 1 << 19) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def text_slices(texts: pa.Array, most: int = 1 << 18) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, end row, bytes, offsets) of runs of whole texts of about `most` bytes."""
     texts = texts.combine_chunks() if isinstance(texts, pa.ChunkedArray) else texts
     if texts.null_count:
