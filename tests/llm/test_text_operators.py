@@ -152,6 +152,18 @@ def test_copies_do_not_make_lines_frequent(spark):
     assert line_quality.judged(copies).where("NOT kept").count() == 0
 
 
+def test_documents_that_share_a_second_line_count_apart(spark):
+    """Twenty different texts hold two common lines; as each other's smallest digest those merged them all."""
+    rng = random.Random(5)
+    common = min((prose(rng, "bb", 12) for _ in range(400)), key=lambda x: hashlib.md5(x.encode()).hexdigest())
+    second = min((prose(rng, "cc", 12) for _ in range(400)), key=lambda x: hashlib.md5(x.encode()).hexdigest())
+    own = [prose(rng, "aa", 60) for _ in range(20)]
+    docs = spark.createDataFrame([(k, f"{common}\n{x}\n{second}", "h") for k, x in enumerate(own)], "doc_id bigint, text string, source string")
+    got = {r["line"]: r["docs"] for r in line_quality.frequent_lines(docs).collect()}
+    assert got == {hashlib.md5(x.encode()).hexdigest()[:16]: 20 for x in (common, second)}
+    assert line_quality.judged(docs).where("words_removed <> 24").count() == 0
+
+
 # ---------------------------------------------------------------- language
 
 

@@ -3,9 +3,11 @@
 Base rules look at one text.  The corpus rule hashes every normalised line (A-Z and other
 letters in lower case, white space collapsed), counts per host the distinct documents that
 hold it, removes lines above the limit, and rejects documents that lose more than half of
-their words.  Two documents count once for a line if the rest of their lines agrees in its
-smallest digest: copies and lightly edited copies of one document do not make its own lines
-look like boilerplate.
+their words.  Copies (documents of the same set of lines) count once for a line, and so do near
+copies that meet: two documents whose other lines agree in the smallest digest and that share
+at least half of the lines of the longer one.  Copies and lightly edited copies of one document
+so do not make its own lines look like boilerplate, while different documents that merely share
+a second line count apart.  _SQL merges by the smallest digest alone and may find fewer lines.
 
 The limit is `min(max_docs, max(floor_docs, share * documents of the host))`.
 
@@ -93,15 +95,39 @@ def base_measures(docs: DataFrame) -> DataFrame:
 def frequent_lines(docs: DataFrame, floor_docs: int = FLOOR_DOCS, share: float = SHARE, max_docs: int = MAX_DOCS) -> DataFrame:
     """(host, line, docs): lines above the limit of their host.  docs: text, source."""
     host = F.coalesce(F.col("source"), F.lit("")).alias("host")
-    lines = docs.select(host, F.array_distinct(line_digests(F.col("text"))).alias("ds"))
-    lines = lines.select("host", "ds", F.array_min("ds").alias("m1"))
-    lines = lines.select("host", "ds", "m1", F.array_min(F.array_remove("ds", F.col("m1"))).alias("m2"))
-    each = lines.select("host", F.explode("ds").alias("line"), "m1", "m2")
-    other = F.coalesce(F.when(F.col("line") == F.col("m1"), F.col("m2")).otherwise(F.col("m1")), F.lit(""))
-    counts = each.groupBy("host", "line").agg(F.count_distinct(other).alias("docs")).where(F.col("docs") > floor_docs)
+    sets = docs.select(host, F.sort_array(F.array_distinct(line_digests(F.col("text")))).alias("ds"))
+    sets = materialise(sets.where(F.size("ds") > 0).select("host", F.xxhash64("ds").alias("copy"), "ds"), "line-sets")
     sizes = docs.groupBy(host).agg(F.count("*").alias("host_docs"))
     limit = F.least(F.lit(float(max_docs)), F.greatest(F.lit(float(floor_docs)), F.lit(share) * F.col("host_docs")))
-    return counts.join(sizes, "host").where(F.col("docs") > limit).select("host", "line", "docs")
+    limits = sizes.select("host", limit.alias("limit"))
+    # near copies only lower a count: they are looked for under the few lines that pass with them
+    counts = sets.select("host", F.explode("ds").alias("line"), "copy").groupBy("host", "line").agg(F.count_distinct("copy").alias("docs"))
+    passing = materialise(counts.where(F.col("docs") > floor_docs).join(limits, "host").where(F.col("docs") > F.col("limit")).select("host", "line"), "passing-lines")
+    groups = near_copy_groups(sets, passing).groupBy("host", "line").agg(F.count("*").alias("docs"))
+    return groups.where(F.col("docs") > floor_docs).join(limits, "host").where(F.col("docs") > F.col("limit")).select("host", "line", "docs")
+
+
+def near_copy_groups(sets: DataFrame, lines: DataFrame) -> DataFrame:
+    """(host, line) once for each group of copies and near copies that hold the line.
+
+    sets: host, copy, ds.  Documents of a line meet by the smallest digest of their other lines;
+    the first of them leads, its near copies join it, and the others meet again by the smallest
+    digest that their leader does not hold, until all have a leader.
+    """
+    each = sets.select("host", F.explode("ds").alias("line"), "copy", "ds").join(lines, ["host", "line"]).dropDuplicates(["host", "line", "copy"])
+    meet = F.coalesce(F.array_min(F.array_remove("ds", F.col("line"))), F.lit(""))
+    left, found = each.select("host", "line", meet.alias("at"), "copy", "ds"), None
+    while True:
+        left = materialise(left, "meeting")
+        heads = materialise(left.groupBy("host", "line", "at").agg(F.min(F.struct("copy", "ds")).alias("head")), "heads")
+        now = heads.select("host", "line")
+        found = now if found is None else found.unionByName(now)
+        if heads.count() == left.count():
+            return found
+        both = 2 * F.size(F.array_intersect("ds", "head.ds"))
+        apart = left.join(heads, ["host", "line", "at"]).where(both < F.greatest(F.size("ds"), F.size("head.ds")))
+        other = F.coalesce(F.array_min(F.array_except("ds", "head.ds")), F.lit(""))
+        left = apart.select("host", "line", F.concat_ws(" ", F.xxhash64("at").cast("string"), other).alias("at"), "copy", "ds")
 
 
 def removed_lines(docs: DataFrame, frequent: DataFrame) -> DataFrame:
