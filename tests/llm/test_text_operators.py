@@ -164,6 +164,14 @@ def test_documents_that_share_a_second_line_count_apart(spark):
     assert line_quality.judged(docs).where("words_removed <> 24").count() == 0
 
 
+def test_limit_stays_a_share_of_large_hosts(spark):
+    rows = [(f"own {k}\nshared line" if k < 1100 else f"own {k}", "h") for k in range(1300)]
+    docs = spark.createDataFrame(rows, "text string, source string")
+    assert line_quality.frequent_lines(docs, share=0.9).count() == 0
+    assert line_quality.frequent_lines(docs, share=0.8).count() == 1
+    assert line_quality.frequent_lines(docs, share=0.9, max_docs=1000).count() == 1
+
+
 # ---------------------------------------------------------------- language
 
 

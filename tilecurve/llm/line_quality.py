@@ -9,7 +9,9 @@ at least half of the lines of the longer one.  Copies and lightly edited copies
 so do not make its own lines look like boilerplate, while different documents that merely share
 a second line count apart.  _SQL merges by the smallest digest alone and may find fewer lines.
 
-The limit is `min(max_docs, max(floor_docs, share * documents of the host))`.
+The limit is `max(floor_docs, share * documents of the host)`, the same share at every size of a
+host; max_docs caps it on request.  _SQL caps it at MAX_DOCS, which tells from 100,000 documents
+of one host on.
 
 Null text has no words and fails the base rules; a null source is the host ''.  Repeated rows
 are documents of their own with equal results.  An empty table gives an empty result.  Only
@@ -92,13 +94,15 @@ def base_measures(docs: DataFrame) -> DataFrame:
     return out.withColumn("base_failed", failed)
 
 
-def frequent_lines(docs: DataFrame, floor_docs: int = FLOOR_DOCS, share: float = SHARE, max_docs: int = MAX_DOCS) -> DataFrame:
+def frequent_lines(docs: DataFrame, floor_docs: int = FLOOR_DOCS, share: float = SHARE, max_docs: int | None = None) -> DataFrame:
     """(host, line, docs): lines above the limit of their host.  docs: text, source."""
     host = F.coalesce(F.col("source"), F.lit("")).alias("host")
     sets = docs.select(host, F.sort_array(F.array_distinct(line_digests(F.col("text")))).alias("ds"))
     sets = materialise(sets.where(F.size("ds") > 0).select("host", F.xxhash64("ds").alias("copy"), "ds"), "line-sets")
     sizes = docs.groupBy(host).agg(F.count("*").alias("host_docs"))
-    limit = F.least(F.lit(float(max_docs)), F.greatest(F.lit(float(floor_docs)), F.lit(share) * F.col("host_docs")))
+    limit = F.greatest(F.lit(float(floor_docs)), F.lit(share) * F.col("host_docs"))
+    if max_docs is not None:
+        limit = F.least(F.lit(float(max_docs)), limit)
     limits = sizes.select("host", limit.alias("limit"))
     # near copies only lower a count: they are looked for under the few lines that pass with them
     counts = sets.select("host", F.explode("ds").alias("line"), "copy").groupBy("host", "line").agg(F.count_distinct("copy").alias("docs"))
