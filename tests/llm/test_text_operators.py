@@ -284,6 +284,38 @@ def test_higher_orders_help(docs):
     assert one < two < three
 
 
+@pytest.mark.parametrize("order", [1, 3, 4])
+def test_walk_equals_interpolated_counts(spark, order):
+    rng = random.Random(order)
+    texts = [(k, " ".join(rng.choice("abcdef") for _ in range(rng.randrange(0, 30))), k % 3 != 0) for k in range(40)]
+    tokens = lambda t: [*t.split(), "</s>"]
+    grams, contexts = Counter(), Counter()
+    for _, t, train in texts:
+        w = ["<s>"] * (order - 1) + tokens(t)
+        for i in range(order - 1, len(w)) if train else ():
+            for k in range(order):
+                grams[tuple(w[i - k : i + 1])] += 1
+                contexts[tuple(w[i - k : i])] += 1
+    z = contexts[()] + 0.5 * (sum(len(g) == 1 for g in grams) + 1)
+    df = spark.createDataFrame(texts, "doc_id bigint, text string, train boolean")
+    got = {r["doc_id"]: r["score"] for r in backoff_lm.score(df, order=order, strength=3.0).collect()}
+    for i, t, _ in texts:
+        w, want = ["<s>"] * (order - 1) + tokens(t), 0.0
+        for at in range(order - 1, len(w)):
+            p = (grams[w[at],] + 0.5) / z
+            for k in range(1, order):
+                h = tuple(w[at - k : at])
+                p = (grams[*h, w[at]] + 3 * p) / (contexts[h] + 3)
+            want += math.log10(p)
+        assert abs(got[i] - want) < 1e-6
+
+
+def test_query_scores_by_order_three(spark, sf_dir):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", (F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 1).alias("train"))
+    by_id = lambda df: {r["doc_id"]: round(r["score"], 6) for r in df.collect()}
+    assert by_id(backoff_lm.op7_backoff_automaton(spark, sf_dir)) == by_id(backoff_lm.score(docs, order=3))
+
+
 # ---------------------------------------------------------------- n-gram Jaccard join
 
 

@@ -9,7 +9,9 @@ context h, c(hw) those of h followed by w, and p' the next lower order,
     failure arc          strength / (c(h) + strength)
 
 which is a proper distribution at every state; the lowest order is add-one-half over the
-training words and one unknown word.  A context never seen has failure weight 1.
+training words and one unknown word.  A context never seen is no state: its text is at the state
+of the longest suffix that was seen.  The part of the automaton that a pack's texts can reach is
+compiled from the corpus counts of its n-grams, and all texts of the pack walk it side by side.
 
 Counting and looking up share one exchange.  Texts are cut into packs of a few MB; a pack sends
 its distinct n-grams, with how often its training texts hold them, to buckets by hash, and the
@@ -36,6 +38,7 @@ from pyspark.sql import functions as F
 from tilecurve.llm.common import crc_mod, hash_words, materialise, mix64, shuffle_parts, table
 
 ORDER = 2
+QUERY_ORDER = 3
 STRENGTH = 100.0
 PACK_BYTES = 4 << 20
 END = np.uint64(0xE0D0E0D0E0D0E0D1)
@@ -139,17 +142,29 @@ def _open(row: dict, order: int) -> tuple[Pack, np.ndarray]:
 
 
 def _narrow(counts: np.ndarray) -> bytes:
-    """Counts with a leading byte for their width."""
+    """Counts with a leading byte for their width, compressed."""
     top = int(counts.max(initial=0))
     kind = next(d for d in (np.uint8, np.uint16, np.uint32, np.int64) if top <= np.iinfo(d).max)
-    return bytes([np.dtype(kind).itemsize]) + counts.astype(kind).tobytes()
+    return zstandard.compress(bytes([np.dtype(kind).itemsize]) + counts.astype(kind).tobytes(), 1)
 
 
 def _wide(data: bytes) -> np.ndarray:
+    data = zstandard.decompress(data)
     kind = {1: np.uint8, 2: np.uint16, 4: np.uint32, 8: np.int64}[data[0]]
     return np.frombuffer(data, kind, offset=1).astype(np.int64)
 
 
+def _shut(keys: np.ndarray) -> bytes:
+    """Sorted keys as differences, byte by byte: the high bytes are nearly all zero."""
+    steps = np.diff(keys, prepend=np.uint64(0))
+    return zstandard.compress(np.ascontiguousarray(steps.view(np.uint8).reshape(-1, 8).T).tobytes(), 1)
+
+
+def _opened(data: bytes) -> np.ndarray:
+    planes = np.frombuffer(zstandard.decompress(data), np.uint8).reshape(8, -1)
+    return np.cumsum(np.ascontiguousarray(planes.T).view(np.uint64).ravel(), dtype=np.uint64)
+
+
 def _edges(keys: np.ndarray, buckets: int) -> np.ndarray:
     """Where each bucket's run of the sorted keys begins; buckets are equal ranges of the hash."""
     step = (1 << 64) // buckets
@@ -170,7 +185,7 @@ def _requests(order: int, buckets: int):
                             out["bucket"].append(b)
                             out["gram"].append(k + 1)
                             out["pack"].append(row["pack"])
-                            out["keys"].append(p.keys[k][lo:hi].tobytes())
+                            out["keys"].append(_shut(p.keys[k][lo:hi]))
                             out["counts"].append(_narrow(p.counts[k][lo:hi]))
                 yield pa.RecordBatch.from_pydict(out, pa.schema([("bucket", pa.int64()), ("gram", pa.int64()), ("pack", pa.int64()), ("keys", pa.binary()), ("counts", pa.binary())]))
 
@@ -180,7 +195,7 @@ def _requests(order: int, buckets: int):
 def _answers(key: tuple, group: pa.Table) -> pa.Table:
     """Corpus counts for every pack's keys of one bucket and order, and what the bucket adds to the totals."""
     gram = key[1].as_py()
-    parts = [np.frombuffer(x.as_py(), np.uint64) for x in group["keys"]]
+    parts = [_opened(x.as_py()) for x in group["keys"]]
     counts = np.concatenate([_wide(x.as_py()) for x in group["counts"]])
     joined = np.concatenate(parts)
     order = np.argsort(joined, kind="stable")
@@ -202,6 +217,70 @@ def _answers(key: tuple, group: pa.Table) -> pa.Table:
 ANSWER = "pack long, gram long, bucket long, counts binary, tokens long, types long"
 
 
+class Automaton:
+    """What a pack's texts reach of the automaton.
+
+    The state after the last k words is the k-gram they form, so states and arcs have the n-gram's
+    place in the pack: arcs[k] holds the log10 weight of the (k+1)-grams, seen[k] whether they were
+    learned, fails[k] and links[k] the weight and target of the failure arc of a k-word state.
+    The last entry of fails and links is the state in which every text begins.
+    """
+
+    def __init__(self, p: Pack, corpus: list[np.ndarray], strength: float, z: float):
+        begun = int(corpus[0][np.searchsorted(p.keys[0], BEGIN)]) if len(corpus) > 1 else 0
+        weight = (corpus[0] + 0.5) / z
+        self.order, self.begun = len(corpus), begun
+        self.arcs, self.seen = [np.log10(weight)], [corpus[0] > 0]
+        self.fails, self.links = [np.zeros(1)], [np.zeros(1, np.int64)]
+        last = None
+        for k in range(1, self.order):
+            some = np.empty(len(p.keys[k]), np.int64)  # a token at which the n-gram ends
+            some[p.places[k]] = np.arange(len(p.tokens))
+            context = corpus[k - 1][p.places[k - 1][some - 1]]
+            context[np.isin(some, p.starts)] = begun
+            weight = (corpus[k] + strength * weight[p.places[k - 1][some]]) / (context + strength)
+            self.arcs.append(np.log10(weight))
+            self.seen.append(corpus[k] > 0)
+            self.fails.append(np.log10(strength / (np.append(corpus[k - 1], begun) + strength)))
+            self.links.append(np.append(np.zeros(len(corpus[0]), np.int64) if last is None else p.places[k - 2][last], -1))
+            last = some
+
+    def walk(self, p: Pack) -> np.ndarray:
+        """log10 weight of each text, read from left to right; longer texts come first, so that those at an end drop off."""
+        sizes = np.diff(p.bounds)
+        by = np.argsort(-sizes, kind="stable")
+        total = np.zeros(len(sizes))
+        running = len(sizes) - np.searchsorted(np.sort(sizes), np.arange(sizes.max(initial=0)), side="right")
+        depth = np.full(len(sizes), self.order - 1 if self.begun else 0)
+        state = np.full(len(sizes), -1)
+        starts = p.bounds[:-1][by]
+        for j, n in enumerate(running.tolist()):
+            at = starts[:n] + j
+            d, s, t = depth[:n], state[:n], total[:n]
+            for k in range(self.order - 1, 0, -1):
+                stuck = np.flatnonzero(d == k)
+                stuck = stuck[~self.seen[k][p.places[k][at[stuck]]]]
+                if len(stuck):
+                    t[stuck] += self.fails[k][s[stuck]]
+                    s[stuck] = self.links[k][s[stuck]]
+                    d[stuck] -= 1
+            known = self.seen[0][p.places[0][at]]
+            for k in range(self.order):
+                there = np.flatnonzero(d == k)
+                if len(there):
+                    grams = p.places[k][at[there]]
+                    t[there] += self.arcs[k][grams]
+                    if k < self.order - 1:
+                        s[there] = grams
+                    else:  # the arc of a full state leads to the state without its first word
+                        s[there] = p.places[max(k - 1, 0)][at[there]]
+            d += known
+            np.minimum(d, self.order - 1, out=d)
+        out = np.empty(len(sizes))
+        out[by] = total
+        return out
+
+
 def _scored(order: int, strength: float, tokens: int, types: int, id_kind: pa.DataType):
     z = tokens + 0.5 * (types + 1)
 
@@ -218,14 +297,8 @@ def _scored(order: int, strength: float, tokens: int, types: int, id_kind: pa.Da
                 corpus.append(np.concatenate([_wide(each[b].as_py()) for b in sorted(each)]))
         for row in packs.to_pylist():
             p, train = _open(row, order)
-            counts = [corpus[k][p.places[k]] for k in range(order)]
-            base = np.log10((counts[0] + 0.5) / z)
-            weight = (counts[0] + 0.5) / z
-            for k in range(1, order):
-                context = np.empty(len(p.tokens), np.int64)
-                context[1:] = counts[k - 1][:-1]
-                context[p.starts] = corpus[0][np.searchsorted(p.keys[0], BEGIN)]
-                weight = (counts[k] + strength * weight) / (context + strength)
+            known = corpus[0][p.places[0]]
+            base = np.log10((known + 0.5) / z)
             cut = p.bounds[:-1]
             out.append(
                 pa.table(
@@ -233,10 +306,10 @@ def _scored(order: int, strength: float, tokens: int, types: int, id_kind: pa.Da
                         "doc_id": pa.array(row["ids"], id_kind),
                         "held_out": pa.array(~train),
                         "n_tokens": np.diff(p.bounds).astype(np.int64),
-                        "n_known": np.add.reduceat((counts[0] > 0).astype(np.int64), cut),
+                        "n_known": np.add.reduceat((known > 0).astype(np.int64), cut),
                         "train_tokens": np.full(len(cut), tokens, np.int64),
                         "base_score": np.add.reduceat(base, cut),
-                        "score": np.add.reduceat(np.log10(weight), cut),
+                        "score": Automaton(p, corpus, strength, z).walk(p),
                     }
                 )
             )
@@ -263,7 +336,7 @@ def score(docs: DataFrame, order: int = ORDER, strength: float = STRENGTH, pack_
 
 def op7_backoff_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    return score(docs.select("doc_id", "text", (crc_mod("doc_id", 5) != 1).alias("train")))
+    return score(docs.select("doc_id", "text", (crc_mod("doc_id", 5) != 1).alias("train")), QUERY_ORDER)
 
 
 QUERIES = {"op7_backoff_automaton": op7_backoff_automaton}
