@@ -23,6 +23,16 @@ def day(n):
     return None if n is None else DAY + dt.timedelta(days=n)
 
 
+# ---------------------------------------------------------------- packing
+
+
+def test_long_texts_are_padded_least(spark):
+    lengths = [32769, 33000, 40001, 40002, 65537, 70001, 10**6 + 1, 10**6 + 3]
+    out = packing.pack(spark.createDataFrame(list(enumerate(lengths)), "doc_id bigint, n_tokens bigint"), buckets=4).collect()
+    assert {r["boundary"] for r in out} <= set(lengths)
+    assert sum(r["padding"] for r in out) == brute_padding(Counter(lengths), 4)
+
+
 # ---------------------------------------------------------------- lists
 
 

@@ -1,8 +1,7 @@
 """Packing texts into length buckets whose boundaries minimise padding.
 
-The histogram of lengths is one global aggregate.  Lengths up to `exact_below` keep their own
-row; longer ones are rounded up to 1/64 of their power of two, so that the histogram has a
-bounded number of rows whatever the corpus.  A dynamic program on the driver chooses at most
+The histogram of lengths is one global aggregate with a row for every length that occurs, at
+most as many as the longest text has words.  A dynamic program on the driver chooses at most
 `buckets` boundaries; every text is padded to the boundary of its bucket, and batches of a
 token budget are formed inside each bucket in the order of (doc_id, length).
 
@@ -25,7 +24,7 @@ EXACT_BELOW = 32768
 
 
 def rounded_length(n: Column, exact_below: int = EXACT_BELOW) -> Column:
-    """n, or for long texts n rounded up to a multiple of 2**(floor(log2 n) - 6)."""
+    """n, or for long texts n rounded up to a multiple of 2**(floor(log2 n) - 6).  Not used by pack."""
     step = F.expr("shiftleft(1L, cast(greatest(floor(log2(greatest(n_tokens, 1))) - 6, 0) as int))")
     return F.when(n < exact_below, n).otherwise(F.ceil(n / step) * step).cast("long")
 
@@ -77,7 +76,7 @@ def optimal_boundaries(histogram: list[tuple[int, int]], buckets: int = BUCKETS)
 
 
 def length_histogram(docs: DataFrame) -> DataFrame:
-    return docs.groupBy(rounded_length(F.col("n_tokens")).alias("length")).agg(F.count("*").alias("texts"))
+    return docs.groupBy(F.col("n_tokens").alias("length")).agg(F.count("*").alias("texts"))
 
 
 def pack(docs: DataFrame, buckets: int = BUCKETS, budget: int = BUDGET) -> DataFrame:
@@ -88,10 +87,11 @@ def pack(docs: DataFrame, buckets: int = BUCKETS, budget: int = BUDGET) -> DataF
     """
     spark = docs.sparkSession
     lengths = materialise(docs.select("doc_id", F.col("n_tokens").cast("long").alias("n_tokens")), "lengths")
-    histogram = [(r["length"], r["texts"]) for r in length_histogram(lengths).collect()]  # bounded rows
+    rows = length_histogram(lengths).toArrow()  # one row a length
+    histogram = list(zip(rows["length"].to_pylist(), rows["texts"].to_pylist(), strict=True))
     bounds = optimal_boundaries(histogram, buckets)
     edges = F.array(*[F.lit(b).cast("long") for b in bounds]) if bounds else F.array().cast("array<bigint>")
-    placed = lengths.withColumn("bucket", F.size(F.filter(edges, lambda b: b < rounded_length(F.col("n_tokens")))))
+    placed = lengths.withColumn("bucket", F.size(F.filter(edges, lambda b: b < F.col("n_tokens"))))
     ranged = placed.repartitionByRange(shuffle_parts(spark), "bucket", "doc_id", "n_tokens")
     cut = materialise(ranged.withColumn("part", F.spark_partition_id()), "packed")
     sizes = cut.groupBy("bucket", "part").agg(F.count("*").alias("rows"))
@@ -122,7 +122,7 @@ def op1_length_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _sql() -> str:
-    """The dynamic program as one common table expression per bucket.  For lengths below EXACT_BELOW."""
+    """The dynamic program as one common table expression per bucket."""
     layers, k = [], BUCKETS
     layers.append("l1 AS (SELECT j, len * below AS cost, CAST(-1 AS BIGINT) AS cut FROM h)")
     for b in range(2, k + 1):
