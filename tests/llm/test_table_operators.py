@@ -69,6 +69,16 @@ def test_temporal_lists(spark):
     assert url_filters.as_of(df.limit(0), url_filters.validity_intervals(lists)).count() == 0
 
 
+def test_every_parent_domain_is_probed(spark):
+    host = ".".join(f"l{k}" for k in range(12)) + ".example.com"
+    parents = [host.split(".", k)[-1] for k in range(13)]
+    captures = spark.createDataFrame([(1, f"http://{host}/", day(9))], "page_id bigint, url string, fetched_on date")
+    for pattern in parents[1], parents[3], parents[12]:
+        entries = spark.createDataFrame([("com", day(0), "allow"), (pattern, day(1), "block")], "pattern string, listed_on date, action string")
+        row = url_filters.as_of(captures, url_filters.validity_intervals(entries)).first()
+        assert (row["verdict"], row["pattern"]) == ("block", pattern)
+
+
 # ---------------------------------------------------------------- top-k
 
 

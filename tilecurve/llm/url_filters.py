@@ -8,7 +8,8 @@ specific pattern that matches its host.
 Entries with a null pattern, date or action are ignored; of several entries of one pattern on
 one date the alphabetically last action holds.  Captures with a null or host-less url, or a
 null fetch time, get the verdict 'none'.  Repeated captures are evaluated once and returned as
-often as they came.  Empty lists and tables are allowed.
+often as they came.  Empty lists and tables are allowed.  Every parent domain is probed; _SQL
+probes the last six, which tells for hosts of nine labels or more.
 """
 
 from __future__ import annotations
@@ -27,14 +28,13 @@ def host_of(url: Column) -> Column:
     return F.nullif(F.regexp_replace(F.lower(host), r"\.$", ""), F.lit(""))
 
 
-def suffixes(host: Column, most: int = 6) -> Column:
-    """The host and its parent domains of two labels or more: at most `most` patterns."""
+def suffixes(host: Column) -> Column:
+    """The host and all its parent domains of two labels or more."""
     labels = F.split(host, r"\.")
     n = F.size(labels)
-    first = F.greatest(F.lit(1), n - most)
     longer = F.when(
         n > 2,
-        F.transform(F.sequence(first, n - 1), lambda k: F.array_join(F.slice(labels, k, n), ".")),
+        F.transform(F.sequence(F.lit(1), n - 1), lambda k: F.array_join(F.slice(labels, k, n), ".")),
     ).otherwise(F.array(host))
     return F.array_distinct(F.concat(F.array(host), longer))
 
