@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from tilecurve.llm import language_id, line_quality, packing, prefix_tree_join
 from tilecurve.llm.common import crc_mod, materialise, table
 
+#: Of a text's n-grams, those the winning language holds; the number of languages has no part in it.
 LEAST_SCORE = 0.3
 
 
@@ -26,9 +27,9 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     Learns from the documents it is given, without those of the held-out part.
     """
     model = language_id.learn(docs.where(crc_mod("doc_id", 5) != 0).select("doc_id", "text", "lang"))
-    names = tuple(next(n for n in (f"{base}{'_' * k}" for k in range(99)) if n not in docs.columns) for base in ("lang_pred", "score"))
+    names = tuple(next(n for n in (f"{base}{'_' * k}" for k in range(99)) if n not in docs.columns) for base in ("lang_pred", "score", "lang_share"))
     found = language_id.identify(docs, model, names)
-    sure = found.where((F.col(names[0]) != language_id.UNKNOWN) & (F.col(names[1]) >= LEAST_SCORE))
+    sure = found.where((F.col(names[0]) != language_id.UNKNOWN) & (F.col(names[2]) >= LEAST_SCORE))
     return sure.select(*[F.col(names[0]).alias("lang") if c == "lang" else F.col(c) for c in docs.columns])
 
 

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from tests.conftest import same_rows
+from tests.llm.conftest import prose
 from tests.llm.test_text_operators import brute_components, brute_padding, brute_quality, padding_of
 from tilecurve.llm import chat_trees, packing, registry, top_k, url_filters, warc
 
@@ -228,6 +229,15 @@ def test_stages_against_brute_force(stages, docs):
     assert padding_of(histogram, bounds) == brute_padding(dict(histogram), packing.BUCKETS)
 
 
+@pytest.mark.parametrize("languages", [1, 12])
+def test_language_stage_whatever_the_number_of_languages(spark, languages):
+    rng = random.Random(9)
+    rows = [(k, prose(rng, "aa", 80), f"l{k % languages:02}") for k in range(120 * languages)]
+    junk = "".join(chr(0x4E00 + rng.randrange(9000)) for _ in range(400))
+    docs = spark.createDataFrame([*rows, (-1, junk + " " + prose(rng, "aa", 3), "l00")], "doc_id bigint, text string, lang string")
+    assert sorted(r["doc_id"] for r in corpus_pipeline.language(spark, docs, "").collect()) == [r[0] for r in rows]
+
+
 def test_pipeline_of_nothing(spark, no_docs):
     now = no_docs
     for _, stage in corpus_pipeline.STAGES:

@@ -224,6 +224,15 @@ def test_filter_has_no_false_negatives(docs):
     assert (model.rates < 0.05).all()
 
 
+def test_every_label_is_learned(spark):
+    rng = random.Random(8)
+    text = lambda k: " ".join("".join(chr(0x4E00 + 8 * k + rng.randrange(8)) for _ in range(4)) for _ in range(60))
+    docs = spark.createDataFrame([(3 * k + x, text(k), f"l{k:03}") for k in range(130) for x in range(3)], "doc_id bigint, text string, lang string")
+    model = language_id.learn(docs)
+    assert len(model.languages) == 130 and len(model.masks) == 3
+    assert language_id.identify(docs, model).where("lang_pred <> lang").count() == 0
+
+
 # ---------------------------------------------------------------- scoring
 
 

@@ -3,17 +3,19 @@
 Training counts character n-grams (letters in lower case, every run of other characters one
 space) per language on a bounded sample.  An n-gram belongs to a language if enough of the
 language's texts hold it and its share there is a fixed part of the largest share anywhere.
-All languages share one Bloom filter sliced by bit: each position holds a mask of languages,
-and the AND of the masks at an n-gram's positions gives all languages that contain it at once.
+All languages share one Bloom filter sliced by bit: each position holds a mask of languages, in
+words of 60, and the AND of the masks at an n-gram's positions gives all languages that contain
+it at once.  Every label in the training part has a bit.
 
 A text gets per-language counts of its n-grams; the share expected from false positives (the
 filled part of a language's slice to the power of the number of hashes) is taken off, and the
 language of the largest corrected share wins (ties: alphabetically first).  score is the
-winner's part of all corrected shares.
+winner's part of all corrected shares; on request the winner's corrected share comes with it,
+which does not depend on how many languages there are.
 
 The sample: texts of the training part whose id digest lies below sample_texts / (texts of
 the language), so about `sample_texts` a language.  The filter has `slots` positions whatever
-the corpus; that is the bound of what is sent to the workers.
+the corpus, each of a word for every 60 languages; that is the bound of what is sent to the workers.
 
 Null texts and texts without a letter get `und` with score 0, and so does every text if nothing
 could be learned; a text that matches no language's n-grams gets the alphabetically first
@@ -40,7 +42,7 @@ HASHES = 3
 WIDTHS = (2, 3, 4)
 LEAST_SHARE = 0.02
 LEAST_RATIO = 0.5
-MOST_LANGUAGES = 60
+WORD_LANGUAGES = 60
 UNKNOWN = "und"
 
 _FOLD: np.ndarray | None = None
@@ -103,19 +105,20 @@ def grams(data: np.ndarray, offsets: np.ndarray, widths: tuple[int, ...] = WIDTH
 
 @dataclass(frozen=True)
 class Filter:
-    """masks: languages by position; rates: false-positive rate of each language."""
+    """masks: by position, a row for every WORD_LANGUAGES languages; rates: false-positive rate of each language."""
 
     languages: tuple[str, ...]
     masks: np.ndarray
     rates: np.ndarray
     widths: tuple[int, ...] = WIDTHS
 
-    def languages_of(self, hashes: np.ndarray) -> np.ndarray:
-        size = np.uint64(len(self.masks))
+    def languages_of(self, hashes: np.ndarray, word: int = 0) -> np.ndarray:
+        masks = self.masks[word]
+        size = np.uint64(len(masks))
         step = (hashes >> np.uint64(32)) | np.uint64(1)
-        out = self.masks[(hashes % size).astype(np.int64)]
+        out = masks[(hashes % size).astype(np.int64)]
         for k in range(1, HASHES):
-            out = out & self.masks[((hashes + np.uint64(k) * step) % size).astype(np.int64)]
+            out = out & masks[((hashes + np.uint64(k) * step) % size).astype(np.int64)]
         return out
 
     def scores(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -127,9 +130,10 @@ class Filter:
             *found, (per_text, _) = grams(data, offsets, self.widths)
             for hashes, owner in found:
                 total += np.bincount(owner, minlength=j - i)
-                mask = self.languages_of(hashes)
                 for k in range(m):
-                    bit = (mask >> np.uint64(k)) & np.uint64(1)
+                    if k % WORD_LANGUAGES == 0:
+                        mask = self.languages_of(hashes, k // WORD_LANGUAGES)
+                    bit = (mask >> np.uint64(k % WORD_LANGUAGES)) & np.uint64(1)
                     hits[:, k] += np.bincount(owner, bit.astype(np.float64), minlength=j - i)
             rate = hits / np.maximum(total, 1)[:, None]
             shares[i:j] = np.maximum(0, (rate - self.rates) / np.maximum(1e-9, 1 - self.rates))
@@ -163,24 +167,25 @@ def _count(widths: tuple[int, ...]):
 def learn(docs: DataFrame, sample_texts: int = SAMPLE_TEXTS, slots: int = SLOTS, widths: tuple[int, ...] = WIDTHS) -> Filter:
     """docs: doc_id, text, lang: the rows to learn from."""
     usable = docs.where("lang IS NOT NULL AND text IS NOT NULL").select("doc_id", "text", "lang")
-    totals = usable.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MOST_LANGUAGES).collect()
+    totals = usable.groupBy("lang").agg(F.count("*").alias("n")).collect()
     sizes = {r["lang"]: r["n"] for r in totals}
     languages = tuple(sorted(sizes))
     if not languages:
-        return Filter((), np.zeros(1, np.uint64), np.zeros(0), widths)
+        return Filter((), np.zeros((1, 1), np.uint64), np.zeros(0), widths)
     part = F.create_map(*[x for k, v in sizes.items() for x in (F.lit(k), F.lit(min(1.0, sample_texts / v)))])
     draw = F.pmod(F.xxhash64(F.lit("sample"), "doc_id"), F.lit(1 << 30)) / float(1 << 30)
     sample = usable.where(F.col("lang").isin(*languages)).where(draw < F.element_at(part, F.col("lang"))).select("text", "lang")
     counts = sample.mapInArrow(_count(widths), "lang string, gram long, texts long").groupBy("lang", "gram").agg(F.sum("texts").alias("texts"))
     sampled = {r["lang"]: r["n"] for r in sample.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     per = F.create_map(*[x for k in languages for x in (F.lit(k), F.lit(float(max(1, sampled.get(k, 0)))))])
-    bit = F.create_map(*[x for k, name in enumerate(languages) for x in (F.lit(name), F.lit(1 << k).cast("long"))])
+    bit = F.create_map(*[x for k, name in enumerate(languages) for x in (F.lit(name), F.lit(1 << k % WORD_LANGUAGES).cast("long"))])
+    word = F.create_map(*[x for k, name in enumerate(languages) for x in (F.lit(name), F.lit(k // WORD_LANGUAGES))])
     shares = counts.select("gram", "lang", (F.col("texts") / F.element_at(per, F.col("lang"))).alias("share"))
     masks = (
         shares.groupBy("gram")
         .agg(F.max("share").alias("most"), F.collect_list(F.struct("lang", "share")).alias("by"))  # one entry a language
         .select("gram", F.explode(F.filter("by", lambda x: (x["share"] >= LEAST_SHARE) & (x["share"] >= LEAST_RATIO * F.col("most")))).alias("x"))
-        .groupBy("gram")
+        .groupBy("gram", F.element_at(word, F.col("x.lang")).alias("word"))
         .agg(F.bit_or(F.element_at(bit, F.col("x.lang"))).alias("mask"))
     )
 
@@ -190,18 +195,18 @@ def learn(docs: DataFrame, sample_texts: int = SAMPLE_TEXTS, slots: int = SLOTS,
             step = (h >> np.uint64(32)) | np.uint64(1)
             for k in range(HASHES):
                 at = (h + np.uint64(k) * step) % np.uint64(slots)
-                yield pa.RecordBatch.from_pydict({"at": at.astype(np.int64), "mask": b["mask"]})
+                yield pa.RecordBatch.from_pydict({"at": at.astype(np.int64), "word": b["word"], "mask": b["mask"]})
 
-    sliced = masks.mapInArrow(positions, "at long, mask long").groupBy("at").agg(F.bit_or("mask").alias("mask"))
-    rows = sliced.toArrow()  # at most `slots` rows
-    table_ = np.zeros(slots, np.uint64)
-    table_[rows["at"].to_numpy()] = rows["mask"].to_numpy().view(np.uint64)
-    filled = np.array([((table_ >> np.uint64(k)) & np.uint64(1)).mean() for k in range(len(languages))])
+    sliced = masks.mapInArrow(positions, "at long, word int, mask long").groupBy("at", "word").agg(F.bit_or("mask").alias("mask"))
+    rows = sliced.toArrow()  # at most `slots` rows a word
+    table_ = np.zeros((-(-len(languages) // WORD_LANGUAGES), slots), np.uint64)
+    table_[rows["word"].to_numpy(), rows["at"].to_numpy()] = rows["mask"].to_numpy().view(np.uint64)
+    filled = np.array([((table_[k // WORD_LANGUAGES] >> np.uint64(k % WORD_LANGUAGES)) & np.uint64(1)).mean() for k in range(len(languages))])
     return Filter(languages, table_, filled**HASHES, widths)
 
 
-def identify(docs: DataFrame, model: Filter, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
-    """Adds the language and its score to docs (column text); columns of these names are replaced."""
+def identify(docs: DataFrame, model: Filter, names: tuple[str, ...] = ("lang_pred", "score")) -> DataFrame:
+    """Adds the language, its score and, with a third name, its corrected share to docs (column text); columns of these names are replaced."""
     spark = docs.sparkSession
     docs = docs.drop(*names)
     held = spark.sparkContext.broadcast(model)
@@ -214,15 +219,17 @@ def identify(docs: DataFrame, model: Filter, names: tuple[str, str] = ("lang_pre
             shares, letters = m.scores(batch["text"])
             if len(m.languages):
                 best = shares.argmax(1)
-                score = shares.max(1) / np.maximum(1e-12, shares.sum(1))
+                share = shares.max(1)
+                score = share / np.maximum(1e-12, shares.sum(1))
             else:
-                best, score = np.zeros(len(letters), int), np.zeros(len(letters))
+                best, share, score = np.zeros(len(letters), int), np.zeros(len(letters)), np.zeros(len(letters))
             best[letters == 0] = len(m.languages)
-            score[letters == 0] = 0
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(labels[best], pa.string()), pa.array(score)], [*batch.schema.names, *names])
+            score[letters == 0] = share[letters == 0] = 0
+            made = [pa.array(labels[best], pa.string()), pa.array(score), pa.array(share)][: len(names)]
+            yield pa.RecordBatch.from_arrays([*batch.columns, *made], [*batch.schema.names, *names])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema)
-    return docs.mapInArrow(run, f"{fields}, `{names[0]}` string, `{names[1]}` double")
+    return docs.mapInArrow(run, f"{fields}, `{names[0]}` string" + "".join(f", `{n}` double" for n in names[1:]))
 
 
 def op10_bitmask_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
