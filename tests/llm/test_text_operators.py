@@ -103,14 +103,12 @@ def test_long_lengths_are_rounded(spark):
 def brute_quality(rows):
     """Measures and verdicts by plain Python; rows as in the fixture."""
     norm = lambda line: re.sub(r"[\x20\x09\x0B-\x0D]+", " ", line).strip(" ").lower()
-    md5 = lambda s: hashlib.md5(s.encode()).hexdigest()[:16]
     seen, hosts = defaultdict(set), Counter()
     for r in rows:
-        host, digests = r[3] or "", sorted({md5(norm(x)) for x in (r[1] or "").split("\n") if norm(x)})
-        hosts[host] += 1
-        for x in digests:
-            others = [y for y in digests if y != x]
-            seen[host, x].add(others[0] if others else "")
+        hosts[r[3] or ""] += 1
+        for x in (r[1] or "").split("\n"):
+            if norm(x):
+                seen[r[3] or "", norm(x)].add(r[1])
     out = []
     for r in rows:
         text = r[1] or ""
@@ -120,10 +118,10 @@ def brute_quality(rows):
         lines = [x for x in text.split("\n") if SPLIT.search(x)]
         failed = len(words) < 50 or 100 * len(covered) > 50 * len(words)
         host = r[3] or ""
-        bad = {x for x in {md5(norm(y)) for y in lines} if len(seen[host, x]) > max(10, min(1000, 0.01 * hosts[host]))}
-        lost = sum(len(SPLIT.findall(x)) for x in lines if md5(norm(x)) in bad)
+        bad = {x for x in map(norm, lines) if len(seen[host, x]) > max(10, 0.01 * hosts[host])}
+        lost = sum(len(SPLIT.findall(x)) for x in lines if norm(x) in bad)
         kept = not failed and 100 * lost <= 50 * len(words)
-        left = text if not bad else "\n".join(x for x in text.split("\n") if md5(norm(x)) not in bad)
+        left = text if not bad else "\n".join(x for x in text.split("\n") if norm(x) not in bad)
         out.append(((r[0], len(words), sum(map(len, words)), sum(text.count(c) for c in "#*$%&|<>"), len(lines) - len(set(lines)), len(covered), failed, lost, kept), left))
     return out
 
@@ -152,24 +150,28 @@ def test_copies_do_not_make_lines_frequent(spark):
     assert line_quality.judged(copies).where("NOT kept").count() == 0
 
 
-def test_documents_that_share_a_second_line_count_apart(spark):
-    """Twenty different texts hold two common lines; as each other's smallest digest those merged them all."""
+def frequent(spark, rows, **limits):
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    return sorted(r["docs"] for r in line_quality.frequent_lines(docs, **limits).collect())
+
+
+def test_every_distinct_document_counts(spark):
     rng = random.Random(5)
-    common = min((prose(rng, "bb", 12) for _ in range(400)), key=lambda x: hashlib.md5(x.encode()).hexdigest())
-    second = min((prose(rng, "cc", 12) for _ in range(400)), key=lambda x: hashlib.md5(x.encode()).hexdigest())
-    own = [prose(rng, "aa", 60) for _ in range(20)]
-    docs = spark.createDataFrame([(k, f"{common}\n{x}\n{second}", "h") for k, x in enumerate(own)], "doc_id bigint, text string, source string")
-    got = {r["line"]: r["docs"] for r in line_quality.frequent_lines(docs).collect()}
-    assert got == {hashlib.md5(x.encode()).hexdigest()[:16]: 20 for x in (common, second)}
-    assert line_quality.judged(docs).where("words_removed <> 24").count() == 0
+    common = [prose(rng, "bb", 12) for _ in range(6)]
+    own = [prose(rng, "aa", 60).replace("\n", " ") for _ in range(300)]
+    assert frequent(spark, [(k, "\n".join([*common, own[k]]), "h") for k in range(200)]) == [200] * 6
+    # a banner that most documents share does not hide the line that all of them hold
+    rows = [(k, "\n".join(["subscribe to our newsletter today", common[0], own[k]][k % 7 == 0 :]), "h") for k in range(300)]
+    assert frequent(spark, [(k, t if "subscribe" in t else "Subscribe  to our newsletter TODAY\n" + own[k], s) for k, t, s in rows]) == [257, 300]
+    # made only of common lines: all different, all depleted
+    docs = spark.createDataFrame([(k, "\n".join(rng.sample(common, 5) + [f"{k}"]), "h") for k in range(100)], "doc_id bigint, text string, source string")
+    assert line_quality.judged(docs).where("kept").count() == 0
 
 
 def test_limit_stays_a_share_of_large_hosts(spark):
-    rows = [(f"own {k}\nshared line" if k < 1100 else f"own {k}", "h") for k in range(1300)]
-    docs = spark.createDataFrame(rows, "text string, source string")
-    assert line_quality.frequent_lines(docs, share=0.9).count() == 0
-    assert line_quality.frequent_lines(docs, share=0.8).count() == 1
-    assert line_quality.frequent_lines(docs, share=0.9, max_docs=1000).count() == 1
+    rows = [(k, f"own {k}\nshared line" if k < 1100 else f"own {k}", "h") for k in range(1300)]
+    assert frequent(spark, rows, share=0.9) == [] and frequent(spark, rows, share=0.8) == [1100]
+    assert frequent(spark, rows, floor_docs=1100, share=0.1) == [] and frequent(spark, rows, floor_docs=1099, share=0.1) == [1100]
 
 
 # ---------------------------------------------------------------- language

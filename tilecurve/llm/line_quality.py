@@ -3,19 +3,16 @@
 Base rules look at one text.  The corpus rule hashes every normalised line (A-Z and other
 letters in lower case, white space collapsed), counts per host the distinct documents that
 hold it, removes lines above the limit, and rejects documents that lose more than half of
-their words.  Copies (documents of the same set of lines) count once for a line, and so do near
-copies that meet: two documents whose other lines agree in the smallest digest and that share
-at least half of the lines of the longer one.  Copies and lightly edited copies of one document
-so do not make its own lines look like boilerplate, while different documents that merely share
-a second line count apart.  _SQL merges by the smallest digest alone and may find fewer lines.
-
-The limit is `max(floor_docs, share * documents of the host)`, the same share at every size of a
-host; max_docs caps it on request.  _SQL caps it at MAX_DOCS, which tells from 100,000 documents
-of one host on.
-
-Null text has no words and fails the base rules; a null source is the host ''.  Repeated rows
-are documents of their own with equal results.  An empty table gives an empty result.  Only
-DataFrame functions run here.
+their words.  Documents are told apart by their whole text: rows of equal text count once, so
+that exact copies of a text do not make its own lines look like boilerplate; every other
+document that holds a line counts.  The limit is `max(floor_docs, share * rows of the host)`,
+the same share at every size of a host.
+
+Null text has no words and fails the base rules; a null source is the host ''.  Texts are
+worked on whole, whatever their length; an empty text has no lines.  Repeated rows are
+judged each, with equal results.  Lines are known by 64-bit hashes; a line at the limit stays.
+Columns of other names are ignored by `judged` and kept as they are by `cleaned`.  An empty
+table gives an empty result.  Only DataFrame functions run here.
 """
 
 from __future__ import annotations
@@ -27,7 +24,6 @@ from tilecurve.llm.common import WS_CLASS, materialise, table, words
 
 FLOOR_DOCS = 10
 SHARE = 0.01
-MAX_DOCS = 1000
 MIN_WORDS = 50
 LOST_PERCENT = 50
 
@@ -39,11 +35,7 @@ def normalised_lines(text: Column) -> Column:
 
 
 def digest(line: Column) -> Column:
-    return F.substring(F.md5(line), 1, 16)
-
-
-def line_digests(text: Column) -> Column:
-    return F.transform(F.filter(normalised_lines(text), lambda x: x != ""), digest)
+    return F.xxhash64(line)
 
 
 def once(value: Column) -> Column:
@@ -94,44 +86,17 @@ def base_measures(docs: DataFrame) -> DataFrame:
     return out.withColumn("base_failed", failed)
 
 
-def frequent_lines(docs: DataFrame, floor_docs: int = FLOOR_DOCS, share: float = SHARE, max_docs: int | None = None) -> DataFrame:
-    """(host, line, docs): lines above the limit of their host.  docs: text, source."""
+def frequent_lines(docs: DataFrame, floor_docs: int = FLOOR_DOCS, share: float = SHARE) -> DataFrame:
+    """(host, line, docs): lines that more distinct documents of their host hold than its limit.  docs: text, source.
+
+    Each text brings a line once; (host, line, text) is reduced map-side before it is shuffled,
+    then (host, line), so a hot line or host arrives as one partial count a task.
+    """
     host = F.coalesce(F.col("source"), F.lit("")).alias("host")
-    sets = docs.select(host, F.sort_array(F.array_distinct(line_digests(F.col("text")))).alias("ds"))
-    sets = materialise(sets.where(F.size("ds") > 0).select("host", F.xxhash64("ds").alias("copy"), "ds"), "line-sets")
+    held = docs.select(host, text_key(F.col("text")).alias("document"), F.explode(F.array_distinct(F.transform(F.filter(normalised_lines(F.col("text")), lambda x: x != ""), digest))).alias("line"))
+    counts = held.groupBy("host", "line").agg(F.count_distinct("document").alias("docs")).where(F.col("docs") > floor_docs)
     sizes = docs.groupBy(host).agg(F.count("*").alias("host_docs"))
-    limit = F.greatest(F.lit(float(floor_docs)), F.lit(share) * F.col("host_docs"))
-    if max_docs is not None:
-        limit = F.least(F.lit(float(max_docs)), limit)
-    limits = sizes.select("host", limit.alias("limit"))
-    # near copies only lower a count: they are looked for under the few lines that pass with them
-    counts = sets.select("host", F.explode("ds").alias("line"), "copy").groupBy("host", "line").agg(F.count_distinct("copy").alias("docs"))
-    passing = materialise(counts.where(F.col("docs") > floor_docs).join(limits, "host").where(F.col("docs") > F.col("limit")).select("host", "line"), "passing-lines")
-    groups = near_copy_groups(sets, passing).groupBy("host", "line").agg(F.count("*").alias("docs"))
-    return groups.where(F.col("docs") > floor_docs).join(limits, "host").where(F.col("docs") > F.col("limit")).select("host", "line", "docs")
-
-
-def near_copy_groups(sets: DataFrame, lines: DataFrame) -> DataFrame:
-    """(host, line) once for each group of copies and near copies that hold the line.
-
-    sets: host, copy, ds.  Documents of a line meet by the smallest digest of their other lines;
-    the first of them leads, its near copies join it, and the others meet again by the smallest
-    digest that their leader does not hold, until all have a leader.
-    """
-    each = sets.select("host", F.explode("ds").alias("line"), "copy", "ds").join(lines, ["host", "line"]).dropDuplicates(["host", "line", "copy"])
-    meet = F.coalesce(F.array_min(F.array_remove("ds", F.col("line"))), F.lit(""))
-    left, found = each.select("host", "line", meet.alias("at"), "copy", "ds"), None
-    while True:
-        left = materialise(left, "meeting")
-        heads = materialise(left.groupBy("host", "line", "at").agg(F.min(F.struct("copy", "ds")).alias("head")), "heads")
-        now = heads.select("host", "line")
-        found = now if found is None else found.unionByName(now)
-        if heads.count() == left.count():
-            return found
-        both = 2 * F.size(F.array_intersect("ds", "head.ds"))
-        apart = left.join(heads, ["host", "line", "at"]).where(both < F.greatest(F.size("ds"), F.size("head.ds")))
-        other = F.coalesce(F.array_min(F.array_except("ds", "head.ds")), F.lit(""))
-        left = apart.select("host", "line", F.concat_ws(" ", F.xxhash64("at").cast("string"), other).alias("at"), "copy", "ds")
+    return counts.join(sizes, "host").where(F.col("docs") > F.greatest(F.lit(float(floor_docs)), F.lit(share) * F.col("host_docs"))).select("host", "line", "docs")
 
 
 def removed_lines(docs: DataFrame, frequent: DataFrame) -> DataFrame:
@@ -211,13 +176,11 @@ cov AS (SELECT doc_id, count(DISTINCT i + k) AS n_repeat_words FROM rep, range(0
 base AS (SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_string(w, '')) AS BIGINT) AS word_chars,
   CAST(length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')) AS BIGINT) AS n_symbols,
   CAST(len(l) - len(list_distinct(l)) AS BIGINT) AS n_dup_lines, CAST(coalesce(n_repeat_words, 0) AS BIGINT) AS n_repeat_words FROM w LEFT JOIN cov USING (doc_id)),
-ln AS (SELECT doc_id, host, trim(l, ' ') AS l FROM (SELECT doc_id, host, unnest(string_split(lower(regexp_replace(text, '[\x20\x09\x0B-\x0D]+', ' ', 'g')), chr(10))) AS l FROM d) WHERE trim(l, ' ') <> ''),
-h AS (SELECT doc_id, host, substr(md5(l), 1, 16) AS line, len(string_split(l, ' ')) AS n FROM ln),
-u AS (SELECT DISTINCT doc_id, host, line FROM h),
-o AS (SELECT *, min(line) OVER (PARTITION BY doc_id) AS m1, nth_value(line, 2) OVER (PARTITION BY doc_id ORDER BY line ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS m2 FROM u),
-f AS (SELECT host, line, count(DISTINCT coalesce(CASE WHEN line = m1 THEN m2 ELSE m1 END, '')) AS docs FROM o GROUP BY 1, 2),
+h AS (SELECT doc_id, host, text, trim(l, ' ') AS line, len(string_split(trim(l, ' '), ' ')) AS n
+  FROM (SELECT doc_id, host, text, unnest(string_split(lower(regexp_replace(text, '[\x20\x09\x0B-\x0D]+', ' ', 'g')), chr(10))) AS l FROM d) WHERE trim(l, ' ') <> ''),
+f AS (SELECT host, line, count(DISTINCT text) AS docs FROM h GROUP BY 1, 2),
 s AS (SELECT host, count(*) AS host_docs FROM d GROUP BY 1),
-bad AS (SELECT f.host, line FROM f JOIN s USING (host) WHERE docs > {FLOOR_DOCS} AND docs > least({MAX_DOCS}.0, greatest({FLOOR_DOCS}.0, {SHARE}::DOUBLE * host_docs))),
+bad AS (SELECT f.host, line FROM f JOIN s USING (host) WHERE docs > {FLOOR_DOCS} AND docs > {SHARE}::DOUBLE * host_docs),
 r AS (SELECT doc_id, CAST(sum(n) AS BIGINT) AS words_removed FROM h JOIN bad USING (host, line) GROUP BY 1),
 j AS (SELECT base.*, (n_words < {MIN_WORDS} OR 100 * n_repeat_words > 50 * n_words) AS base_failed, coalesce(words_removed, 0) AS words_removed FROM base LEFT JOIN r USING (doc_id))
 SELECT *, NOT base_failed AND NOT (100 * words_removed > {LOST_PERCENT} * n_words) AS kept FROM j"""
