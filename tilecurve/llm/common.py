@@ -8,7 +8,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: The six ASCII white-space characters that separate words, as a character class.
@@ -21,12 +21,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one only where the session names none."""
+    """The folder all executors share; a temporary one only where a local session names none."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
     held = spark.sparkContext.getCheckpointDir()
     if not held:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="tilecurve-"))
         held = spark.sparkContext.getCheckpointDir()
     return held
@@ -55,6 +57,23 @@ def shuffle_parts(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
+def placed(df: DataFrame, group: str, order: list[str], name: str) -> DataFrame:
+    """Adds each row's place (from 0) within its group, by `order`.
+
+    A sort by ranges of (group, order) and the sizes of the ranges before: no task sees a whole
+    group; rows of equal order are told apart by where they are read.  Groups may be null.
+    """
+    ranged = df.withColumn("_t", F.monotonically_increasing_id()).repartitionByRange(shuffle_parts(df.sparkSession), group, *order, "_t")
+    cut = materialise(ranged.withColumn("_part", F.spark_partition_id()), "placed")
+    sizes = cut.groupBy(F.col(group).alias("_g"), F.col("_part").alias("_p")).agg(F.count("*").alias("_n"))
+    before = Window.partitionBy("_g").orderBy("_p").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = sizes.select("_g", "_p", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_o"))
+    inside = Window.partitionBy(group, "_part").orderBy(*order, "_t")
+    numbered = cut.withColumn("_r", F.row_number().over(inside))
+    met = numbered.join(offsets, F.col(group).eqNullSafe(F.col("_g")) & (F.col("_part") == F.col("_p")))
+    return met.withColumn(name, F.col("_o") + F.col("_r") - 1).drop("_g", "_p", "_o", "_r", "_part", "_t")
+
+
 def words(text: Column) -> Column:
     """Words `[^\\x20\\x09-\\x0D]+` of a text; null gives an empty array."""
     split = F.split(F.coalesce(text, F.lit("")), f"{WS_CLASS}+")

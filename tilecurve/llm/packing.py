@@ -6,27 +6,20 @@ most as many as the longest text has words.  A dynamic program on the driver cho
 token budget are formed inside each bucket in the order of (doc_id, length).
 
 Null text has length 0; texts of length 0 take a place in the lowest bucket.  Repeated rows
-each take their own place.  An empty table gives an empty result.  A text longer than the
-budget forms a batch of its own.
+each take their own place; of equally good boundaries the earliest cut is taken.  Columns of other names are ignored.  An empty table gives
+an empty result.  A text longer than the budget, however long, forms a batch of its own.
 """
 
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecurve.llm.common import materialise, shuffle_parts, table, words
+from tilecurve.llm.common import materialise, placed, table, words
 
 BUCKETS = 8
 BUDGET = 16384
-EXACT_BELOW = 32768
-
-
-def rounded_length(n: Column, exact_below: int = EXACT_BELOW) -> Column:
-    """n, or for long texts n rounded up to a multiple of 2**(floor(log2 n) - 6).  Not used by pack."""
-    step = F.expr("shiftleft(1L, cast(greatest(floor(log2(greatest(n_tokens, 1))) - 6, 0) as int))")
-    return F.when(n < exact_below, n).otherwise(F.ceil(n / step) * step).cast("long")
 
 
 def optimal_boundaries(histogram: list[tuple[int, int]], buckets: int = BUCKETS) -> list[int]:
@@ -85,23 +78,16 @@ def pack(docs: DataFrame, buckets: int = BUCKETS, budget: int = BUDGET) -> DataF
     Places inside a bucket come from a range-partitioned sort and per-partition counts, so no
     task sees a whole bucket; only (doc_id, n_tokens) are moved.
     """
-    spark = docs.sparkSession
     lengths = materialise(docs.select("doc_id", F.col("n_tokens").cast("long").alias("n_tokens")), "lengths")
     rows = length_histogram(lengths).toArrow()  # one row a length
     histogram = list(zip(rows["length"].to_pylist(), rows["texts"].to_pylist(), strict=True))
     bounds = optimal_boundaries(histogram, buckets)
     edges = F.array(*[F.lit(b).cast("long") for b in bounds]) if bounds else F.array().cast("array<bigint>")
-    placed = lengths.withColumn("bucket", F.size(F.filter(edges, lambda b: b < F.col("n_tokens"))))
-    ranged = placed.repartitionByRange(shuffle_parts(spark), "bucket", "doc_id", "n_tokens")
-    cut = materialise(ranged.withColumn("part", F.spark_partition_id()), "packed")
-    sizes = cut.groupBy("bucket", "part").agg(F.count("*").alias("rows"))
-    before = Window.partitionBy("bucket").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sizes.select("bucket", "part", F.coalesce(F.sum("rows").over(before), F.lit(0)).alias("offset"))
-    inside = Window.partitionBy("bucket", "part").orderBy("doc_id", "n_tokens")
-    place = cut.withColumn("rn", F.row_number().over(inside)).join(offsets, ["bucket", "part"])
+    dealt = lengths.withColumn("bucket", F.size(F.filter(edges, lambda b: b < F.col("n_tokens"))))
+    place = placed(dealt, "bucket", ["doc_id", "n_tokens"], "at")
     boundary = F.element_at(edges, F.col("bucket") + 1)
     each = F.greatest(F.lit(1), F.floor(F.lit(budget) / F.greatest(boundary, F.lit(1))))
-    at = F.col("offset") + F.col("rn") - 1
+    at = F.col("at")
     return place.select(
         "doc_id",
         "n_tokens",
