@@ -1,20 +1,22 @@
 """Exact top-k inner products by the threshold algorithm over sorted per-dimension lists.
 
 Rows are dealt into blocks; each block keeps one list per dimension, sorted by the component.
-A query walks all lists in step, from the end its sign favours, scores every row it meets in
-full, and stops once the bound on unseen rows, the sum over dimensions of the query component
-times the last component read, is below its k-th score.  A bound equal to the k-th score does
-not stop the walk, so ties to smaller ids are exact.  Where the bound never falls so low the
-lists are read to their end.  Every block gives its own k best; a window over these few rows
-gives the result.
+A query walks all lists in step, DEPTH entries at a time, from the end its sign favours, scores
+every row it meets in full, and stops once the bound on unseen rows, the sum over dimensions of
+the query component times the last component read, is below its k-th score.  A bound equal to
+the k-th score does not stop the walk, so ties to smaller ids are exact.  Where the bound never
+falls so low the lists are read to their end.  Every block gives its own k best; a window over
+these few rows gives the result.
 
-Queries are cut into blocks too and every row block meets every query block once: a stated
-query set against all rows.  Neither side is broadcast.
+Row blocks stay where they are and packs of queries, the far smaller side, are sent to each of
+them: a stated query set against all rows.  A task holds one row block and one pack of queries
+at a time; neither side is broadcast.
 
 Vectors that are null, or hold null or non-finite components, take no part; shorter vectors
-count as if filled with zeros; rows whose id is null take no part.  Repeated ids are rows of
-their own (a query never meets a row of its own id).  Sums beyond 2**53 are
-formed as whole numbers; a score beyond 64 bits fails.  An empty table gives an empty result.
+count as if filled with zeros, empty ones as all zeros; rows whose id is null take no part.
+Repeated ids are rows of their own (a query never meets a row of its own id); equal scores go to
+the smaller id.  Columns of other names are ignored.  Sums beyond 2**53 are formed as whole
+numbers; a score beyond 64 bits fails.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -26,11 +28,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tilecurve.llm.common import table
+from tilecurve.llm.common import shuffle_parts, table
 
 K = 5
-ROWS_A_BLOCK = 8192
+ROWS_A_BLOCK = 1 << 15
 QUERIES_A_BLOCK = 512
+DEPTH = 64
 SCALE = 256
 EXACT = float(1 << 53)
 
@@ -42,46 +45,43 @@ def usable(vector: Column) -> Column:
 
 def sorted_lists(x: np.ndarray) -> np.ndarray:
     """Per dimension (rows of the result) the row numbers by falling component."""
-    return np.ascontiguousarray(np.argsort(-x, axis=0, kind="stable").T)
+    return np.ascontiguousarray(np.argsort(-x, axis=0, kind="stable").T.astype(np.int32))
 
 
-def threshold_search(x: np.ndarray, lists: np.ndarray, ids: np.ndarray, query: np.ndarray, own: int, k: int) -> tuple[list[tuple[int, int]], int]:
+def threshold_search(x: np.ndarray, lists: np.ndarray, ids: np.ndarray, query: np.ndarray, own: int, k: int, step: int = DEPTH) -> tuple[list[tuple[int, int]], int]:
     """The k best (score, id) of rows not of id `own`, and how many rows were scored."""
     n = len(x)
-    used = np.flatnonzero(query)
     exact = float(np.abs(query).max(initial=0)) * float(np.abs(x).max(initial=0)) * max(1, x.shape[1]) < EXACT
     xs, q = (x, query) if exact else (x.astype(object), query.astype(object))
-    up, down = used[query[used] > 0], used[query[used] < 0]
-    seen = np.zeros(n, bool)
-    scores: list = []
-    rows: list = []
-    depth, at = 0, min(n, 64)
-    best = None
+    up, down = np.flatnonzero(query > 0), np.flatnonzero(query < 0)
+    first, last = lists[up], lists[down]
+    unseen = np.ones(n, bool)
+    scores, rows = xs[:0] @ q, ids[:0]
+    scored, depth = 0, 0
     while True:
-        if len(used) == 0 or at >= n // 2:
-            fresh = np.flatnonzero(~seen)
+        at = min(n, depth + step)
+        met = np.concatenate([first[:, depth:at].ravel(), last[:, n - at : n - depth].ravel()])
+        if len(met) == 0 and at < n:  # no component of the query counts: all rows have score 0
             at = n
-        else:
-            met = np.zeros(n, bool)
-            met[lists[up, depth:at]] = True
-            met[lists[down, n - at : n - depth]] = True
-            met &= ~seen
-            fresh = np.flatnonzero(met)
-        seen[fresh] = True
-        got = xs[fresh] @ q
-        ok = ids[fresh] != own
-        rows.append(ids[fresh][ok])
-        scores.append(got[ok])
-        s, r = np.concatenate(scores), np.concatenate(rows)
-        order = np.lexsort((r, -s.astype(np.float64)))[:k] if exact else sorted(range(len(s)), key=lambda i: (-int(s[i]), int(r[i])))[:k]
-        best = [(int(s[i]), int(r[i])) for i in order]
-        scores, rows = [s[order]], [r[order]]
+        fresh = np.unique(met[unseen[met]]) if len(met) else np.flatnonzero(unseen)
+        if len(fresh):
+            unseen[fresh] = False
+            scored += len(fresh)
+            other = fresh[ids[fresh] != own]
+            scores, rows = np.concatenate([scores, xs[other] @ q]), np.concatenate([rows, ids[other]])
+            if len(rows) > k and exact:  # whole numbers below 2**53: only the k-th score and above stay
+                high = scores >= np.partition(scores, len(scores) - k)[len(scores) - k]
+                scores, rows = scores[high], rows[high]
+            order = np.lexsort((rows, -scores))[:k] if exact else sorted(range(len(rows)), key=lambda i: (-int(scores[i]), int(rows[i])))[:k]
+            scores, rows = scores[order], rows[order]
         if at >= n:
-            return best, int(seen.sum())
-        bound = (xs[lists[up, at - 1], up] * q[up]).sum() + (xs[lists[down, n - at], down] * q[down]).sum()
-        if len(best) == k and bound < best[-1][0]:
-            return best, int(seen.sum())
-        depth, at = at, min(n, at * 4)
+            break
+        if len(rows) == k:
+            bound = (xs[first[:, at - 1], up] * q[up]).sum() + (xs[last[:, n - at], down] * q[down]).sum()
+            if bound < scores[-1]:
+                break
+        depth = at
+    return [(int(s), int(r)) for s, r in zip(scores, rows, strict=True)], scored
 
 
 def _matrix(vectors: pa.ChunkedArray | pa.Array) -> np.ndarray:
@@ -109,52 +109,58 @@ def _opened(row: dict) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(row["ids"], np.int64), np.frombuffer(row["data"], np.float64).reshape(row["n"], row["width"])
 
 
+FOUND = "query_id long, vec_id long, score long, scored long"
+
+
 def _met(k: int):
+    """Rows sorted by block: a block's own rows come first, then the packs of queries it is asked."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, lists = None, None
+        held, ids, x, lists = None, np.empty(0, np.int64), np.empty((0, 0)), None
         for batch in batches:
             for row in batch.to_pylist():
-                ids, x = _opened(row)
-                qids, qs = _opened({"ids": row["q_ids"], "data": row["q_data"], "n": row["q_n"], "width": row["q_width"]})
+                if not row["asked"]:
+                    held, (ids, x) = row["block"], _opened(row)
+                    lists = sorted_lists(x)
+                    continue
                 if held != row["block"]:
-                    held, lists = row["block"], sorted_lists(x)
-                w = max(x.shape[1], qs.shape[1])
-                if qs.shape[1] < w:
-                    qs = np.pad(qs, ((0, 0), (0, w - qs.shape[1])))
+                    continue  # a block without rows
+                asked, qs = _opened(row)
+                qs = np.pad(qs, ((0, 0), (0, max(0, x.shape[1] - qs.shape[1]))))[:, : x.shape[1]]
                 out: dict[str, list] = {"query_id": [], "vec_id": [], "score": [], "scored": []}
-                for own, q in zip(qids, qs, strict=True):
-                    best, scored = threshold_search(x, lists, ids, q[: x.shape[1]], int(own), k)
+                for own, q in zip(asked.tolist(), qs, strict=True):
+                    best, scored = threshold_search(x, lists, ids, q, own, k)
                     for s, r in best:
-                        out["query_id"].append(int(own))
-                        out["vec_id"].append(r)
-                        out["score"].append(s)
-                        out["scored"].append(scored)
+                        for c, v in zip(out, (own, r, s, scored), strict=True):
+                            out[c].append(v)
                 yield pa.RecordBatch.from_pydict(out, pa.schema([(c, pa.int64()) for c in out]))
 
     return run
 
 
-def top_k(rows: DataFrame, queries: DataFrame, k: int = K, rows_a_block: int = ROWS_A_BLOCK, queries_a_block: int = QUERIES_A_BLOCK) -> DataFrame:
+def top_k(rows: DataFrame, queries: DataFrame, k: int = K, rows_a_block: int | None = None, queries_a_block: int = QUERIES_A_BLOCK) -> DataFrame:
     """rows, queries: vec_id long, vector array<double> of whole numbers.  query_id, rank, vec_id, score, scored.
 
-    Queries that repeat an id must repeat the vector too; each id is answered once.
+    scored: how many rows of the block that holds vec_id the query scored.  Queries that repeat an
+    id must repeat the vector too; each id is answered once.  rows_a_block (None: so many that
+    every task has two blocks, ROWS_A_BLOCK at most) bounds what a task holds.
     """
     spark = rows.sparkSession
     n, m = rows.count(), queries.count()
+    tasks = max(shuffle_parts(spark), spark.sparkContext.defaultParallelism)
+    rows_a_block = rows_a_block or min(ROWS_A_BLOCK, max(1024, -(-n // (2 * tasks))))
 
-    def packs(df: DataFrame, total: int, size: int) -> DataFrame:
-        blocks = max(1, -(-total // size))
+    def packs(df: DataFrame, blocks: int) -> DataFrame:
         keyed = df.select((F.pmod(F.xxhash64("vec_id", "vector"), F.lit(blocks))).alias("block"), "vec_id", "vector")
         return keyed.groupBy("block").applyInArrow(_packed, PACK)
 
-    query_blocks = max(1, -(-m // queries_a_block))
-    left = packs(rows, n, rows_a_block).withColumn("q_block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(query_blocks - 1).cast("long"))))
-    right = packs(queries.dropDuplicates(["vec_id"]), m, queries_a_block)
-    right = right.select(F.col("block").alias("q_block"), F.col("n").alias("q_n"), F.col("width").alias("q_width"), F.col("ids").alias("q_ids"), F.col("data").alias("q_data"))
-    spread = left.join(right.hint("shuffle_hash"), "q_block").repartition("block", "q_block").sortWithinPartitions("block", "q_block")
-    found = spread.mapInArrow(_met(k), "query_id long, vec_id long, score long, scored long")
+    blocks = max(1, -(-n // rows_a_block))
+    left = packs(rows, blocks).withColumn("asked", F.lit(False))
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))
+    right = packs(queries.dropDuplicates(["vec_id"]), max(1, -(-m // queries_a_block))).withColumn("block", every).withColumn("asked", F.lit(True))
+    met = left.unionByName(right).repartition(min(blocks, 4 * tasks), "block").sortWithinPartitions("block", "asked")
     by = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    ranked = found.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k)
+    ranked = met.mapInArrow(_met(k), FOUND).withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k)
     return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score", "scored")
 
 
@@ -165,7 +171,7 @@ def quantised(embeddings: DataFrame, scale: int = SCALE) -> DataFrame:
 
 def op4_threshold_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = quantised(table(spark, sf_dir, "embeddings"))
-    return top_k(rows, rows.where(F.col("vec_id") % 50 == 0)).drop("scored")
+    return top_k(rows, rows.where(F.col("vec_id") % 50 == 0)).drop("scored")  # columns as in the SQL
 
 
 _SQL = f"""
