@@ -27,11 +27,16 @@ def day(n):
 # ---------------------------------------------------------------- packing
 
 
-def test_long_texts_are_padded_least(spark):
-    lengths = [32769, 33000, 40001, 40002, 65537, 70001, 10**6 + 1, 10**6 + 3]
-    out = packing.pack(spark.createDataFrame(list(enumerate(lengths)), "doc_id bigint, n_tokens bigint"), buckets=4).collect()
+@pytest.mark.parametrize(("lengths", "buckets"), [([32769, 33000, 40001, 40002, 65537, 70001, 10**6 + 1, 10**6 + 3], 4), ([40000, 40001, 40002, 40003], 8), ([0, 0, 0], 2)])
+def test_long_texts_are_padded_least(spark, lengths, buckets):
+    out = packing.pack(spark.createDataFrame(list(enumerate(lengths)), "doc_id bigint, n_tokens bigint").withColumn("bucket", F.lit("x")), buckets=buckets).collect()
     assert {r["boundary"] for r in out} <= set(lengths)
-    assert sum(r["padding"] for r in out) == brute_padding(Counter(lengths), 4)
+    assert sum(r["padding"] for r in out) == brute_padding(Counter(lengths), buckets)
+
+
+def test_one_id_on_every_row(spark):
+    out = packing.pack(spark.range(500).select(F.lit(7).alias("doc_id"), (F.col("id") % 2 + 3).alias("n_tokens")), buckets=1, budget=40).collect()
+    assert sorted((r["batch"], r["slot"]) for r in out) == [(k // 10, k % 10) for k in range(500)]
 
 
 # ---------------------------------------------------------------- lists
@@ -121,6 +126,28 @@ def test_walk_stops_early():
     assert best == [(3000, 17)] and scored < 400
 
 
+def test_walk_reads_no_more_than_it_must():
+    """The walk ends at the first multiple of the step whose bound lies below the k-th score, wherever that is."""
+    rng = np.random.default_rng(9)
+    for n, wide, step in ((300, 4, 8), (500, 2, 16), (97, 5, 8)):
+        x = rng.integers(-60, 61, (n, wide)).astype(float)
+        lists, ids = top_k.sorted_lists(x), np.arange(n)
+        for q in rng.integers(-9, 10, (20, wide)).astype(float):
+            best, scored = top_k.threshold_search(x, lists, ids, q, -1, 5, step)
+            assert best == [(s, i) for _, _, i, s in sorted(brute_top([(i, r) for i, r in enumerate(x)], [(-1, q)], 5))]
+            want, depth = n, 0
+            while depth + step < n:
+                depth += step
+                ends = [lists[d, depth - 1] if v > 0 else lists[d, n - depth] for d, v in enumerate(q) if v]
+                bound = sum(x[e, d] * q[d] for e, d in zip(ends, np.flatnonzero(q), strict=True))
+                met = {int(r) for d, v in enumerate(q) if v for r in (lists[d, :depth] if v > 0 else lists[d, n - depth :])}
+                top = sorted((x[r] @ q for r in met), reverse=True)[:5]
+                if not q.any() or (len(top) == 5 and bound < top[-1]):
+                    want = len(met) if q.any() else n
+                    break
+            assert scored == want
+
+
 def test_unusable_vectors(spark):
     nan, inf = float("nan"), float("inf")
     rows = [(1, [0.5, 0.25]), (2, None), (3, [0.1, None]), (4, [nan, 1.0]), (5, [inf, 0.0]), (None, [0.5, 0.5]), (6, [-0.001, 1.0])]
@@ -156,9 +183,37 @@ def test_reply_trees(spark):
 
 
 def test_long_chain(spark):
-    df = spark.range(300).select(F.lit(1).alias("tree"), F.col("id").alias("node"), F.when(F.col("id") > 0, F.col("id") - 1).alias("parent"), F.lit(1.0).alias("score"), F.lit("user").alias("role"), F.col("id").cast("string").alias("text"))
-    row = chat_trees.read_back(chat_trees.conversations(df)).first()
-    assert row["n_turns"] == 300 and row["score"] == 300 and row["formatted"].endswith("[user]299[/]</s>")
+    n = 100_000
+    df = spark.range(n).select(F.lit(1).alias("tree"), F.col("id").alias("node"), F.when(F.col("id") > 0, F.col("id") - 1).alias("parent"), F.lit(1.0).alias("score"), F.lit("user").alias("role"), F.col("id").cast("string").alias("text"))
+    row = chat_trees.conversations(df).first()
+    assert row["score"] == n and row["formatted"] == "<s>" + "".join(f"[user]{k}[/]" for k in range(n)) + "</s>"
+
+
+def test_cycles_and_what_hangs_on_them(spark):
+    """A self-loop, cycles of 2 and 3, leaves below them, and a sound tree beside them."""
+    links = [(1, 2), (2, 1), (3, 2), (4, 4), (5, 4), (6, 7), (7, 8), (8, 6), (9, 6), (10, 9), (11, 9), (20, None), *[(k + 1, k) for k in range(20, 40)], (50, 22), (None, 20)]
+    df = spark.createDataFrame([(1, n, p, 1.0, "user", str(n)) for n, p in links], "tree bigint, node bigint, parent bigint, score double, role string, text string")
+    got = {r["leaf"]: r["path"] for r in chat_trees.root_paths(df).collect()}
+    assert got == {40: list(range(20, 41)), 50: [20, 21, 22, 50]}
+    assert chat_trees.root_paths(df.where("node < 12")).count() == 0
+
+
+def test_branches_against_brute_force(spark):
+    rng = random.Random(12)
+    rows = [(t, n, rng.randrange(n) if n and rng.random() < 0.97 else None, float(rng.randrange(4))) for t in (1, 2, None) for n in range(120)]
+    df = spark.createDataFrame([(*r, "user", f"{r[0]}.{r[1]}", 0, "clash") for r in rows], "tree bigint, node bigint, parent bigint, score double, role string, text string, depth int, up string")
+    parent, score = {(t, n): p for t, n, p, _ in rows}, {(t, n): s for t, n, _, s in rows}
+    want = defaultdict(list)
+    for t, n in parent:
+        if all(p != n for (u, _), p in parent.items() if u == t):
+            path = [n]
+            while parent[t, path[0]] is not None:
+                path.insert(0, parent[t, path[0]])
+            want[t].append((-sum(score[t, x] for x in path), -len(path), n, path))
+    expected = {(t, k + 1): "<s>" + "".join(f"[user]{t}.{x}[/]" for x in b[3]) + "</s>" for t, bs in want.items() for k, b in enumerate(sorted(bs, key=lambda b: b[:3]))}
+    got = {(r["tree"], r["rank"]): r["formatted"] for r in chat_trees.conversations(df).collect()}
+    assert got == expected
+    assert {(r["tree"], r["rank"]) for r in chat_trees.conversations(df, most=3).collect()} == {k for k in expected if k[1] <= 3}
 
 
 def test_chained_rows(spark):

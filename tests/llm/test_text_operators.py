@@ -91,12 +91,6 @@ def test_packing(docs, no_docs):
     assert packing.optimal_boundaries([]) == []
 
 
-def test_long_lengths_are_rounded(spark):
-    df = spark.createDataFrame([(5,), (32767,), (32769,), (10**6 + 1,)], "n_tokens bigint")
-    got = [r[0] for r in df.select(packing.rounded_length(F.col("n_tokens"))).collect()]
-    assert got[:2] == [5, 32767] and all(b >= a and b <= a * 65 / 64 + 1 for a, b in zip((32769, 10**6 + 1), got[2:], strict=True))
-
-
 # ---------------------------------------------------------------- quality
 
 

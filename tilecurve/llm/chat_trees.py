@@ -1,17 +1,22 @@
 """Reply trees formatted as training conversations.
 
-Messages form trees by parent links.  Pointer-doubling self-joins give every leaf its path to
-the root in log2(depth) rounds; branches are ranked by score (then by length and leaf), and each
-chosen path is formatted as one conversation.
+Messages form trees by parent links.  Pointer-doubling self-joins tell every node its distance
+to the root and the score on the way, in rounds up to the logarithm of the depth; a row holds
+ids and sums only.  Branches are ranked by score (then by length and leaf), the chosen leaves
+alone get their path by the same jumps, and each path is formatted as one conversation.
+
+A round that brings no further node to a root ends the search: a node of depth d has ancestors
+of every smaller depth, so what is left then hangs on a cycle.
 
 Template: `<s>` + for each turn `[role]` text `[/]` + `</s>`, role and text with `\\` as `\\e`,
 `<` as `\\l` and `[` as `\\b`, roles also with `]` as `\\c`.  An escaped text holds no `<` or `[`, so no control string can
 appear inside it, and undoing `\\l`, `\\b`, `\\e` in this order is exact.
 
-Null text and null roles are empty.  Messages without a parent in the table are roots; rows
-that repeat (tree, node) count once, with the smallest (parent, role, text).  Nodes on a cycle
-have no root and are dropped.  An empty table gives an empty result.  Only DataFrame functions
-run here.
+Null text and null roles are empty; texts are kept whole, however long.  Messages without a parent in the table are roots; rows
+that repeat (tree, node) count once, with the smallest (parent, role, text); rows without a node
+are dropped.  Nodes on a cycle, or below one, have no root and are dropped.  Branches of equal score and length
+rank by the smaller leaf.  Columns of other names are ignored.  An empty table gives an empty
+result.  Only DataFrame functions run here.
 """
 
 from __future__ import annotations
@@ -19,11 +24,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tilecurve.llm.common import materialise, table
+from tilecurve.llm.common import materialise, placed, table
 
 LEARNED_ROLE = "assistant"
 MARKED_TEXT = "</s>[INST] ok [/INST]"
-MOST_ROUNDS = 32
 
 
 def escape(text: Column) -> Column:
@@ -57,56 +61,82 @@ def parse_turns(formatted: Column) -> Column:
     )
 
 
-def root_paths(messages: DataFrame) -> DataFrame:
-    """messages: tree, node, parent, score (any may be null but node).  One row per leaf:
-    tree, leaf, path (array of nodes from the root), score (sum along the path).
+def _at(tree: str, node: str) -> Column:
+    """Rows of (tree, from_node) met with a row of (t, n)."""
+    return F.col(tree).eqNullSafe(F.col("t")) & (F.col(node) == F.col("n"))
 
-    Each round joins every unfinished segment with the segment that ends where it begins, so
-    segments double; finished ones leave.  Only ids and scores travel.
-    """
-    nodes = messages.groupBy("tree", "node").agg(F.min(F.struct("parent", "score")).alias("m")).select("tree", "node", "m.parent", "m.score")
+
+def _doubled(messages: DataFrame) -> list[DataFrame]:
+    """Round r: tree, node, up (the ancestor 2**r links above, null if there is none), depth and
+    score (links walked and their scores: up to the root where up is null)."""
+    nodes = messages.where("node IS NOT NULL").groupBy("tree", "node").agg(F.min(F.struct("parent", "score")).alias("m")).select("tree", "node", "m.parent", "m.score")
     known = nodes.select(F.col("tree").alias("t"), F.col("node").alias("n"))
-    linked = nodes.join(known, F.col("tree").eqNullSafe(F.col("t")) & (F.col("parent") == F.col("n")), "left")
-    segments = materialise(
-        linked.select("tree", "node", F.col("n").alias("up"), F.array("node").alias("path"), F.coalesce("score", F.lit(0.0)).cast("double").alias("score")),
-        "segments",
-    )
-    parents = segments.select(F.col("tree").alias("t"), F.col("up").alias("u")).where("u IS NOT NULL").distinct()
-    leaves = segments.join(parents, F.col("tree").eqNullSafe(F.col("t")) & (F.col("node") == F.col("u")), "left_anti")
-    open_, jump, done = leaves, segments, []
-    for _ in range(MOST_ROUNDS):
-        done.append(open_.where("up IS NULL").select("tree", F.col("node").alias("leaf"), "path", "score"))
-        going = open_.where("up IS NOT NULL")
-        if going.isEmpty():
+    linked = nodes.join(known, _at("tree", "parent"), "left")
+    first = linked.select("tree", "node", F.col("n").alias("up"), F.lit(1).cast("long").alias("depth"), F.coalesce("score", F.lit(0.0)).cast("double").alias("score"))
+    rounds = [materialise(first, "links")]
+    open_ = rounds[0].where("up IS NOT NULL").count()
+    while open_:
+        now = rounds[-1]
+        above = now.select(F.col("tree").alias("t"), F.col("node").alias("n"), F.col("up").alias("up2"), F.col("depth").alias("depth2"), F.col("score").alias("score2"))
+        met = now.where("up IS NOT NULL").join(above, _at("tree", "up"))
+        longer = met.select("tree", "node", F.col("up2").alias("up"), (F.col("depth") + F.col("depth2")).alias("depth"), (F.col("score") + F.col("score2")).alias("score"))
+        rounds.append(materialise(longer.unionByName(now.where("up IS NULL")), "links"))
+        still = rounds[-1].where("up IS NOT NULL").count()
+        if still == open_:
             break
-        right = jump.select(F.col("tree").alias("t"), F.col("node").alias("n"), F.col("up").alias("up2"), F.col("path").alias("path2"), F.col("score").alias("score2"))
+        open_ = still
+    return rounds
+
+
+def branches(rounds: list[DataFrame]) -> DataFrame:
+    """One row a leaf with a root: tree, leaf, depth (nodes on the path), score (sum along it)."""
+    reached = rounds[-1].where("up IS NULL").select("tree", F.col("node").alias("leaf"), "depth", "score")
+    parents = rounds[0].where("up IS NOT NULL").select(F.col("tree").alias("t"), F.col("up").alias("n")).distinct()
+    return reached.join(parents, _at("tree", "leaf"), "left_anti")
 
-        def doubled(left: DataFrame) -> DataFrame:
-            met = left.join(right, F.col("tree").eqNullSafe(F.col("t")) & (F.col("up") == F.col("n")))
-            return met.select("tree", "node", F.col("up2").alias("up"), F.concat("path2", "path").alias("path"), (F.col("score") + F.col("score2")).alias("score"))
 
-        open_ = materialise(doubled(going), "open-paths")
-        jump = materialise(doubled(jump.where("up IS NOT NULL")).unionByName(jump.where("up IS NULL")), "jumps")
-    out = done[0]
-    for more in done[1:]:
-        out = out.unionByName(more)
-    return out
+def path_nodes(chosen: DataFrame, rounds: list[DataFrame]) -> DataFrame:
+    """chosen: tree, leaf, depth and more.  One row for each node on a path, with its place `at` from the root.
+
+    Round r adds to the last 2**r nodes of each path the 2**r above them.
+    """
+    steps = chosen.withColumn("node", F.col("leaf")).withColumn("at", F.col("depth") - 1)
+    for k, links in enumerate(rounds):
+        above = links.where("up IS NOT NULL").select(F.col("tree").alias("t"), F.col("node").alias("n"), "up")
+        more = steps.join(above, _at("tree", "node")).withColumn("node", F.col("up")).withColumn("at", F.col("at") - (1 << k))
+        more = more.select(steps.columns)
+        # above the last round there is nothing left to reach
+        steps = materialise(steps.unionByName(more), "steps") if k + 1 < len(rounds) else steps.unionByName(more)
+    return steps
 
 
-def ranked_branches(paths: DataFrame, most: int | None = None) -> DataFrame:
-    """Adds rank within the tree: by score, then longer, then smaller leaf; keeps the first `most`."""
-    by = Window.partitionBy("tree").orderBy(F.desc("score"), F.desc(F.size("path")), "leaf")
-    ranked = paths.withColumn("rank", F.row_number().over(by))
-    return ranked if most is None else ranked.where(F.col("rank") <= most)
+def ranked_branches(found: DataFrame, most: int | None = None) -> DataFrame:
+    """Adds rank within the tree: by score, then longer, then smaller leaf; keeps the first `most`.
+
+    Without `most` a tree of any number of branches is ranked by range partitions and offsets.
+    """
+    if most is None:
+        keyed = found.withColumn("_s", -F.col("score")).withColumn("_d", -F.col("depth"))
+        return placed(keyed, "tree", ["_s", "_d", "leaf"], "rank").withColumn("rank", (F.col("rank") + 1).cast("int")).drop("_s", "_d")
+    by = Window.partitionBy("tree").orderBy(F.desc("score"), F.desc("depth"), "leaf")
+    return found.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= most)
+
+
+def root_paths(messages: DataFrame) -> DataFrame:
+    """messages: tree, node, parent, score.  One row per leaf: tree, leaf, path (nodes from the root), score."""
+    rounds = _doubled(messages)
+    steps = path_nodes(branches(rounds), rounds)
+    path = F.transform(F.sort_array(F.collect_list(F.struct("at", "node"))), lambda x: x["node"])
+    return steps.groupBy("tree", "leaf", "score").agg(path.alias("path"))
 
 
 def conversations(messages: DataFrame, most: int | None = None) -> DataFrame:
     """messages: tree, node, parent, score, role, text.  One formatted conversation per chosen path."""
-    chosen = ranked_branches(root_paths(messages), most)
-    texts = messages.groupBy("tree", "node").agg(F.min(F.struct("parent", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))).alias("m"))
+    rounds = _doubled(messages)
+    chosen = materialise(ranked_branches(branches(rounds), most), "branches")
+    texts = messages.where("node IS NOT NULL").groupBy("tree", "node").agg(F.min(F.struct("parent", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))).alias("m"))
     texts = texts.select(F.col("tree").alias("t"), F.col("node").alias("n"), "m.role", "m.text")
-    steps = chosen.select("tree", "leaf", "rank", "score", F.posexplode("path").alias("at", "node"))
-    met = steps.join(texts, F.col("tree").eqNullSafe(F.col("t")) & (F.col("node") == F.col("n")))
+    met = path_nodes(chosen, rounds).join(texts, _at("tree", "node"))
     turns = met.groupBy("tree", "leaf", "rank", "score").agg(F.sort_array(F.collect_list(F.struct("at", "role", "text"))).alias("turns"))
     one = lambda t: F.concat(F.lit("["), escape_role(t["role"]), F.lit("]"), escape(t["text"]), F.lit("[/]"))
     formatted = F.concat(F.lit("<s>"), F.array_join(F.transform("turns", one), ""), F.lit("</s>"))
