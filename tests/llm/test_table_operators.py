@@ -85,6 +85,24 @@ def test_every_parent_domain_is_probed(spark):
         assert (row["verdict"], row["pattern"]) == ("block", pattern)
 
 
+def test_addresses_have_no_parents(spark):
+    urls = ["http://10.1.2.3/", "http://a.2.3/", "https://u:p@[2001:db8::1]:80/x", "http://[2001:db8::1]/", "http://3/"]
+    captures = spark.createDataFrame([(k, u, day(2)) for k, u in enumerate(urls)], "page_id bigint, url string, fetched_on date")
+    entries = spark.createDataFrame([("2.3", day(0), "block"), ("[2001:db8::1]", day(1), "allow")], "pattern string, listed_on date, action string")
+    got = {r["page_id"]: (r["host"], r["verdict"]) for r in url_filters.as_of(captures, url_filters.validity_intervals(entries)).collect()}
+    assert got == {0: ("10.1.2.3", "none"), 1: ("a.2.3", "block"), 2: ("[2001:db8::1]", "allow"), 3: ("[2001:db8::1]", "allow"), 4: ("3", "none")}
+
+
+@pytest.mark.parametrize("rows", [[(1, "http://a.b.c.d.e.f.g.h.i.com/"), (2, "http://10.1.2.3/x"), (3, "http://b.c.d.e.f.g.h.i.com"), (4, None), (None, "http://2.3/"), (5, "ftp://[::1]/")], []])
+def test_lists_and_sql_agree_on_odd_hosts(spark, duck, tmp_path, rows):
+    import duckdb
+
+    spark.createDataFrame(rows, "page_id bigint, url string").write.parquet(f"{tmp_path}/pages.parquet")
+    own = duckdb.connect()
+    own.execute(f"CREATE VIEW pages AS SELECT * FROM read_parquet('{tmp_path}/pages.parquet/*.parquet')")
+    same_rows(url_filters.op2_temporal_list_join(spark, str(tmp_path)), own.sql(registry.SQL["op2_temporal_list_join"]))
+
+
 # ---------------------------------------------------------------- top-k
 
 

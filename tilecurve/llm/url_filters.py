@@ -7,9 +7,12 @@ specific pattern that matches its host.
 
 Entries with a null pattern, date or action are ignored; of several entries of one pattern on
 one date the alphabetically last action holds.  Captures with a null or host-less url, or a
-null fetch time, get the verdict 'none'.  Repeated captures are evaluated once and returned as
-often as they came.  Empty lists and tables are allowed.  Every parent domain is probed; _SQL
-probes the last six, which tells for hosts of nine labels or more.
+null fetch time, get the verdict 'none'.  Every parent domain of two labels or more is probed,
+so a host of any length is judged; the most specific match is the longest pattern, and two
+patterns of one length cannot both match a host.  Numeric (IPv4) hosts have no parents, and
+IPv6 hosts in brackets stand for themselves.  Repeated captures are evaluated once and returned as often as they
+came.  Columns of other names are ignored; urls are read whole, however long.  Empty lists and
+tables are allowed.
 """
 
 from __future__ import annotations
@@ -24,16 +27,20 @@ EPOCH = "2024-01-01"
 
 def host_of(url: Column) -> Column:
     """The lower-case host of a url, without user, port and final dot; null if there is none."""
-    host = F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:@]+)", 1)
+    host = F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?(\[[^\]/?#]+\]|[^/?#:@\[\]]+)", 1)
     return F.nullif(F.regexp_replace(F.lower(host), r"\.$", ""), F.lit(""))
 
 
+#: numeric addresses: their labels are no domains
+ADDRESS = r"^([0-9]+(\.[0-9]+)*|\[.*)$"
+
+
 def suffixes(host: Column) -> Column:
-    """The host and all its parent domains of two labels or more."""
+    """The host and all its parent domains of two labels or more; an address has none."""
     labels = F.split(host, r"\.")
     n = F.size(labels)
     longer = F.when(
-        n > 2,
+        (n > 2) & ~host.rlike(ADDRESS),
         F.transform(F.sequence(F.lit(1), n - 1), lambda k: F.array_join(F.slice(labels, k, n), ".")),
     ).otherwise(F.array(host))
     return F.array_distinct(F.concat(F.array(host), longer))
@@ -119,11 +126,11 @@ def op2_temporal_list_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _SQL = f"""
-WITH p AS (SELECT page_id, url, nullif(regexp_replace(lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:@]+)', 1)), '\\.$', ''), '') AS host,
+WITH p AS (SELECT page_id, url, nullif(regexp_replace(lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?(\\[[^\\]/?#]+\\]|[^/?#:@\\[\\]]+)', 1)), '\\.$', ''), '') AS host,
   DATE '{EPOCH}' + CAST(CAST('0x' || substr(md5(coalesce(CAST(page_id AS VARCHAR), '')), 1, 6) AS BIGINT) % 120 AS INTEGER) AS fetched_on FROM pages),
-x AS (SELECT DISTINCT host, array_to_string(list_slice(string_split(host, '.'), CAST(k AS INTEGER), len(string_split(host, '.'))), '.') AS pattern
-  FROM (SELECT DISTINCT host FROM p WHERE host IS NOT NULL), range(1, 12) r(k)
-  WHERE k = 1 OR (k < len(string_split(host, '.')) AND k >= len(string_split(host, '.')) - 6)),
+y AS (SELECT host, string_split(host, '.') AS labels FROM (SELECT DISTINCT host FROM p WHERE host IS NOT NULL)),
+x AS (SELECT host, host AS pattern FROM y UNION SELECT host, array_to_string(list_slice(labels, k, len(labels)), '.')
+  FROM (SELECT host, labels, unnest(range(2, len(labels))) AS k FROM y WHERE NOT regexp_full_match(host, '[0-9]+(\\.[0-9]+)*|\\[.*'))),
 pat AS (SELECT pattern, max(CAST(pattern = host AS INTEGER)) AS is_host, CAST('0x' || substr(md5(pattern), 1, 6) AS BIGINT) AS a, CAST('0x' || substr(md5(pattern), 7, 6) AS BIGINT) AS b FROM x GROUP BY pattern),
 act AS (SELECT *, CASE WHEN is_host = 1 THEN 'block' ELSE 'allow' END AS act FROM pat WHERE a % 4 <> 0),
 ent AS (SELECT pattern, DATE '{EPOCH}' + CAST(a % 60 AS INTEGER) AS d, act FROM act
@@ -132,7 +139,7 @@ ent AS (SELECT pattern, DATE '{EPOCH}' + CAST(a % 60 AS INTEGER) AS d, act FROM
 one AS (SELECT pattern, d, max(act) AS act FROM ent GROUP BY 1, 2),
 iv AS (SELECT pattern, act, d AS valid_from, lead(d) OVER (PARTITION BY pattern ORDER BY d) AS valid_to FROM one),
 hit AS (SELECT p.page_id, iv.*, row_number() OVER (PARTITION BY p.page_id ORDER BY length(iv.pattern) DESC) AS rn FROM p JOIN x ON x.host = p.host JOIN iv ON iv.pattern = x.pattern AND fetched_on >= valid_from AND (valid_to IS NULL OR fetched_on < valid_to))
-SELECT p.page_id, p.host, p.fetched_on, coalesce(act, 'none') AS verdict, pattern, valid_from, valid_to FROM p LEFT JOIN hit ON hit.page_id = p.page_id AND rn = 1"""
+SELECT p.page_id, p.host, p.fetched_on, coalesce(act, 'none') AS verdict, pattern, valid_from, valid_to FROM p LEFT JOIN hit ON hit.page_id IS NOT DISTINCT FROM p.page_id AND rn = 1"""
 
 QUERIES = {"op2_temporal_list_join": op2_temporal_list_join}
 SQL = {"op2_temporal_list_join": _SQL}
