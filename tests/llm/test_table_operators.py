@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import datetime as dt
+import gzip
 import hashlib
 import random
 from collections import Counter, defaultdict
@@ -249,7 +250,7 @@ def test_archives(spark, tmp_path):
     rows = [(1, "http://a/", big), (5, "http://b/", big), (3, None, big), (2, "http://c/\r\nx y", tricky), (9, "http://d/", tricky), (4, "", None), (6, "http://e/", ""), (7, "http://f/", "x" * 999), (8, "http://g/", "x" * 999), (9, "http://d/", tricky), (None, "http://h/", big), (10, "http://i/", "z" * 1000)]
     df = spark.createDataFrame(rows, "page_id bigint, url string, html string").withColumn("digest", F.lit("clash")).withColumn("value", F.lit(0))
     path = str(tmp_path / "w")
-    warc.write_archives(warc.resolved(df), path)
+    warc.write_archives(warc.resolved(df), path, file_bytes=600)
     got = Counter(tuple(r) for r in warc.read_archives(spark, path).collect())
     want = Counter()
     for i, _, html in rows:
@@ -262,12 +263,33 @@ def test_archives(spark, tmp_path):
     assert warc.read_archives(spark, str(tmp_path / "none")).count() == 0
 
 
+def test_records_are_members_of_their_own(spark, tmp_path):
+    big = "".join(random.Random(1).choice("abcdef<>/ ") for _ in range(3000))
+    rows = [(None, "http://a/", "null id"), (None, "http://a/", "null id"), (1, "http://b/", big), (2, "http://c/ d", big), (3, "http://c/", big), (4, "u", "x" * (17 << 20)), (5, "http://d/", "")]
+    df = spark.createDataFrame(rows, "page_id bigint, url string, html string").coalesce(1)
+    path = str(tmp_path / "w")
+    warc.write_archives(warc.resolved(df), path, file_bytes=3000)
+    index = warc.index_archives(spark, path).collect()
+    assert len({r["record_id"] for r in index}) == len(rows) == len(index) and len({r["file"] for r in index}) > 1
+    ids = {r["page_id"]: r["record_id"] for r in index}
+    for r in index:
+        with open(r["file"].removeprefix("file:"), "rb") as f:
+            whole = f.read()
+        assert next(warc.parse(gzip.decompress(whole)))["warc-type"] == "warcinfo"
+        (record,) = warc.parse(gzip.decompress(whole[r["offset"] : r["offset"] + r["length"]]))
+        assert record["warc-record-id"] == r["record_id"] and record["warc-date"].endswith("Z")
+        if r["record_type"] == "revisit":
+            assert (record["warc-refers-to"], record["warc-refers-to-target-uri"]) == (ids[3], "http://c/")
+
+
 def test_damage_is_found(spark):
     data = spark.createDataFrame([(1, "http://a/", "x" * 20)], "page_id bigint, url string, html string")
     record = warc.records(warc.resolved(data)).first()["value"].encode() + b"\r\n\r\n"
     assert [r["warc-type"] for r in warc.parse(record * 2)] == ["response", "response"]
     with pytest.raises(ValueError, match="without end"):
         list(warc.parse(record[:-2] + b"xx"))
+    with pytest.raises(ValueError, match="without end"):
+        list(warc.members(gzip.compress(record)[:-1]))
 
 
 # ---------------------------------------------------------------- the pipeline and the registry
