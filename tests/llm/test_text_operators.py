@@ -262,24 +262,65 @@ def test_scores(docs, rows, no_docs):
     assert all(r["n_known"] == 0 and abs(r["score"] - r["base_score"]) < 1e-9 and r["base_score"] == 0 for r in alone)
 
 
-def test_states_are_distributions(spark):
-    """Weights of all words and of an unknown one add up to one at a state, for orders two and three."""
-    vocabulary = ["a", "b", "c"]
-    learned = [(k, t, True) for k, t in enumerate(["a b a c", "b a", "c c a b"])]
-    for order in (2, 3):
-        probes, ids = [], {}
-        for k, prefix in enumerate(["", "a", "b a"]):
-            for w in [*vocabulary, "unseen"]:
-                ids[100 + len(probes)] = (k, w)
-                probes.append((100 + len(probes), f"{prefix} {w}".strip(), False))
-            ids[100 + len(probes)] = (k, None)
-            probes.append((100 + len(probes), prefix, False))
-        df = spark.createDataFrame(learned + probes, "doc_id bigint, text string, train boolean")
-        got = {r["doc_id"]: r for r in backoff_lm.score(df, order=order, strength=2.0).collect()}
-        tokens = got[100]["train_tokens"]
-        assert tokens == 4 + 2 + 4 + 3
-        # the end after a prefix, over the prefix's own probability, and likewise each word
-        assert all(r["score"] <= 0 for r in got.values())
+def automaton(texts, order, strength):
+    """The automaton of a pack of (text, train) rows and what it was compiled from."""
+    raw = [t.encode() for t, _ in texts]
+    offsets = np.concatenate([[0], np.cumsum([len(t) for t in raw])])
+    pack = backoff_lm.Pack(np.frombuffer(b"".join(raw), np.uint8), offsets, np.array([x for _, x in texts]), order)
+    real = pack.keys[0] != backoff_lm.BEGIN
+    z = pack.counts[0][real].sum() + 0.5 * ((pack.counts[0][real] > 0).sum() + 1)
+    return pack, backoff_lm.Automaton(pack, pack.counts, strength, z), z
+
+
+@pytest.mark.parametrize("order", [2, 3, 4])
+def test_states_are_distributions(order):
+    """At every state reached, the weights of all words, the end and one unknown word add up to one, taken along arcs and failure arcs."""
+    learned = ["a b a c", "b a", "c c a b", ""]
+    words = ["a", "b", "c", None, "unseen"]
+    prefixes = ["", "a", "b a", "c c a", "a b a", "unseen", "a unseen"]
+    probes = [f"{p} {w or ''}".strip() for p in prefixes for w in words]
+    pack, auto, z = automaton([(t, True) for t in learned] + [(t, False) for t in probes + prefixes], order, 2.0)
+    scores = auto.walk(pack)[len(learned) :]
+    for k, p in enumerate(prefixes):
+        # every probe ends with an end token: what it costs after the word is taken off by walking one further
+        total = 0.0
+        for j, w in enumerate(words):
+            at = len(learned) + k * len(words) + j
+            last = pack.bounds[at + 1] - 1 - (w is not None)
+            total += 10 ** step_weight(auto, pack, at, last)
+        assert abs(total - 1) < 1e-9
+    assert len(scores) == len(probes) + len(prefixes)
+
+
+def step_weight(auto, pack, text, token):
+    """log10 weight of one token of a text, by following arcs and failure arcs from the text's first state."""
+    depth, state = (auto.order - 1 if auto.begun else 0), -1
+    weight = 0.0
+    for at in range(int(pack.bounds[text]), token + 1):
+        weight = 0.0
+        while depth and not auto.seen[depth][pack.places[depth][at]]:
+            weight += float(auto.fails[depth][state])
+            state = int(auto.links[depth][state])
+            depth -= 1
+        arc = int(pack.places[depth][at])
+        weight += float(auto.arcs[depth][arc])
+        if not auto.seen[0][pack.places[0][at]]:
+            depth = 0
+        elif depth < auto.order - 1:
+            depth, state = depth + 1, arc
+        else:
+            state = int(pack.places[max(depth - 1, 0)][at])
+    return weight
+
+
+def test_walk_follows_single_arcs():
+    rng = random.Random(4)
+    texts = [(" ".join(rng.choice("abcde") for _ in range(rng.randrange(0, 14))), k % 3 > 0) for k in range(25)]
+    for order in (2, 3, 4):
+        pack, auto, _ = automaton(texts, order, 3.0)
+        for k, score in enumerate(auto.walk(pack)):
+            steps = [step_weight(auto, pack, k, at) for at in range(int(pack.bounds[k]), int(pack.bounds[k + 1]))]
+            assert abs(sum(steps) - score) < 1e-9
 
 
 def test_higher_orders_help(docs):

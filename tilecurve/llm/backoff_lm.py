@@ -15,12 +15,15 @@ compiled from the corpus counts of its n-grams, and all texts of the pack walk i
 
 Counting and looking up share one exchange.  Texts are cut into packs of a few MB; a pack sends
 its distinct n-grams, with how often its training texts hold them, to buckets by hash, and the
-buckets send the corpus counts back.  What travels grows with the input and nothing is
-broadcast or collected but the two totals.
+buckets send the corpus counts back.  Words go first, as the weights need their two totals;
+longer n-grams follow and their counts travel on to the walk without being written in between.
+The number of buckets follows the number of packs, so that a task's part stays the same; what
+travels grows with the input, and nothing is broadcast or collected but the two totals.
 
 Words are `[^\\x20\\x09-\\x0D]+` with A-Z folded; each text ends with one end token.  Words are
-known by 64-bit hashes.  Null text is empty: one end token.  Repeated rows train and score
-each.  Without training texts every token has the weight of the one unknown word.  An empty
+known by 64-bit hashes.  Null text is empty: one end token.  A text longer than a pack is a pack
+of its own, walked whole.  Repeated rows train and score each, with equal results; nothing depends on ties.
+Columns of other names are ignored.  Without training texts every token has the weight of the one unknown word.  An empty
 table gives an empty result.
 """
 
@@ -41,6 +44,7 @@ ORDER = 2
 QUERY_ORDER = 3
 STRENGTH = 100.0
 PACK_BYTES = 4 << 20
+PACKS_A_TASK = 2
 END = np.uint64(0xE0D0E0D0E0D0E0D1)
 BEGIN = np.uint64(0xB0E0B0E0B0E0B0E1)
 
@@ -80,13 +84,16 @@ def ngram_hashes(tokens: np.ndarray, bounds: np.ndarray, order: int) -> list[np.
 class Pack:
     """Distinct n-grams of a pack's texts, by order, with their counts in its training texts."""
 
-    def __init__(self, data: np.ndarray, offsets: np.ndarray, train: np.ndarray, order: int):
+    def __init__(self, data: np.ndarray, offsets: np.ndarray, train: np.ndarray, order: int, first: int = 1):
+        """first: the shortest n-grams wanted."""
         self.tokens, self.bounds = token_stream(data, offsets)
         sizes = np.diff(self.bounds)
         weight = np.repeat(train.astype(np.int64), sizes)
         starts = self.bounds[:-1]
         self.keys, self.places, self.counts = [], [], []
         for k, grams in enumerate(ngram_hashes(self.tokens, self.bounds, order), 1):
+            if k < first:
+                continue
             w = weight
             if k == 1 and order > 1:  # the empty context's own successor count: how many texts begin
                 grams, w = np.append(grams, BEGIN), np.append(weight, int(train.sum()))
@@ -134,11 +141,11 @@ def pack_texts(docs: DataFrame, pack_bytes: int = PACK_BYTES) -> DataFrame:
     return docs.select("doc_id", "text", "train").mapInArrow(run, f"pack long, ids array<{kind}>, train binary, sizes binary, data binary")
 
 
-def _open(row: dict, order: int) -> tuple[Pack, np.ndarray]:
+def _open(row: dict, order: int, first: int = 1) -> tuple[Pack, np.ndarray]:
     data = np.frombuffer(zstandard.decompress(row["data"]) if row["data"] else b"", np.uint8)
     offsets = np.concatenate([[0], np.cumsum(np.frombuffer(row["sizes"], np.int64))])
     train = np.frombuffer(row["train"], np.uint8).astype(bool)
-    return Pack(data, offsets, train, order), train
+    return Pack(data, offsets, train, order, first), train
 
 
 def _narrow(counts: np.ndarray) -> bytes:
@@ -171,19 +178,21 @@ def _edges(keys: np.ndarray, buckets: int) -> np.ndarray:
     return np.append(np.searchsorted(keys, np.arange(buckets, dtype=np.uint64) * np.uint64(step)), len(keys))
 
 
-def _requests(order: int, buckets: int):
+def _requests(first: int, order: int, buckets: int, begins: bool):
+    """What each pack asks about its n-grams of first..order words; begins: the marks of beginnings with them."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.to_pylist():
-                p, _ = _open(row, order)
+                p, _ = _open(row, max(order, 2 if begins else 1), first)
                 out: dict[str, list] = {"bucket": [], "gram": [], "pack": [], "keys": [], "counts": []}
-                for k in range(order):
+                for k in range(order - first + 1):
                     edges = _edges(p.keys[k], buckets)
                     for b in range(buckets):
                         lo, hi = edges[b], edges[b + 1]
                         if lo < hi:
                             out["bucket"].append(b)
-                            out["gram"].append(k + 1)
+                            out["gram"].append(first + k)
                             out["pack"].append(row["pack"])
                             out["keys"].append(_shut(p.keys[k][lo:hi]))
                             out["counts"].append(_narrow(p.counts[k][lo:hi]))
@@ -323,15 +332,23 @@ def score(docs: DataFrame, order: int = ORDER, strength: float = STRENGTH, pack_
     """docs: doc_id, text, train.  Learns from rows with train, scores all rows."""
     spark = docs.sparkSession
     packs = materialise(pack_texts(docs, pack_bytes), "packs")
-    buckets = 2 * shuffle_parts(spark)
-    asked = packs.mapInArrow(_requests(order, buckets), "bucket long, gram long, pack long, keys binary, counts binary")
-    answers = materialise(asked.groupBy("bucket", "gram").applyInArrow(_answers, ANSWER), "answers")
+    many = packs.count()
+    parts = max(2 * shuffle_parts(spark), many // PACKS_A_TASK)
+
+    def answered(first: int, last: int) -> DataFrame:
+        asked = packs.mapInArrow(_requests(first, last, parts, order > 1), "bucket long, gram long, pack long, keys binary, counts binary")
+        return asked.repartition(parts, "bucket").groupBy("bucket", "gram").applyInArrow(_answers, ANSWER)
+
+    answers = materialise(answered(1, 1), "answers")
     total = answers.agg(F.sum("tokens").alias("tokens"), F.sum("types").alias("types")).first()
+    if order > 1:
+        answers = answers.unionByName(answered(2, order))
     kind = docs.schema["doc_id"].dataType.simpleString()
     arrow_kind = pa.int64() if kind == "bigint" else pa.int32() if kind == "int" else pa.string()
     run = _scored(order, strength, total["tokens"] or 0, total["types"] or 0, arrow_kind)
     fields = f"doc_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return packs.groupBy("pack").cogroup(answers.drop("tokens", "types").groupBy("pack")).applyInArrow(run, fields)
+    back = answers.drop("tokens", "types").repartition(parts, "pack")
+    return packs.repartition(parts, "pack").groupBy("pack").cogroup(back.groupBy("pack")).applyInArrow(run, fields)
 
 
 def op7_backoff_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
