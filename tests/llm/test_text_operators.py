@@ -430,10 +430,37 @@ def test_one_of_each(docs, rows, no_docs):
     assert stay.columns == docs.columns
     want = {c for _, _, c in brute_components([(r[0], r[1]) for r in rows], 5, 80) if c is not None}
     got = [r["doc_id"] for r in stay.collect()]
-    assert Counter(i for i in got if i is not None) == Counter(want) and got.count(None) == 1
+    assert Counter(got) == Counter(want)
     assert prefix_tree_join.jaccard_components(no_docs).count() == 0
 
 
+def test_rows_that_share_an_id_are_told_apart(spark):
+    rng = random.Random(21)
+    a, b, c, d = (prose(rng, "aa", 90) for _ in range(4))
+    rows = [(5, a, 1), (5, b, 2), (3, b, 3), (7, c, 4), (7, c, 5), (None, c, 6), (None, d, 7), (None, d, 8), (None, "", 9), (None, None, 10), (4, " ", 11), (4, " ", 12)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, class int")
+    got = prefix_tree_join.one_of_each(df)
+    assert got.columns == df.columns
+    kept = Counter((r["doc_id"], r["text"]) for r in got.collect())
+    assert kept == Counter([(5, a), (3, b), (7, c), (None, d), (None, ""), (None, None), (4, " "), (4, " ")])
+
+
+def test_sets_of_all_sizes_meet_in_their_bands(spark, monkeypatch):
+    """Chains of ever longer sets, joined only through pairs that the first round does not compare."""
+    monkeypatch.setattr(prefix_tree_join, "CHUNK_BYTES", 4000)
+    rng = random.Random(31)
+    texts = []
+    for k in range(12):
+        base = prose(rng, "bb", 40 + 60 * k).split()
+        for cut in range(6):
+            drop = rng.randrange(len(base) // 9 + 1)
+            texts.append((len(texts), " ".join(base[drop:] if cut % 2 else base[: len(base) - drop])))
+    df = spark.createDataFrame(texts, "doc_id bigint, text string")
+    for width, percent in ((3, 90), (2, 100), (5, 60)):
+        got = Counter(tuple(r) for r in prefix_tree_join.jaccard_components(df, width, percent).collect())
+        assert got == brute_components(texts, width, percent)
+
+
 # ---------------------------------------------------------------- byte pairs
 
 

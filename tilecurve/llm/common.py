@@ -57,6 +57,12 @@ def shuffle_parts(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
+def parts_for(df: DataFrame, task_bytes: int) -> int:
+    """Partitions for an exchange of df: as the session says, more where the plan's estimate of df asks for it."""
+    estimate = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(shuffle_parts(df.sparkSession), estimate // task_bytes if estimate < 1 << 60 else 0)
+
+
 def placed(df: DataFrame, group: str, order: list[str], name: str) -> DataFrame:
     """Adds each row's place (from 0) within its group, by `order`.
 

@@ -12,16 +12,22 @@
    one pair a class and shingle; the links give components.  Then every pair of different
    components that still meets under the length and place bounds is compared.  Pairs inside a
    component need no comparison, so a large group of copies costs its size, not its square.
-4. Comparison: the partners of a class are cut into chunks, and the sets of a chunk are stored
+4. Comparison: the partners of a class are cut into chunks of bounded bytes, and the sets of a chunk are stored
    in a prefix tree (sequences in the reverse global order, frequent shingles first, sorted, with
    the depth each shares with the one before).  One traversal keeps the overlap along the path,
    so shared parts are matched once, and a branch is left as soon as the shingles that remain
    below cannot make up the overlap that is needed.
 
+Classes that meet at a shingle are joined by bands of set size: sets of one band or of
+neighbouring ones can be near enough, others never meet.  Exchanges get as many partitions as
+the size of the texts asks for.
+
 Texts without words have the empty set and link with nothing; texts of fewer words than a
-shingle have their word sequence as their one shingle.  Null text is empty.  Repeated rows are
+shingle have their word sequence as their one shingle.  Null text is empty; a long text is one
+set, and one chunk if it fills it.  Repeated rows are
 documents of their own with equal sets; null ids are never the smallest of a component that
-holds another.  An empty table gives an empty result.
+holds another; of classes of equal weight at a shingle the one of the larger hash leads.
+Columns of other names are ignored by the join and kept by one_of_each.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -34,13 +40,15 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecurve.llm.common import discard, materialise, mix64, shingle_sets, shuffle_parts, table
+from tilecurve.llm.common import discard, materialise, mix64, parts_for, shingle_sets, table
 
 WIDTH, PERCENT = 3, 90
 CAPACITY = 1 << 20
 LEAST_COUNT = 8
 RUN = 1 << 21
 CHUNK = 256
+CHUNK_BYTES = 4 << 20
+TASK_BYTES = 8 << 20
 BITS = 26
 
 
@@ -149,8 +157,8 @@ class Tiers:
 
 def counted(rows: DataFrame, sets, least: int) -> DataFrame:
     """(key, docs): upper 48 bits of the shingles that at least `least` of the sets hold."""
-    buckets = 2 * shuffle_parts(rows.sparkSession)
-    runs = rows.mapInArrow(_runs(sets, buckets), "bucket long, keys binary, counts binary")
+    buckets = 2 * parts_for(rows, TASK_BYTES)
+    runs = rows.mapInArrow(_runs(sets, buckets), "bucket long, keys binary, counts binary").repartition(buckets, "bucket")
     return materialise(runs.groupBy("bucket").applyInArrow(_summed(least), "key long, docs long"), "counted")
 
 
@@ -235,8 +243,8 @@ def _signatures(width: int, num: int, den: int, held, id_type: str):
             ends = np.concatenate([[0], np.cumsum([len(p) for p in prefixes])]).astype(np.int32)
             flat = np.concatenate(prefixes).view(np.int64) if prefixes else np.empty(0, np.int64)
             yield pa.RecordBatch.from_arrays(
-                [batch["doc_id"].take(pa.array(rows, pa.int64())), pa.array(sizes, pa.int64()), pa.array(keys, pa.int64()), pa.array(typical, pa.int64()), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))],
-                ["doc_id", "n", "class", "typical", "prefix"],
+                [batch["doc_id"].take(pa.array(rows, pa.int64())), batch["text_key"].take(pa.array(rows, pa.int64())), pa.array(sizes, pa.int64()), pa.array(keys, pa.int64()), pa.array(typical, pa.int64()), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))],
+                ["doc_id", "text_key", "n", "class", "typical", "prefix"],
             )
 
     return run
@@ -336,20 +344,23 @@ def _compare(num: int, den: int):
 
 
 def compare(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int, num: int, den: int, held) -> DataFrame:
-    """The pairs (a, b) of classes that link.  Sets are made again from the texts of the classes concerned.
+    """The pairs (a, b, size of b) of classes that link.  Sets are made again from the texts of the classes concerned.
 
     A set travels to its class's requests, and with each of them to the chunk that asked.
     """
     active = pairs.select(F.col("a").alias("class")).union(pairs.select("b")).distinct()
     wanted = active.join(classes.select("class", "rep"), "class").select(F.xxhash64("rep"))
     held_filter = docs.sparkSession.sparkContext.broadcast(bloom(wanted))
-    chunks = pairs.groupBy("a").agg(F.ceil(F.count("*") / CHUNK).alias("chunks"))
+    # size: shingles of b.  Chunks are dealt by hash, so of about these numbers of sets and bytes
+    full = F.greatest(F.count("*") / CHUNK, F.sum("size") * 8 / CHUNK_BYTES)
+    chunks = pairs.groupBy("a").agg(F.ceil(full).alias("chunks"))
     dealt = materialise(pairs.join(chunks, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("chunks")).alias("chunk")), "dealt")
     partners = dealt.select(F.col("b").alias("class"), "a", "chunk", F.lit(False).alias("probe"))
     probes = dealt.select(F.col("a").alias("class"), "a", "chunk", F.lit(True).alias("probe")).distinct()
     made = docs.select(F.xxhash64("doc_id").alias("id"), "text").mapInArrow(_sets(width, held, held_filter), "class long, data binary")
     met = partners.union(probes).hint("merge").join(made, "class")
-    links = materialise(met.groupBy("a", "chunk").applyInArrow(_compare(num, den), "a long, b long"), "links")
+    dealt_out = met.repartition(parts_for(docs, TASK_BYTES), "a", "chunk")
+    links = materialise(dealt_out.groupBy("a", "chunk").applyInArrow(_compare(num, den), "a long, b long"), "links")
     discard(dealt)
     return links
 
@@ -383,13 +394,18 @@ def _near_enough(num: int, den: int) -> Column:
     return lengths & (F.least(F.col("n") - F.col("pos"), F.col("n2") - F.col("pos2")) >= need)
 
 
-def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """docs: doc_id, text.  One row a document: doc_id, n_shingles, component_id."""
+def _bands(band: Column, spread: bool) -> Column:
+    """The bands in which a set meets sets no smaller than itself: its own and the next."""
+    return F.array(band, band + 1) if spread else F.array(band)
+
+
+def _joined(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, n, class, text_key of each document; class, part and component_id of each class)."""
     spark, num, den = docs.sparkSession, percent, 100
     docs = docs.select("doc_id", "text")
     kind = docs.schema["doc_id"].dataType.simpleString()
     held = spark.sparkContext.broadcast(frequent_shingles(docs, width))
-    made = docs.mapInArrow(_signatures(width, num, den, held, kind), f"doc_id {kind}, n long, class long, typical long, prefix array<long>")
+    made = docs.select("*", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_key")).mapInArrow(_signatures(width, num, den, held, kind), f"doc_id {kind}, text_key long, n long, class long, typical long, prefix array<long>")
     signatures = materialise(made, "signatures")
     nonempty = signatures.where("class IS NOT NULL")
     classes = materialise(nonempty.groupBy("class").agg(F.min("doc_id").alias("rep")), "classes")
@@ -401,7 +417,7 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
 
     centre = F.max(F.struct("typical", "n", "pos", "class")).alias("m")
     centres = materialise(met.groupBy("shingle").agg(centre).select("shingle", F.col("m.class").alias("a"), F.col("m.n").alias("n2"), F.col("m.pos").alias("pos2")), "centres")
-    star = met.join(centres, "shingle").where(F.col("class") != F.col("a")).where(_near_enough(num, den)).select("a", F.col("class").alias("b")).distinct()
+    star = met.join(centres, "shingle").where(F.col("class") != F.col("a")).where(_near_enough(num, den)).select("a", F.col("class").alias("b"), F.col("n").alias("size")).distinct()
     first_pairs = materialise(star, "pairs")
     first_links = compare(docs, classes, first_pairs, width, num, den, held)
     first = components(first_links)
@@ -409,10 +425,13 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     # pairs of different components that still meet
     placed = met.join(first, met["class"] == first["node"], "left").withColumn("part", F.coalesce("root", "class")).drop("node", "root")
     several = materialise(placed.groupBy("shingle").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo <> hi").select("shingle"), "several")
-    left = materialise(placed.join(several, "shingle"), "left")
-    other = left.select("shingle", F.col("class").alias("class2"), F.col("n").alias("n2"), F.col("pos").alias("pos2"), F.col("part").alias("part2"))
-    crossing = left.join(other, "shingle").where((F.col("class") < F.col("class2")) & (F.col("part") != F.col("part2"))).where(_near_enough(num, den))
-    rest = crossing.select(F.col("class").alias("a"), F.col("class2").alias("b")).distinct()
+    band = lambda n: F.floor(F.log(n.cast("double")) / float(np.log(den / num)) * (1 - 1e-12))
+    # sizes within num/den of each other lie in one band or in neighbouring ones
+    left = materialise(placed.join(several, "shingle").withColumn("band", band(F.col("n")) if num < den else F.col("n")), "left")
+    other = left.select("shingle", F.explode(_bands(F.col("band"), num < den)).alias("band"), F.col("class").alias("class2"), F.col("n").alias("n2"), F.col("pos").alias("pos2"), F.col("part").alias("part2"))
+    longer = (F.col("n2") < F.col("n")) | ((F.col("n2") == F.col("n")) & (F.col("class2") < F.col("class")))
+    crossing = left.join(other, ["shingle", "band"]).where(longer & (F.col("part") != F.col("part2"))).where(_near_enough(num, den))
+    rest = crossing.select(F.least("class", "class2").alias("a"), F.greatest("class", "class2").alias("b"), F.when(F.col("class") > F.col("class2"), F.col("n")).otherwise(F.col("n2")).alias("size")).distinct()
     done = first_pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     second_pairs = materialise(rest.join(done, ["a", "b"], "left_anti"), "pairs")
     discard(met, centres, left, several)
@@ -422,18 +441,30 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
 
     grouped = classes.select("class", "rep").join(first.select(F.col("node").alias("class"), "root"), "class", "left").withColumn("part", F.coalesce("root", "class"))
     smallest = grouped.groupBy("part").agg(F.min("rep").alias("component_id"))
-    by_class = materialise(grouped.join(smallest, "part").select("class", "component_id"), "components")
-    full = signatures.select("doc_id", "n", "class").join(by_class, "class", "left")
+    return signatures, materialise(grouped.join(smallest, "part").select("class", "part", "component_id"), "components")
+
+
+def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
+    """docs: doc_id, text.  One row a document: doc_id, n_shingles, component_id."""
+    signatures, by_class = _joined(docs, width, percent)
+    full = signatures.select("doc_id", "n", "class").join(by_class.drop("part"), "class", "left")
     return full.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """One row of docs for each component, that of the smallest doc_id; rows without an id all stay."""
-    found = jaccard_components(docs, width, percent)
-    stay = materialise(found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct(), "stay")
-    # the join leaves the rows of an id together: dropping its repeats moves nothing more
-    kept = docs.join(stay, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.where("doc_id IS NULL"))
+    """One row of docs for each component: that of the smallest doc_id, then of the smallest class of equal sets.
+
+    Rows are known by doc_id and text, so rows that share an id, or have none, are told apart by
+    their texts.  Texts without words are in no component with another and all stay.
+    """
+    signatures, by_class = _joined(docs, width, percent)
+    ranked = signatures.select("doc_id", "class", "text_key").join(by_class.select("class", "part"), "class")
+    best = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "class", "text_key")).alias("s")
+    stay = materialise(ranked.groupBy("part").agg(best).select(F.col("s.doc_id").alias("stay_id"), F.col("s.text_key").alias("stay_key")), "stay")
+    found = docs.select(F.struct("*").alias("row"), "doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_key"))
+    worded = found.where(F.col("row.text").rlike(r"[^\x20\x09-\x0D]"))
+    kept = worded.join(stay, F.col("doc_id").eqNullSafe(F.col("stay_id")) & (F.col("text_key") == F.col("stay_key")), "left_semi").dropDuplicates(["doc_id", "text_key"])
+    return kept.select("row.*").unionByName(docs.where(F.col("text").isNull() | ~F.col("text").rlike(r"[^\x20\x09-\x0D]")))
 
 
 def op8_prefix_tree_join(spark: SparkSession, sf_dir: str) -> DataFrame:
