@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tilecurve.llm import language_id, line_quality, packing, prefix_tree_join
-from tilecurve.llm.common import crc_mod, materialise, table
+from tilecurve.llm.common import crc_mod, final, table, written
 
 #: Of a text's n-grams, those the winning language holds; the number of languages has no part in it.
 LEAST_SCORE = 0.3
@@ -51,12 +51,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every stage's result is written; what it rested on is then deleted."""
     docs = table(spark, sf_dir, "documents")
-    for k, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if k + 1 < len(STAGES):
-            docs = materialise(docs, name)
-    return docs
+    mark = written()
+    for name, stage in STAGES[:-1]:
+        docs = final(stage(spark, docs, sf_dir), name, mark)
+    return STAGES[-1][1](spark, docs, sf_dir)
 
 
 QUERIES = {"pipeline": run}

@@ -229,6 +229,58 @@ def test_every_label_is_learned(spark):
     assert language_id.identify(docs, model).where("lang_pred <> lang").count() == 0
 
 
+def plain_grams(text):
+    """The n-grams of a text, by plain Python; letters in lower case, runs of all else one space."""
+    low = lambda c: c.lower() if len(c.lower()) == 1 else c
+    flat = re.sub(" +", " ", " " + "".join(low(c) if c.isalpha() else " " for c in text) + " ")
+    return [flat[i : i + w] for w in language_id.WIDTHS for i in range(len(flat) - w + 1)]
+
+
+def plain_hash(gram):
+    top = (1 << 64) - 1
+    h = (ord(gram[0]) + len(gram) * 0x9E3779B97F4A7C15) & top
+    for c in gram[1:]:
+        h = (h * 0x100000001B3 + ord(c)) & top
+    for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        h = ((h ^ (h >> shift)) * factor) & top
+    return h ^ (h >> 31)
+
+
+def test_decisions_against_plain_python(spark, docs, rows):
+    """Masks from exact counts, n-grams one by one, shares corrected and compared without arrays."""
+    small = 1 << 11  # many false positives
+    learned = [r for r in rows if r[2] is not None and r[1] is not None and r[0] is not None and r[0] % 5 and len(r[1]) < 60000]
+    model = language_id.learn(docs.where("doc_id % 5 <> 0 AND length(text) < 60000"), slots=small)
+    names = sorted({r[2] for r in learned})
+    total, held = Counter(r[2] for r in learned), defaultdict(Counter)
+    for r in learned:
+        for g in set(plain_grams(r[1])):
+            held[g][r[2]] += 1
+    bits = [[0] * small for _ in names]
+    places = lambda h: [(h + k * ((h >> 32) | 1)) % (1 << 64) % small for k in range(language_id.HASHES)]
+    for g, by in held.items():
+        shares = {n: c / total[n] for n, c in by.items()}
+        for n, x in shares.items():
+            if x >= language_id.LEAST_SHARE and x >= language_id.LEAST_RATIO * max(shares.values()):
+                for at in places(plain_hash(g)):
+                    bits[names.index(n)][at] = 1
+    rates = [(sum(b) / small) ** language_id.HASHES for b in bits]
+    assert model.languages == tuple(names) and np.allclose(model.rates, rates) and max(rates) > 0.01
+    got = {(r["doc_id"], r["text"]): r for r in language_id.identify(docs, model).collect()}
+    for r in rows:
+        text, row = r[1] or "", got[r[0], r[1]]
+        grams_ = plain_grams(text)
+        if len(text) > 9000:
+            continue
+        if not any(c.isalpha() for c in text):
+            assert (row["lang_pred"], row["score"]) == ("und", 0)
+            continue
+        found = [sum(all(b[at] for at in places(plain_hash(g))) for g in grams_) / len(grams_) for b in bits]
+        shares = [max(0.0, (f - p) / (1 - p)) for f, p in zip(found, rates, strict=True)]
+        best = max(range(len(names)), key=lambda k: (shares[k], -k))
+        assert row["lang_pred"] == names[best] and abs(row["score"] - shares[best] / max(1e-12, sum(shares))) < 1e-9
+
+
 # ---------------------------------------------------------------- scoring
 
 

@@ -34,14 +34,37 @@ def shared_dir(spark: SparkSession) -> str:
     return held
 
 
+_WRITTEN: list[str] = []
+
+
 def materialise(df: DataFrame, label: str) -> DataFrame:
     """Write df to the shared folder and read it back: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _WRITTEN.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    path = spark._jvm.org.apache.hadoop.fs.Path(path)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def final(df: DataFrame, label: str, mark: int) -> DataFrame:
+    """df materialised, and all tables written since `mark = written()` deleted: df rested on them alone."""
+    spent = _WRITTEN[mark:]
+    out = materialise(df, label)
+    for path in spent:
+        _delete(df.sparkSession, path)
+    _WRITTEN[mark:] = _WRITTEN[-1:]
+    return out
+
+
+def written() -> int:
+    return len(_WRITTEN)
+
+
 def discard(*tables: DataFrame) -> None:
     """Delete tables that materialise has written; nothing that is still to be read may rest on them."""
     for df in tables:
@@ -49,8 +72,7 @@ def discard(*tables: DataFrame) -> None:
         top = shared_dir(spark).rstrip("/").split(":")[-1].lstrip("/")
         for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
             if f"/{top}/" in folder.replace("//", "/"):
-                path = spark._jvm.org.apache.hadoop.fs.Path(folder)
-                path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+                _delete(spark, folder)
 
 
 def shuffle_parts(spark: SparkSession) -> int:

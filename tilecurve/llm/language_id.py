@@ -19,8 +19,9 @@ the corpus, each of a word for every 60 languages; that is the bound of what is
 
 Null texts and texts without a letter get `und` with score 0, and so does every text if nothing
 could be learned; a text that matches no language's n-grams gets the alphabetically first
-language with score 0.  Null languages are not learned from.  Repeated rows are scored alike.
-An empty table gives an empty result.
+language with score 0.  Null languages are not learned from.  Texts are read whole, however
+long.  Repeated rows are scored alike.  Columns of the names that are added are replaced, others
+stay.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
