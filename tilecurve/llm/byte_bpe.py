@@ -7,8 +7,8 @@ and an edit re-encodes from the edited byte until the table agrees with the old
 
 Texts are split by the tokenizer's pattern; a piece that is itself a token is that token.
 Null text is empty; an empty text has no tokens.  Texts are encoded whole, however long; a piece
-has one valid encoding, so there are no ties.  Repeated rows are encoded alike.  Columns of the
-names that are added are replaced, others stay or are ignored.  Pieces are kept in a bounded
+has one valid encoding, so there are no ties.  Repeated rows are encoded alike.  Columns of other
+names are ignored.  Pieces are kept in a bounded
 cache a worker.  An empty table gives an empty result.
 """
 
