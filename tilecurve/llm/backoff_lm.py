@@ -17,11 +17,11 @@ Counting and looking up share one exchange.  Texts are cut into packs of a few M
 its distinct n-grams, with how often its training texts hold them, to buckets by hash, and the
 buckets send the corpus counts back.  Words go first, as the weights need their two totals;
 longer n-grams follow and their counts travel on to the walk without being written in between.
-The number of buckets follows the number of packs, so that a task's part stays the same; what
+The number of buckets follows the size of the texts, so that a task's part stays the same; what
 travels grows with the input, and nothing is broadcast or collected but the two totals.
 
 Words are `[^\\x20\\x09-\\x0D]+` with A-Z folded; each text ends with one end token.  Words are
-known by 64-bit hashes.  Null text is empty: one end token.  A text longer than a pack is a pack
+known by 64-bit hashes, longer n-grams by hashes SPARE_BITS wider than the number of training tokens.  Null text is empty: one end token.  A text longer than a pack is a pack
 of its own, walked whole.  Repeated rows train and score each, with equal results; nothing depends on ties.
 Columns of other names are ignored.  Without training texts every token has the weight of the one unknown word.  An empty
 table gives an empty result.
@@ -38,13 +38,16 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecurve.llm.common import crc_mod, hash_words, materialise, mix64, shuffle_parts, table
+from tilecurve.llm.common import crc_mod, hash_words, materialise, mix64, parts_for, table
 
 ORDER = 2
 QUERY_ORDER = 3
 STRENGTH = 100.0
 PACK_BYTES = 4 << 20
-PACKS_A_TASK = 2
+TASK_BYTES = 4 << 20
+#: n-grams beyond words travel by the upper bits of their hashes: this many more than count the training tokens,
+#: so that one in 2**SPARE_BITS meets another's count, at every size of the corpus
+SPARE_BITS = 24
 END = np.uint64(0xE0D0E0D0E0D0E0D1)
 BEGIN = np.uint64(0xB0E0B0E0B0E0B0E1)
 
@@ -104,48 +107,70 @@ class Pack:
         self.starts = starts
 
 
+class Run:
+    """Consecutive whole texts of about a pack: what a pack is made of."""
+
+    def __init__(self) -> None:
+        self.ids: list = []
+        self.train = bytearray()
+        self.texts: list[bytes] = []
+        self.size = 0
+
+    def add(self, doc_id: object, train: bool, text: bytes) -> None:
+        self.ids.append(doc_id)
+        self.train.append(1 if train else 0)
+        self.texts.append(text)
+        self.size += len(text)
+
+    def mark(self) -> int:
+        """The pack's id: equal runs have equal ones."""
+        whole = xxhash.xxh64_intdigest(repr(self.ids).encode(), seed=xxhash.xxh32_intdigest(b"".join(self.texts)))
+        return int(np.uint64(whole).view(np.int64))
+
+    def sizes(self) -> np.ndarray:
+        return np.array([len(t) for t in self.texts], np.int64)
+
+    def pack(self, order: int, first: int) -> Pack:
+        offsets = np.concatenate([[0], np.cumsum(self.sizes())])
+        return Pack(np.frombuffer(b"".join(self.texts), np.uint8), offsets, np.frombuffer(bytes(self.train), np.uint8).astype(bool), order, first)
+
+
+def _runs(batches: Iterator[pa.RecordBatch], pack_bytes: int) -> Iterator[Run]:
+    run = Run()
+    for batch in batches:
+        for doc_id, text, train in zip(batch["doc_id"].to_pylist(), batch["text"], batch["train"].to_pylist(), strict=True):
+            t = text.as_buffer().to_pybytes() if text.is_valid else b""
+            if run.texts and run.size + len(t) > pack_bytes:
+                yield run
+                run = Run()
+            run.add(doc_id, bool(train), t)
+    if run.texts:
+        yield run
+
+
 def pack_texts(docs: DataFrame, pack_bytes: int = PACK_BYTES) -> DataFrame:
     """docs: doc_id, text, train.  Rows of (pack, ids, train, sizes, data): compressed runs of whole texts."""
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    id_type = _arrow_kind(kind)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         squeeze = zstandard.ZstdCompressor(level=3)
-        names = ["pack", "ids", "train", "sizes", "data"]
-        ids, train, texts, size = [], [], [], 0
-
-        def flush() -> pa.RecordBatch:
-            data = b"".join(texts)
-            sizes = np.array([len(t) for t in texts], np.int64)
-            mark = xxhash.xxh64_intdigest(repr(ids).encode(), seed=xxhash.xxh32_intdigest(data))
-            pack = int(np.uint64(mark).view(np.int64))
-            return pa.RecordBatch.from_arrays(
-                [pa.array([pack]), pa.array([ids], pa.list_(id_type[0])), pa.array([bytes(train)]), pa.array([sizes.tobytes()]), pa.array([squeeze.compress(data)])], names
-            )
+        for run in _runs(batches, pack_bytes):
+            columns = [pa.array([run.mark()]), pa.array([run.ids], pa.list_(id_type)), pa.array([bytes(run.train)]), pa.array([run.sizes().tobytes()]), pa.array([squeeze.compress(b"".join(run.texts))])]
+            yield pa.RecordBatch.from_arrays(columns, ["pack", "ids", "train", "sizes", "data"])
 
-        id_type = [pa.int64()]
-        for batch in batches:
-            id_type[0] = batch["doc_id"].type
-            for i in range(len(batch)):
-                t = batch["text"][i].as_py()
-                t = t.encode() if t else b""
-                if texts and size + len(t) > pack_bytes:
-                    yield flush()
-                    ids, train, texts, size = [], [], [], 0
-                ids.append(batch["doc_id"][i].as_py())
-                train.append(1 if batch["train"][i].as_py() else 0)
-                texts.append(t)
-                size += len(t)
-        if texts:
-            yield flush()
+    return docs.mapInArrow(pack, f"pack long, ids array<{kind}>, train binary, sizes binary, data binary")
 
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text", "train").mapInArrow(run, f"pack long, ids array<{kind}>, train binary, sizes binary, data binary")
 
+def _arrow_kind(kind: str) -> pa.DataType:
+    return {"bigint": pa.int64(), "int": pa.int32()}.get(kind, pa.string())
 
-def _open(row: dict, order: int, first: int = 1) -> tuple[Pack, np.ndarray]:
+
+def _open(row: dict, order: int) -> tuple[Pack, np.ndarray]:
     data = np.frombuffer(zstandard.decompress(row["data"]) if row["data"] else b"", np.uint8)
     offsets = np.concatenate([[0], np.cumsum(np.frombuffer(row["sizes"], np.int64))])
     train = np.frombuffer(row["train"], np.uint8).astype(bool)
-    return Pack(data, offsets, train, order, first), train
+    return Pack(data, offsets, train, order), train
 
 
 def _narrow(counts: np.ndarray) -> bytes:
@@ -178,25 +203,26 @@ def _edges(keys: np.ndarray, buckets: int) -> np.ndarray:
     return np.append(np.searchsorted(keys, np.arange(buckets, dtype=np.uint64) * np.uint64(step)), len(keys))
 
 
-def _requests(first: int, order: int, buckets: int, begins: bool):
-    """What each pack asks about its n-grams of first..order words; begins: the marks of beginnings with them."""
+ASKED = "bucket long, gram long, pack long, keys binary, counts binary"
+
+
+def _requests(first: int, order: int, buckets: int, begins: bool, bits: int, pack_bytes: int):
+    """What each pack asks about its n-grams of first..order words, by the upper `bits` of their hashes; begins: the marks of beginnings with them."""
+    schema = pa.schema([("bucket", pa.int64()), ("gram", pa.int64()), ("pack", pa.int64()), ("keys", pa.binary()), ("counts", pa.binary())])
+    shift = np.uint64(64 - bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for row in batch.to_pylist():
-                p, _ = _open(row, max(order, 2 if begins else 1), first)
-                out: dict[str, list] = {"bucket": [], "gram": [], "pack": [], "keys": [], "counts": []}
-                for k in range(order - first + 1):
-                    edges = _edges(p.keys[k], buckets)
-                    for b in range(buckets):
-                        lo, hi = edges[b], edges[b + 1]
-                        if lo < hi:
-                            out["bucket"].append(b)
-                            out["gram"].append(first + k)
-                            out["pack"].append(row["pack"])
-                            out["keys"].append(_shut(p.keys[k][lo:hi]))
-                            out["counts"].append(_narrow(p.counts[k][lo:hi]))
-                yield pa.RecordBatch.from_pydict(out, pa.schema([("bucket", pa.int64()), ("gram", pa.int64()), ("pack", pa.int64()), ("keys", pa.binary()), ("counts", pa.binary())]))
+        for texts in _runs(batches, pack_bytes):
+            p, mark = texts.pack(max(order, 2 if begins else 1), first), texts.mark()
+            out: dict[str, list] = {c: [] for c in schema.names}
+            for k in range(order - first + 1):
+                edges = _edges(p.keys[k], buckets)
+                for b in range(buckets):
+                    lo, hi = edges[b], edges[b + 1]
+                    if lo < hi:
+                        for c, v in zip(out, (b, first + k, mark, _shut(p.keys[k][lo:hi] >> shift), _narrow(p.counts[k][lo:hi])), strict=True):
+                            out[c].append(v)
+            yield pa.RecordBatch.from_pydict(out, schema)
 
     return run
 
@@ -328,27 +354,38 @@ def _scored(order: int, strength: float, tokens: int, types: int, id_kind: pa.Da
     return run
 
 
+def scans_only(df: DataFrame) -> bool:
+    """Whether df is read from files row by row, and so gives the same rows in the same order whenever it is evaluated."""
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    return {line.lstrip(" +-:").split(" ")[0] for line in plan.splitlines() if line.strip()} <= {"Project", "Filter", "Relation", "RelationV2"}
+
+
 def score(docs: DataFrame, order: int = ORDER, strength: float = STRENGTH, pack_bytes: int = PACK_BYTES) -> DataFrame:
-    """docs: doc_id, text, train.  Learns from rows with train, scores all rows."""
+    """docs: doc_id, text, train.  Learns from rows with train, scores all rows.
+
+    Texts are read, and cut into the same packs, once for the words, once for longer n-grams and
+    once for the walk; docs that are not simply read from files are written first.
+    """
     spark = docs.sparkSession
-    packs = materialise(pack_texts(docs, pack_bytes), "packs")
-    many = packs.count()
-    parts = max(2 * shuffle_parts(spark), many // PACKS_A_TASK)
+    docs = docs.select("doc_id", "text", "train")
+    docs = docs if scans_only(docs) else materialise(docs, "texts")
+    parts = parts_for(docs, TASK_BYTES)
 
-    def answered(first: int, last: int) -> DataFrame:
-        asked = packs.mapInArrow(_requests(first, last, parts, order > 1), "bucket long, gram long, pack long, keys binary, counts binary")
+    def answered(first: int, last: int, bits: int) -> DataFrame:
+        asked = docs.mapInArrow(_requests(first, last, parts, order > 1, bits, pack_bytes), ASKED)
         return asked.repartition(parts, "bucket").groupBy("bucket", "gram").applyInArrow(_answers, ANSWER)
 
-    answers = materialise(answered(1, 1), "answers")
+    answers = materialise(answered(1, 1, 64), "answers")
     total = answers.agg(F.sum("tokens").alias("tokens"), F.sum("types").alias("types")).first()
+    tokens, types = total["tokens"] or 0, total["types"] or 0
     if order > 1:
-        answers = answers.unionByName(answered(2, order))
+        answers = answers.unionByName(answered(2, order, min(64, tokens.bit_length() + SPARE_BITS)))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    arrow_kind = pa.int64() if kind == "bigint" else pa.int32() if kind == "int" else pa.string()
-    run = _scored(order, strength, total["tokens"] or 0, total["types"] or 0, arrow_kind)
+    run = _scored(order, strength, tokens, types, _arrow_kind(kind))
     fields = f"doc_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     back = answers.drop("tokens", "types").repartition(parts, "pack")
-    return packs.repartition(parts, "pack").groupBy("pack").cogroup(back.groupBy("pack")).applyInArrow(run, fields)
+    packs = pack_texts(docs, pack_bytes).repartition(parts, "pack")
+    return packs.groupBy("pack").cogroup(back.groupBy("pack")).applyInArrow(run, fields)
 
 
 def op7_backoff_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
