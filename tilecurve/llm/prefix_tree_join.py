@@ -461,9 +461,12 @@ def one_of_each(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame
     ranked = signatures.select("doc_id", "class", "text_key").join(by_class.select("class", "part"), "class")
     best = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "class", "text_key")).alias("s")
     stay = materialise(ranked.groupBy("part").agg(best).select(F.col("s.doc_id").alias("stay_id"), F.col("s.text_key").alias("stay_key")), "stay")
+    # one key for the join and for repeated rows, so that texts move once
+    key = lambda text_key: F.xxhash64(F.col("doc_id"), text_key).alias("key")
+    stay = stay.select(F.col("stay_id").alias("doc_id"), "stay_key").select(key(F.col("stay_key")), F.col("stay_key").alias("text_key"))
     found = docs.select(F.struct("*").alias("row"), "doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_key"))
-    worded = found.where(F.col("row.text").rlike(r"[^\x20\x09-\x0D]"))
-    kept = worded.join(stay, F.col("doc_id").eqNullSafe(F.col("stay_id")) & (F.col("text_key") == F.col("stay_key")), "left_semi").dropDuplicates(["doc_id", "text_key"])
+    worded = found.where(F.col("row.text").rlike(r"[^\x20\x09-\x0D]")).select("row", key(F.col("text_key")), "text_key")
+    kept = worded.join(stay, ["key", "text_key"], "left_semi").dropDuplicates(["key", "text_key"])
     return kept.select("row.*").unionByName(docs.where(F.col("text").isNull() | ~F.col("text").rlike(r"[^\x20\x09-\x0D]")))
 
 
