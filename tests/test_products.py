@@ -3,14 +3,17 @@
 from __future__ import annotations
 
 import itertools
+import os
 
 import numpy as np
 import pytest
 
 from tilecurve.baselines.direct import direct_elements, direct_local, direct_tiles
 from tilecurve.baselines.odd_sizes import overlap_multiply, peel_multiply
+from tilecurve.durable import BlockStore
 from tilecurve.layout.tiling import MatrixMeta, TiledMatrix, from_tiles, to_tiles
 from tilecurve.measures import cost, locality
+from tilecurve.multiply import leaf
 from tilecurve.multiply.gemm import chain_order, gemm, plan_product
 from tilecurve.multiply.recipes import FAST18_MISPRINT, RECIPES, kronecker, recipe_identity
 from tilecurve.multiply.serial import SCHEDULE, live_blocks, serial_multiply
@@ -62,7 +65,7 @@ def test_engines(spark, alg, engine):
 
 
 @pytest.mark.parametrize("leaf", ("loops", "elements", "udtf"))
-def test_kernels(spark, leaf):
+def test_kernels(spark, leaf):  # noqa: F811
     a, b = matrices(10, 12, 9)
     c = gemm(elem(spark, a), elem(spark, b), (10, 12, 9), algorithm="fast18", leaf=leaf, tile=(3, 6), levels=1)
     assert (dense(c, (10, 9)) == a @ b).all()
@@ -113,14 +116,49 @@ def test_direct(spark):
         direct_local(x, y, (10**4, 10**4, 10**4))
 
 
-def test_serial_schedule(spark):
+@pytest.mark.parametrize("levels", [1, 2])
+def test_serial_schedule(spark, levels):
     assert live_blocks() == (7, 15, 2) and cost.temporaries() == {"serial": 2, "parallel": 15}
     for step in SCHEDULE:
         assert step[0] in ("X", "Y", "C0", "C1", "C2", "C3")
     a, b = matrices(16, 16, 16)
     meta = MatrixMeta(16, 16, 4, 4, 2)
-    c = serial_multiply(to_tiles(elem(spark, a), meta).tiles, to_tiles(elem(spark, b), meta).tiles, 1, 2, (4, 4, 4), durable=True)
+    store, stored = BlockStore(spark), []
+    put = store.put
+    store.put = lambda name, df: (put(name, df), stored.append(set(store.paths)))[0]
+    c = serial_multiply(to_tiles(elem(spark, a), meta).tiles, to_tiles(elem(spark, b), meta).tiles, levels, 2, (4, 4, 4), store)
     assert (dense(from_tiles(TiledMatrix(c, meta)), (16, 16)) == a @ b).all()
+    # after every step: per level at most two spare blocks and the four of the result; at the end only the result
+    for names in stored:
+        for node in {n.rpartition(".")[0] for n in names}:
+            own = {n.rpartition(".")[2] for n in names if n.rpartition(".")[0] == node}
+            assert own <= {"X", "Y", "C0", "C1", "C2", "C3"}
+    assert set(store.paths) == {"C0", "C1", "C2", "C3"} and 0 < sum(store.sizes.values()) < store.peak
+    assert {os.path.basename(p) for p in os.listdir(store.top.removeprefix("file:"))} == {os.path.basename(p) for p in store.paths.values()}
+
+
+def test_long_inner_dimension_in_bounded_parts(spark):
+    """Parts hold the sums of side * side tiles and the tiles of one inner index, whatever the inner size."""
+    assert leaf.cuboid(16384, (64, 64, 64)) == (32, 128) and leaf.cuboid(4, (64, 64, 64)) == (4, 4)
+    side, inner = leaf.cuboid(10**6, (64, 64, 64))
+    assert 8 * side * side * 64 * 64 <= leaf.OUT_BYTES and 8 * side * inner * 64 * 128 <= leaf.IN_BYTES
+    rng = np.random.default_rng(3)
+    a, b = rng.integers(-9, 10, (6, 200)).astype(float), rng.integers(-9, 10, (200, 10)).astype(float)
+    tiles = lambda x, r, c, names: [(0, i, j, x[i * r : (i + 1) * r, j * c : (j + 1) * c].T.ravel().tolist()) for i in range(x.shape[0] // r) for j in range(x.shape[1] // c) if (i + j) % 5] if names else None
+    left = spark.createDataFrame(tiles(a, 2, 4, True), "path bigint, ti bigint, tk bigint, blk array<double>")
+    right = spark.createDataFrame(tiles(b, 4, 5, True), "path bigint, tk bigint, tj bigint, blk array<double>")
+    for k in range(0, 50):  # tiles that are missing are zero
+        for i in range(3):
+            if (i + k) % 5 == 0:
+                a[2 * i : 2 * i + 2, 4 * k : 4 * k + 4] = 0
+        for j in range(2):
+            if (k + j) % 5 == 0:
+                b[4 * k : 4 * k + 4, 5 * j : 5 * j + 5] = 0
+    for part in ((1, 7), (2, 50), (3, 1), (64, 64)):
+        got = np.zeros((6, 10))
+        for r in leaf.leaf_products(left, right, (2, 4, 5), 50, part=part).collect():
+            got[2 * r["ti"] : 2 * r["ti"] + 2, 5 * r["tj"] : 5 * r["tj"] + 5] += np.array(r["blk"]).reshape(5, 2).T
+        assert (got == a @ b).all()
 
 
 def test_counts_and_footprints(spark):
@@ -131,8 +169,10 @@ def test_counts_and_footprints(spark):
         assert max(r["n_a"] for r in rows) == worst
         if alg == "fast18":
             assert all((r["n_a"] == 27) == (r["i"] == r["j"]) for r in rows)
-    par = {a: cost.task_parallelism(a, 1008, 4) for a in RECIPES}
-    assert par["std8"] > par["fast15"] and par["std8"] > par["fast18"]
+    par = {a: cost.work_span(a, 1008, 4)[2] for a in RECIPES}
+    assert 39 < par["std8"] < 43 and all(22 < par[a] < 25 for a in ("fast18", "fast15"))
+    assert all(cost.critical_path(a, 1024, 4) < cost.work_span(a, 1024, 4)[1] for a in RECIPES)
+    assert [locality.leaf_leading_dim("std8", "col", 1024, 64, 2), locality.leaf_leading_dim("fast15", "col", 1024, 64, 2), locality.leaf_leading_dim("fast15", "z", 1024, 64, 2)] == [1024, 256, 64]
 
 
 def test_plans_and_chains():

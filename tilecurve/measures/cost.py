@@ -18,26 +18,30 @@ def op_counts(alg: str, n: int, d: int) -> tuple[int, int]:
     return leaves * t**3, additions
 
 
-def work_span(alg: str, n: int, d: int) -> tuple[int, float, float]:
-    """(work, span, work / span): products of a node run at once, each addition is a tree of depth one
-    a block pair over parallel elements, a leaf is serial."""
-    mults, adds = op_counts(alg, n, d)
-    t = n >> d
-    stages = {"std8": 1, "fast18": 1 + 3, "fast15": 3 + 4}[alg]
-    span = 2.0 * t**3 + sum(stages * log2(max(2, (n >> (level + 1)) ** 2)) for level in range(d))
-    return mults + adds, span, (mults + adds) / span
+#: flop-times to convert one element between the canonical and the tiled order, one processor.  Model
+#: parameter: set so that std8 has the published parallelism at n = 1000; the other recipes follow from it.
+CONVERT = 16
 
 
-def task_parallelism(alg: str, n: int, d: int, grain: int = 1) -> float:
-    """Work over span when block additions run serially: what spawning only the products can gain."""
-    r = RECIPES[alg]
-    t = n >> d
-    span = 2.0 * t**3
-    for level in range(d):
-        block = (n >> (level + 1)) ** 2
-        span += r.additions * block / grain
-    mults, adds = op_counts(alg, n, d)
-    return (mults + adds) / span
+def work_span(alg: str, n: int, d: int, convert: int = CONVERT) -> tuple[int, int, float]:
+    """(work, span, work / span) of a whole call on n = t * 2**d, in flop-times.
+
+    Products of a node are spawned together; the block additions of a node, the leaves and the
+    conversion of the three matrices at the call boundary are serial code.
+    """
+    r, t = RECIPES[alg], n >> d
+    boundary = 3 * n * n * convert
+    work = span = 2 * t**3 - t * t
+    for level in range(d - 1, -1, -1):
+        adds = r.additions * (n >> (level + 1)) ** 2
+        work, span = r.products * work + adds, span + adds
+    return work + boundary, span + boundary, (work + boundary) / (span + boundary)
+
+
+def critical_path(alg: str, n: int, d: int) -> float:
+    """Span with every addition of a block spread over its elements: the depth that the recipe itself imposes."""
+    stages = {"std8": 1, "fast18": 1 + 3, "fast15": 3 + 4}[alg]
+    return 2.0 * (n >> d) ** 3 + sum(stages * log2(max(2, (n >> (level + 1)) ** 2)) for level in range(d))
 
 
 def padded(policy: str, m: int, t_min: int = T_MIN, t_max: int = T_MAX, fixed: int = 32) -> int:

@@ -19,6 +19,13 @@ def blocks_of(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
     return flat.reshape(len(a), len(flat) // max(1, len(a)))
 
 
+def block_views(column: pa.Array) -> list[np.ndarray]:
+    """Views of arrays of any lengths."""
+    flat, ends = column.flatten().to_numpy(), column.offsets.to_numpy()
+    ends = ends - ends[0]
+    return [flat[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
+
+
 def array_column(blocks: list[np.ndarray]) -> pa.ListArray:
     flat = np.concatenate(blocks) if blocks else np.empty(0)
     ends = np.concatenate([[0], np.cumsum([len(b) for b in blocks])]).astype(np.int32)

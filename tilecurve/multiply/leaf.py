@@ -16,8 +16,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
-from tilecurve.multiply.blocks import array_column, blocks_of, gather_blocks, sum_blocks
+from tilecurve.multiply.blocks import ROWS_A_BATCH, array_column, block_views, gather_blocks, sum_blocks
 
+OUT_BYTES, IN_BYTES = 32 << 20, 256 << 20
 KERNELS = ("blas", "loops", "elements", "udtf")
 
 
@@ -26,41 +27,79 @@ def multiply_tiles(a: np.ndarray, b: np.ndarray, t_r: int, t_k: int, t_c: int) -
     return (a.reshape(t_k, t_r).T @ b.reshape(t_c, t_k).T).T.ravel()
 
 
-def _cuboids(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, side: int) -> DataFrame:
-    """Groups of side by side result tiles a task: each needs a row band of the left and a column band of the right.
+def cuboid(grid: int, shape: tuple[int, int, int], out_bytes: int = OUT_BYTES, in_bytes: int = IN_BYTES) -> tuple[int, int]:
+    """(result tiles a side, inner tiles) of a task's part of a product of grid by grid by grid tiles.
 
-    A band is sent once for each of the grid / side bands of the other operand.
+    The sums of a part take out_bytes at most and its operands in_bytes; a small grid is cut in
+    eight a side all the same, so that it is spread.
     """
     t_r, t_k, t_c = shape
-    bands = max(1, -(-grid // side))
+    side = max(1, min(int((out_bytes / (8 * t_r * t_c)) ** 0.5), max(4, -(-grid // 8))))
+    return side, max(1, min(grid, in_bytes // (8 * side * t_k * (t_r + t_c))))
+
+
+def _cuboids(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, part: tuple[int, int] | None) -> DataFrame:
+    """Products by parts of side * side * inner tiles.
+
+    A part's tiles arrive in the order of the inner index and are used up as they come: a task
+    holds the sums of one part and the tiles of one inner index.  Each operand is sent once for
+    each of the grid / side bands of the other; where the inner index is cut too, the partial
+    sums meet in a second exchange.
+    """
+    t_r, t_k, t_c = shape
+    side, inner = part or cuboid(grid, shape)
+    bands = -(-grid // side)
     every = F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(bands - 1).cast("bigint")))
-    l = left.select("path", F.expr(f"ti div {side}").alias("gi"), every.alias("gj"), "ti", "tk", "blk")
-    r = right.select("path", every.alias("gi"), F.expr(f"tj div {side}").alias("gj"), "tk", "tj", "blk")
-
-    def run(key: tuple, a: pa.Table, b: pa.Table) -> pa.Table:
-        path = key[0].as_py()
-        out: dict[tuple[int, int], np.ndarray] = {}
-        if a.num_rows and b.num_rows:
-            by_k: dict[int, list[tuple[int, np.ndarray]]] = {}
-            for tk, tj, blk in zip(b["tk"].to_pylist(), b["tj"].to_pylist(), blocks_of(b["blk"]), strict=True):
-                by_k.setdefault(tk, []).append((tj, blk.reshape(t_c, t_k).T))
-            for ti, tk, blk in zip(a["ti"].to_pylist(), a["tk"].to_pylist(), blocks_of(a["blk"]), strict=True):
-                x = blk.reshape(t_k, t_r).T
-                for tj, y in by_k.get(tk, ()):
-                    if (ti, tj) in out:
-                        out[ti, tj] += x @ y
-                    else:
-                        out[ti, tj] = x @ y
-        return pa.table(
-            {
-                "path": pa.array([path] * len(out), pa.int64()),
-                "ti": pa.array([k[0] for k in out], pa.int64()),
-                "tj": pa.array([k[1] for k in out], pa.int64()),
-                "blk": array_column([v.T.ravel() for v in out.values()]),
-            }
-        )
-
-    return l.groupBy("path", "gi", "gj").cogroup(r.groupBy("path", "gi", "gj")).applyInArrow(run, "path bigint, ti bigint, tj bigint, blk array<double>")
+    div = lambda c, n: F.expr(f"{c} div {n}")
+    l = left.select("path", div("ti", side).alias("gi"), every.alias("gj"), div("tk", inner).alias("gk"), "tk", F.lit(1).alias("of"), F.expr(f"ti % {side}").alias("at"), "blk")
+    r = right.select("path", every.alias("gi"), div("tj", side).alias("gj"), div("tk", inner).alias("gk"), "tk", F.lit(0).alias("of"), F.expr(f"tj % {side}").alias("at"), "blk")
+    keys = ["path", "gi", "gj", "gk"]
+    spread = l.unionByName(r).repartition(*keys).sortWithinPartitions(*keys, "tk", "of")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums, touched, key, tk = np.zeros((0, 0)), np.zeros((side, side), bool), None, None
+        held: tuple[list, list] = ([], [])  # (place, block) of the right and the left tiles of one inner index
+
+        def multiply() -> None:
+            if held[0] and held[1]:
+                rows, columns = (np.array([at for at, _ in held[k]]) for k in (1, 0))
+                x = np.concatenate([b.reshape(t_k, t_r).T for _, b in held[1]])
+                y = np.concatenate([b.reshape(t_c, t_k).T for _, b in held[0]], axis=1)
+                i = (rows[:, None] * t_r + np.arange(t_r)).ravel()
+                j = (columns[:, None] * t_c + np.arange(t_c)).ravel()
+                if len(i) == len(j) == sums.shape[0] == sums.shape[1] and (np.diff(i) == 1).all() and (np.diff(j) == 1).all():
+                    np.add(sums, x @ y, out=sums)
+                else:
+                    sums[np.ix_(i, j)] += x @ y
+                touched[np.ix_(rows, columns)] = True
+            held[0].clear()
+            held[1].clear()
+
+        def emit() -> Iterator[pa.RecordBatch]:
+            found = np.argwhere(touched)
+            for cut in range(0, len(found), ROWS_A_BATCH):
+                some = found[cut : cut + ROWS_A_BATCH]
+                blocks = [sums[i * t_r : (i + 1) * t_r, j * t_c : (j + 1) * t_c].T.ravel() for i, j in some]
+                columns = [pa.array(np.full(len(some), key[0])), pa.array(key[1] * side + some[:, 0]), pa.array(key[2] * side + some[:, 1])]
+                yield pa.RecordBatch.from_arrays([*columns, array_column(blocks)], ["path", "ti", "tj", "blk"])
+
+        for batch in batches:
+            where = np.column_stack([batch[c].to_numpy() for c in (*keys, "tk")])
+            of, at, blocks = batch["of"].to_numpy(), batch["at"].to_numpy(), block_views(batch["blk"])
+            for n in range(len(batch)):
+                *now, k = where[n].tolist()
+                if now != key or k != tk:
+                    multiply()
+                    tk = k
+                if now != key:
+                    yield from emit()
+                    key, sums, touched = now, np.zeros((side * t_r, side * t_c)), np.zeros((side, side), bool)
+                held[of[n]].append((int(at[n]), blocks[n]))
+        multiply()
+        yield from emit()
+
+    partial = spread.mapInArrow(run, "path bigint, ti bigint, tj bigint, blk array<double>")
+    return partial if inner >= grid else sum_blocks(partial, ["path", "ti", "tj"])
 
 
 def _pairs(left: DataFrame, right: DataFrame) -> DataFrame:
@@ -114,8 +153,8 @@ def _udtf(left: DataFrame, right: DataFrame, shape: tuple[int, int, int]) -> Dat
     return gather_blocks(each, ["path", "ti", "tj"], t_r * t_c).drop("nnz")
 
 
-def leaf_products(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, leaf: str = "blas", side: int = 8) -> DataFrame:
-    """shape: rows, inner size and columns of tiles; grid: tiles a side; side: result tiles a task and side."""
+def leaf_products(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, leaf: str = "blas", part: tuple[int, int] | None = None) -> DataFrame:
+    """shape: rows, inner size and columns of tiles; grid: tiles a side; part: result tiles a side and inner tiles a task (None: by memory)."""
     if leaf == "blas":
-        return _cuboids(left, right, shape, grid, side)
+        return _cuboids(left, right, shape, grid, part)
     return {"loops": _loops, "elements": _elements, "udtf": _udtf}[leaf](left, right, shape)

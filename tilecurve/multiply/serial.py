@@ -1,7 +1,9 @@
 """fast15 in an order that needs two spare blocks: one product at a time, parked in the result.
 
 A step is (destination, operation, first, second).  Destinations are the quadrants of the result
-and the spare blocks X (left sums) and Y (right sums).
+and the spare blocks X (left sums) and Y (right sums).  Every step writes its destination to a
+block store, which frees what the destination held before; after the last use of a spare block
+it is dropped, so that no more than the live blocks of the schedule are ever stored.
 """
 
 from __future__ import annotations
@@ -9,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilecurve.durable import checkpointed
+from tilecurve.durable import BlockStore
 from tilecurve.layout import curves
 from tilecurve.multiply import leaf as leaves
 from tilecurve.multiply.blocks import sum_blocks
@@ -68,20 +70,33 @@ def _sum(a: DataFrame, b: DataFrame, sign: int) -> DataFrame:
     return sum_blocks(rows, ["ti", "tj"], "coef", how="native")
 
 
-def serial_multiply(a: DataFrame, b: DataFrame, levels: int, d: int, shape: tuple[int, int, int], durable: bool = False) -> DataFrame:
-    """a, b: ti, tj, blk.  durable: every product is checkpointed, so one is worked on at a time."""
+def last_uses(schedule: list[tuple[str, str, str, str]] = SCHEDULE) -> dict[int, list[str]]:
+    """Spare blocks that can be dropped after each step."""
+    out: dict[int, list[str]] = {}
+    for name in {dst for dst, *_ in schedule if dst[0] != "C"}:
+        out.setdefault(max(k for k, (dst, _, x, y) in enumerate(schedule) if name in (dst, x, y)), []).append(name)
+    return out
+
+
+def serial_multiply(a: DataFrame, b: DataFrame, levels: int, d: int, shape: tuple[int, int, int], store: BlockStore | None = None, node: str = "") -> DataFrame:
+    """a, b: ti, tj, blk.  One block is made at a time; store (None: one of its own) tells the bytes that were live.
+
+    The quadrants of the result stay in the store under `node`C0..C3.
+    """
+    store = store or BlockStore(a.sparkSession)
     if levels == 0:
         zero = F.lit(0).cast("bigint").alias("path")
         left = a.select(zero, "ti", F.col("tj").alias("tk"), "blk")
         right = b.select(zero, F.col("ti").alias("tk"), "tj", "blk")
         return leaves.leaf_products(left, right, shape, 1 << d).select("ti", "tj", "blk")
     env = {f"A{q}": x for q, x in enumerate(_quadrants(a, d))} | {f"B{q}": x for q, x in enumerate(_quadrants(b, d))}
-    for dst, op, x, y in SCHEDULE:
-        if op == "*":
-            made = serial_multiply(env[x], env[y], levels - 1, d - 1, shape, durable)
-            env[dst] = checkpointed(made) if durable else made.persist()
-        else:
-            env[dst] = _sum(env[x], env[y], 1 if op == "+" else -1)
+    ends = last_uses()
+    for k, (dst, op, x, y) in enumerate(SCHEDULE):
+        below = f"{node}{k}."
+        made = serial_multiply(env[x], env[y], levels - 1, d - 1, shape, store, below) if op == "*" else _sum(env[x], env[y], 1 if op == "+" else -1)
+        env[dst] = store.put(node + dst, made)
+        for name in [*(node + n for n in ends.get(k, ())), *(f"{below}C{q}" for q in range(4))]:
+            store.drop(name)
     out = None
     for q in range(4):
         i, j = q >> 1, q & 1

@@ -85,15 +85,23 @@ SELECT alg, CAST(n AS BIGINT) AS n, CAST(d AS BIGINT) AS d, CAST(r ** d AS BIGIN
  CAST(r ** d AS BIGINT) * CAST((n // (2 ** d)) ** 2 AS BIGINT) * CAST(n // (2 ** d) - 1 AS BIGINT) + CAST((SELECT sum(a * CAST((n // (2 ** (l + 1))) ** 2 AS BIGINT) * CAST(r ** l AS BIGINT)) FROM range(d) x(l)) AS BIGINT) AS adds FROM g"""
 
 
+_SPANS = [(1008, 4), (992, 5), (1024, 4), (512, 3)]
+
+
 def q_work_span(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Work and the order of parallelism (standard above fast) at n = 1008, four levels."""
-    rows = [(alg, cost.work_span(alg, 1008, 4)[0], cost.task_parallelism(alg, 1008, 4) > cost.task_parallelism("fast15", 1008, 4)) for alg in RECIPES]
-    return spark.createDataFrame(rows, "alg string, work bigint, above_fast15 boolean")
+    """Work, span and parallelism of whole calls; n near 1000 has published values."""
+    rows = [(alg, n, d, *cost.work_span(alg, n, d)) for alg in RECIPES for n, d in _SPANS]
+    out = spark.createDataFrame(rows, "alg string, n bigint, d bigint, work bigint, span bigint, parallelism double")
+    return out.withColumn("parallelism", F.floor(F.col("parallelism") * 1000).cast("bigint"))
 
 
 QUERIES["work_span"] = q_work_span
-_WORK = {a: sum(cost.op_counts(a, 1008, 4)) for a in RECIPES}
-SQL["work_span"] = f"SELECT alg, CAST(w AS BIGINT) AS work, alg = 'std8' AS above_fast15 FROM (VALUES {', '.join(f"('{a}', {w})" for a, w in _WORK.items())}) t(alg, w)"
+# one row a level, from the leaves up
+SQL["work_span"] = f"""WITH RECURSIVE g AS (SELECT * FROM (VALUES ('std8', 8, 4), ('fast18', 7, 18), ('fast15', 7, 15)) r(alg, r, a), (VALUES {", ".join(map(str, _SPANS))}) s(n, d)),
+up AS (SELECT alg, r, a, n, d, d AS level, CAST(n // (1 << d) AS HUGEINT) AS size, 2 * CAST(n // (1 << d) AS HUGEINT) ** 3 - CAST(n // (1 << d) AS HUGEINT) ** 2 AS work, 2 * CAST(n // (1 << d) AS HUGEINT) ** 3 - CAST(n // (1 << d) AS HUGEINT) ** 2 AS span FROM g
+ UNION ALL SELECT alg, r, a, n, d, level - 1, size * 2, r * work + a * size ** 2, span + a * size ** 2 FROM up WHERE level > 0),
+total AS (SELECT alg, n, d, work + 48 * size ** 2 AS work, span + 48 * size ** 2 AS span FROM up WHERE level = 0)
+SELECT alg, CAST(n AS BIGINT) AS n, CAST(d AS BIGINT) AS d, CAST(work AS BIGINT) AS work, CAST(span AS BIGINT) AS span, CAST(floor(1000 * CAST(work AS DOUBLE) / CAST(span AS DOUBLE)) AS BIGINT) AS parallelism FROM total"""
 
 
 def q_live_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -13,14 +13,14 @@ from tilecurve.workloads.query_layouts import all_sql, position_sql
 QUERIES: dict = {}
 SQL: dict = {}
 _NAMES = ("z", "u", "gray")
-_POS = " UNION ALL ".join(f"SELECT '{c}' AS layout, pos // 256 AS quadrant, count(*) AS nnz FROM ({position_sql(c, 'SELECT DISTINCT l_partkey % 32 AS i, l_suppkey % 32 AS j FROM lineitem WHERE l_quantity > 25', 5)}) GROUP BY 2" for c in _NAMES)
+_POS = " UNION ALL ".join(f"SELECT '{c}' AS layout, pos // 256 AS quadrant, count(*) AS nnz FROM ({position_sql(c, 'SELECT DISTINCT l_partkey % 64 AS i, l_suppkey % 64 AS j FROM lineitem', 6)}) GROUP BY 2" for c in _NAMES)
 
 
 def _by_quadrant(spark: SparkSession, sf_dir: str) -> DataFrame:
-    cells = spark.read.parquet(f"{sf_dir}/lineitem.parquet").where("l_quantity > 25").select(F.expr("l_partkey % 32").alias("i"), F.expr("l_suppkey % 32").alias("j")).distinct()
+    cells = spark.read.parquet(f"{sf_dir}/lineitem.parquet").select(F.expr("l_partkey % 64").alias("i"), F.expr("l_suppkey % 64").alias("j")).distinct()
     out = None
     for c in _NAMES:
-        pos = F.call_function("div", curves.encode(F.col("i"), F.col("j"), 5, c), F.lit(256).cast("bigint"))
+        pos = F.call_function("div", curves.encode(F.col("i"), F.col("j"), 6, c), F.lit(256).cast("bigint"))
         one = cells.groupBy(pos.alias("quadrant")).agg(F.count("*").alias("nnz")).withColumn("layout", F.lit(c))
         out = one if out is None else out.unionByName(one)
     return out
