@@ -147,6 +147,18 @@ def tile_position(ti: Column, tj: Column, meta: MatrixMeta) -> Column:
     return curves.encode(ti, tj, meta.d, meta.layout)
 
 
+def embedded_position(ti: Column, tj: Column, meta: MatrixMeta) -> Column:
+    """The tile's position grown by a digit a level, with the orientation carried along, as a descent through the quadrants does."""
+    if meta.layout not in curves.CURVES:
+        return tile_position(ti, tj, meta)
+    one = F.lit(1).cast("bigint")
+    packed = curves.pack_state(F.lit(0).cast("bigint"), F.lit(0).cast("bigint"), 0)
+    for level in range(meta.d):
+        bit = lambda x: F.shiftright(x, meta.d - 1 - level).bitwiseAND(one)  # noqa: B023, E731
+        packed = curves.descend(packed, F.shiftleft(bit(ti), 1).bitwiseOR(bit(tj)), level, meta.layout)
+    return curves.unpack_state(packed, meta.d)[0]
+
+
 def layout_offset(i: Column, j: Column, meta: MatrixMeta) -> Column:
     """Offset of an element: whole tiles before it on the curve, then column-major in the tile."""
     (ti, fi), (tj, fj) = split_index(i, meta.t_r), split_index(j, meta.t_c)
@@ -163,7 +175,8 @@ def layout_coords(pos: Column, meta: MatrixMeta) -> tuple[Column, Column]:
 def to_tiles(elem: DataFrame, meta: MatrixMeta, transpose: bool = False, addressing: str = "incremental") -> TiledMatrix:
     """elem: i, j, v (cells that repeat are summed).  One shuffle, on the tile; transposing swaps the key.
 
-    addressing: `incremental` works out the curve position once a tile, `naive` once an element.
+    addressing: `incremental` works out the curve position once a tile, `naive` once an element,
+    `embedded` a digit a level.
     """
     i, j = (F.col("j"), F.col("i")) if transpose else (F.col("i"), F.col("j"))
     (ti, fi), (tj, fj) = split_index(i, meta.t_r), split_index(j, meta.t_c)
@@ -172,7 +185,7 @@ def to_tiles(elem: DataFrame, meta: MatrixMeta, transpose: bool = False, address
     size = meta.t_r * meta.t_c
     naive = addressing == "naive"
     blocks = gather_blocks(keyed, ["ti", "tj"], size, "pos" if naive else None)
-    s = F.call_function("div", F.col("pos"), F.lit(size).cast("bigint")) if naive else tile_position(F.col("ti"), F.col("tj"), meta)
+    s = F.call_function("div", F.col("pos"), F.lit(size).cast("bigint")) if naive else {"incremental": tile_position, "embedded": embedded_position}[addressing](F.col("ti"), F.col("tj"), meta)
     tiles = blocks.select("ti", "tj", s.alias("s"), "nnz", "blk")
     return TiledMatrix(tiles, meta)
 

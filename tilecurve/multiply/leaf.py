@@ -38,7 +38,7 @@ def cuboid(grid: int, shape: tuple[int, int, int], out_bytes: int = OUT_BYTES, i
     return side, max(1, min(grid, in_bytes // (8 * side * t_k * (t_r + t_c))))
 
 
-def _cuboids(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, part: tuple[int, int] | None) -> DataFrame:
+def _cuboids(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, part: tuple[int, int] | None, upper: bool = False) -> DataFrame:
     """Products by parts of side * side * inner tiles.
 
     A part's tiles arrive in the order of the inner index and are used up as they come: a task
@@ -54,7 +54,8 @@ def _cuboids(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], gri
     l = left.select("path", div("ti", side).alias("gi"), every.alias("gj"), div("tk", inner).alias("gk"), "tk", F.lit(1).alias("of"), F.expr(f"ti % {side}").alias("at"), "blk")
     r = right.select("path", every.alias("gi"), div("tj", side).alias("gj"), div("tk", inner).alias("gk"), "tk", F.lit(0).alias("of"), F.expr(f"tj % {side}").alias("at"), "blk")
     keys = ["path", "gi", "gj", "gk"]
-    spread = l.unionByName(r).repartition(*keys).sortWithinPartitions(*keys, "tk", "of")
+    both = l.unionByName(r)
+    spread = (both.where("gi <= gj") if upper else both).repartition(*keys).sortWithinPartitions(*keys, "tk", "of")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums, touched, key, tk = np.zeros((0, 0)), np.zeros((side, side), bool), None, None
@@ -153,8 +154,9 @@ def _udtf(left: DataFrame, right: DataFrame, shape: tuple[int, int, int]) -> Dat
     return gather_blocks(each, ["path", "ti", "tj"], t_r * t_c).drop("nnz")
 
 
-def leaf_products(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, leaf: str = "blas", part: tuple[int, int] | None = None) -> DataFrame:
-    """shape: rows, inner size and columns of tiles; grid: tiles a side; part: result tiles a side and inner tiles a task (None: by memory)."""
+def leaf_products(left: DataFrame, right: DataFrame, shape: tuple[int, int, int], grid: int, leaf: str = "blas", part: tuple[int, int] | None = None, upper: bool = False) -> DataFrame:
+    """shape: rows, inner size and columns of tiles; grid: tiles a side; part: result tiles a side and inner
+    tiles a task (None: by memory); upper: parts below the diagonal are not formed (blas only)."""
     if leaf == "blas":
-        return _cuboids(left, right, shape, grid, part)
+        return _cuboids(left, right, shape, grid, part, upper)
     return {"loops": _loops, "elements": _elements, "udtf": _udtf}[leaf](left, right, shape)

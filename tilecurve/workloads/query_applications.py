@@ -2,24 +2,32 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tilecurve.multiply.gemm import gram_top, gram_upper
 from tilecurve.workloads import sources as src
-from tilecurve.workloads.query_products import pair, product_sql, swapped
+from tilecurve.workloads.query_products import pair, product_sql, shape_of, swapped, whole
 
 QUERIES: dict = {}
 SQL: dict = {}
 
 
 def gram(query: str, names: tuple[str, str] = ("i", "j"), upper: bool = False, transposed: bool = False, **options):
-    """query times its transpose (transposed: the other way round), with named columns."""
+    """query times its transpose (transposed: the other way round), with named columns.  upper: i < j only, by half a block product."""
+    if upper:
+
+        def half(spark: SparkSession, sf_dir: str) -> DataFrame:
+            x = src.load(spark, sf_dir, swapped(query) if transposed else query)
+            out = whole(gram_upper(x, *shape_of(x), **options))
+            return out.select(F.col("i").alias(names[0]), F.col("j").alias(names[1]), "v")
+
+        return half
     a, b = (swapped(query), query) if transposed else (query, swapped(query))
     multiply = pair(a, b, **options)
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         out = multiply(spark, sf_dir)
-        out = out.where("i < j") if upper else out
         return out.select(F.col("i").alias(names[0]), F.col("j").alias(names[1]), "v")
 
     return run
@@ -58,10 +66,10 @@ SQL["cobuy"] = f"SELECT i AS part, count(*) AS others, CAST(sum(v) AS BIGINT) AS
 
 
 def cosine_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The five nearest vectors of each, from the Gram matrix (stored vectors have unit length)."""
-    g = gram(src.EMBQ)(spark, sf_dir).where("i <> j")
-    by = Window.partitionBy("i").orderBy(F.desc("v"), "j")
-    return g.withColumn("rk", F.row_number().over(by).cast("bigint")).where("rk <= 5").select("i", "rk", "j", "v")
+    """The five nearest vectors of each (stored vectors have unit length): the best are taken tile by tile."""
+    x = src.load(spark, sf_dir, src.EMBQ)
+    g = gram_top(x, *shape_of(x), most=5)
+    return g.select("i", F.col("rank").cast("bigint").alias("rk"), "j", F.round("v").cast("bigint").alias("v"))
 
 
 QUERIES["cosine_topk"] = cosine_topk
