@@ -22,3 +22,17 @@ def test_all_have_oracles():
 @pytest.mark.parametrize("name", sorted(set(catalogue.SQL) - SLOW))
 def test_query(spark, duck, sf_dir, name):
     same_rows(catalogue.QUERIES[name](spark, sf_dir), duck.sql(catalogue.SQL[name]))
+
+
+@pytest.mark.parametrize("name", ("user_type_profile", "brand_size", "label_by_source", "role_pairs", "mm_shape_lean_wide", "mm_chain_region_segment", "cosine_topk", "doc_similarity"))
+def test_no_window_without_partition(spark, sf_dir, name):
+    plan = catalogue.QUERIES[name](spark, sf_dir)._jdf.queryExecution().optimizedPlan().toString()
+    for line in plan.splitlines():
+        if line.lstrip(" +-:").startswith("Window "):  # expressions, then partition, then order
+            assert line.count("], [") >= 2, line
+
+
+def test_error_grows_slowly(spark, sf_dir):
+    rows = {(r["alg"], r["levels"]): r["rel_err"] for r in catalogue.QUERIES["error_growth"](spark, sf_dir).collect()}
+    assert all(0 <= e < 1e-12 for e in rows.values()) and {k[0] for k in rows} == {"std8", "fast18", "fast15"}
+    assert rows["fast15", 2] >= rows["std8", 2]

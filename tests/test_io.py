@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 from tests.test_products import dense, elem, matrices
 from tilecurve import planner
 from tilecurve.io import sink, source, sqlfuncs, streaming
-from tilecurve.layout import curves
-from tilecurve.layout.tiling import MatrixMeta, to_tiles
-from tilecurve.measures.locality import grid
+from tilecurve.layout import curves, ranges
+from tilecurve.layout.tiling import MatrixMeta, TiledMatrix, cluster, from_tiles, to_tiles
+from tilecurve.measures.locality import grid, quadrant_spread
 from tilecurve.multiply.gemm import gemm, plan_product
 
 
@@ -86,3 +86,74 @@ def test_versions_are_idempotent(spark, tmp_path):
         streaming.write_versions(batch, k, str(tmp_path / "v"))
     stored = spark.read.parquet(str(tmp_path / "v"))
     assert stored.count() == 2 and streaming.latest_versions(stored).first()["blk"] == [2]
+
+
+def test_stored_tiles_by_box(spark, tmp_path):
+    a, _ = matrices(30, 20, 1)
+    meta = MatrixMeta(30, 20, 4, 3, 3, "hilbert")
+    path = str(tmp_path / "m")
+    sink.write_tiles(to_tiles(elem(spark, a), meta), path)
+    source.register_sources(spark)
+    got = spark.read.format("tiled_matrix").option("box", "5,14,6,12").load(path)
+    assert {(r["ti"], r["tj"]) for r in got.collect()} == {(i, j) for i in (1, 2, 3) for j in (2, 3)}
+    x = spark.read.format("tiled_matrix").load(path)
+    assert (dense(from_tiles(TiledMatrix(x, meta)), (30, 20)) == a).all()
+    rows = {r["i"]: r["vec"] for r in (sink.write_rowvec(elem(spark, a), 20, str(tmp_path / "v")), spark.read.parquet(str(tmp_path / "v")).collect())[1]}
+    assert all((np.array(v) == a[i]).all() for i, v in rows.items())
+
+
+def test_bands_and_pruning(spark):
+    a, _ = matrices(17, 23, 1)
+    meta = MatrixMeta(17, 23, 3, 4, 3)
+    tiles = to_tiles(elem(spark, a), meta).tiles
+    i, j = np.indices(a.shape)
+    for lo, hi in ((0, 0), (0, 17), (-30, -1), (2, 5)):
+        assert (dense(ranges.band_elements(tiles, meta, lo, hi), a.shape) == np.where((i - j >= lo) & (i - j <= hi), a, 0)).all()
+    kept = {(r["ti"], r["tj"]) for r in ranges.prune(tiles, 8.5).collect()}
+    assert kept == {(p // 3, q // 4) for p, q in zip(*np.nonzero(np.abs(a) > 8.5), strict=True)}
+
+
+def test_views_and_sql_functions(spark):
+    sqlfuncs.register_functions(spark)
+    row = spark.sql("SELECT curve_row(curve_z(70000, 12345)) AS i, curve_col(curve_z(70000, 12345)) AS j, curve_hilbert(9, 4, 4) AS h").first()
+    want = spark.range(1).select(curves.encode(F.lit(9), F.lit(4), 4, "hilbert").alias("h")).first()
+    assert tuple(row) == (70000, 12345, want["h"])
+    a, _ = matrices(9, 6, 1)
+    sqlfuncs.register_views(spark, {"m": elem(spark, a)})
+    assert tuple(spark.table("m_shape").first()) == (9, 6, np.count_nonzero(a), "squat")
+    assert abs(spark.table("m_norm").first()["frobenius"] - np.linalg.norm(a)) < 1e-9
+    assert spark.table("m_rows").count() == 9 and spark.table("m_steps").count() == np.count_nonzero(a[:, 1:] * a[:, :-1])
+    blocks = spark.createDataFrame([([3.0, 4.0],), ([12.0],)], "blk array<double>")
+    assert blocks.selectExpr("frobenius(blk) AS f").first()["f"] == 13.0
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    folder = tmp_path / "in"
+    schema = "event_id bigint, ts timestamp, user_id bigint, event_type string"
+    days = [["2024-01-01 00:00:00"], ["2024-01-05 00:00:00"], ["2024-01-01 01:00:00", "2024-01-05 01:00:00"], ["2024-01-06 00:00:00"]]
+    query = None
+    for k, some in enumerate(days):
+        spark.createDataFrame([(10 * k + x, t, 1, "a") for x, t in enumerate(some)], "event_id bigint, ts string, user_id bigint, event_type string").selectExpr("event_id", "CAST(ts AS TIMESTAMP) AS ts", "user_id", "event_type").coalesce(1).write.mode("append").parquet(str(folder))
+        events = spark.readStream.schema(schema).parquet(str(folder))
+        query = streaming.tumbling(events).writeStream.outputMode("append").format("noop").option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+        query.awaitTermination()
+        assert streaming.late_rows(query) == (1 if k == 2 else 0)
+
+
+def test_rate_source(spark):
+    query = streaming.stream_rate(spark, 50).writeStream.format("memory").queryName("rate_rows").start()
+    try:
+        for _ in range(60):
+            if query.lastProgress and spark.table("rate_rows").count():
+                break
+            query.processAllAvailable()
+    finally:
+        query.stop()
+    assert spark.table("rate_rows").where("user_id BETWEEN 0 AND 14 AND event_type LIKE 'type%'").count() == spark.table("rate_rows").count() > 0
+
+
+def test_quadrant_spread(spark):
+    a, _ = matrices(16, 16, 1)
+    tiles = cluster(to_tiles(elem(spark, a), MatrixMeta(16, 16, 1, 1, 4)), 4).tiles
+    spread = [r["partitions"] for r in quadrant_spread(tiles, 4, 1).collect()]
+    assert len(spread) == 4 and sum(spread) <= 4 + 3  # ranges of the curve: each boundary adds one at most

@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import itertools
+
 import pytest
 from pyspark.sql import functions as F
 
-from tilecurve.layout import curves, tiling
+from tilecurve.layout import canonical, curves, tiling
 from tilecurve.layout.ranges import box_to_ranges
+from tilecurve.layout.tiling import MatrixMeta, embedded_position, tile_position
 from tilecurve.measures import cost, locality
+from tilecurve.measures.locality import grid
 
 # fixed values: positions on 4 by 4 grids, by rows
 GOLDEN = {
@@ -103,3 +107,24 @@ def test_box_cover_is_exact_and_minimal(spark, curve):
     assert all(a[1] + 1 < b[0] for a, b in zip(found, found[1:], strict=False))
     few = box_to_ranges(*box, d, curve, most=3)
     assert len(few) <= 3 and cells <= {s for lo, hi in few for s in range(lo, hi + 1)}
+
+
+def test_reflected_and_transposed_layouts(spark):
+    d = 3
+    cells = grid(spark, d)
+    for swap, flip_i, flip_j in itertools.product((False, True), repeat=3):
+        i, j = canonical.orient(F.col("i"), F.col("j"), d, swap, flip_i, flip_j)
+        got = {(r["i"], r["j"]): r["s"] for r in cells.select("i", "j", curves.encode(i, j, d, "z").alias("s")).collect()}
+        plain = {(r["i"], r["j"]): r["s"] for r in cells.select("i", "j", curves.encode(F.col("i"), F.col("j"), d, "z").alias("s")).collect()}
+        assert sorted(got.values()) == list(range(64))
+        for (x, y), s in got.items():
+            x, y = (7 - x if flip_i else x), (7 - y if flip_j else y)
+            assert s == plain[(y, x) if swap else (x, y)]
+
+
+@pytest.mark.parametrize("layout", ("u", "x", "z", "gray", "hilbert", "col"))
+def test_embedded_addressing(spark, layout):
+    meta = MatrixMeta(64, 64, 4, 4, 4, layout)
+    cells = grid(spark, 4)
+    same = cells.where(embedded_position(F.col("i"), F.col("j"), meta) != tile_position(F.col("i"), F.col("j"), meta))
+    assert same.count() == 0

@@ -106,10 +106,67 @@ class TileKeys(DataSource):
         return PositionReader(self.options)
 
 
+class TileReader(PositionReader):
+    """The stored tiles of a box: each range of positions is a partition and a filter of its scan."""
+
+    def __init__(self, options: dict):
+        self.path = options["path"]
+        root, where = self._store(f"{self.path}/{SIDECAR}")
+        with root.open_input_stream(self._sidecar(root, where)) as f:
+            meta = MatrixMeta(**json.loads(f.read()))
+        box = options.get("box")
+        if box:
+            i0, i1, j0, j1 = (int(x) for x in box.split(","))
+            box = f"{i0 // meta.t_r},{-(-i1 // meta.t_r)},{j0 // meta.t_c},{-(-j1 // meta.t_c)}"
+        super().__init__({"depth": meta.d, "curve": meta.layout} | ({"box": box} if box else {}))
+
+    @staticmethod
+    def _store(path: str) -> tuple:
+        from pyarrow import fs
+
+        return fs.FileSystem.from_uri(path if "://" in path else f"file://{path.removeprefix('file:')}")
+
+    @staticmethod
+    def _sidecar(root, where: str) -> str:  # noqa: ANN001
+        from pyarrow import fs
+
+        found = root.get_file_info(where)
+        if found.type == fs.FileType.File:
+            return where
+        return next(x.path for x in root.get_file_info(fs.FileSelector(where)) if x.base_name.startswith("part-"))
+
+    def read(self, partition):  # noqa: ANN001, ANN201
+        import pyarrow.dataset as ds
+
+        root, where = self._store(f"{self.path}/tiles")
+        s = ds.field("s")
+        tiles = ds.dataset(where, filesystem=root, format="parquet", partitioning="hive")
+        i0, i1, j0, j1 = self.box
+        inside = (ds.field("ti") >= i0) & (ds.field("ti") < i1) & (ds.field("tj") >= j0) & (ds.field("tj") < j1)
+        for batch in tiles.to_batches(columns=["s", "ti", "tj", "blk"], filter=(s >= partition.lo) & (s <= partition.hi) & inside):
+            if len(batch):
+                yield batch
+
+
+class StoredTiles(DataSource):
+    """spark.read.format("tiled_matrix").option("box", "i0,i1,j0,j1").load(path): tiles that meet a box of elements."""
+
+    @classmethod
+    def name(cls) -> str:
+        return "tiled_matrix"
+
+    def schema(self) -> str:
+        return "s bigint, ti bigint, tj bigint, blk array<double>"
+
+    def reader(self, schema: StructType) -> DataSourceReader:
+        return TileReader(self.options)
+
+
 def register_sources(spark: SparkSession) -> None:
     """Readers with pushFilters need the session's switch for filters of Python sources."""
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(TileKeys)
+    spark.dataSource.register(StoredTiles)
 
 
 def matrix_from_table(df: DataFrame, row: str, column: str, value: str | None = None, on_null: str = "zero") -> DataFrame:

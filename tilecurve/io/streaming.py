@@ -13,7 +13,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 from pyspark.sql.types import StructType
 
 from tilecurve.multiply.gemm import gemm
@@ -61,6 +61,11 @@ def followed_by(events: DataFrame, first: str, second: str, within: str = "1 hou
     return a.join(b, F.expr(f"ua = ub AND tb >= ta AND tb <= ta + INTERVAL {within}")).select("a", "b", F.col("ua").alias("user_id"))
 
 
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that came after the watermark and were left out, over all batches the query still reports."""
+    return sum(int(op["numRowsDroppedByWatermark"]) for batch in query.recentProgress for op in batch["stateOperators"])
+
+
 def cells(events: DataFrame, t_r: int, t_c: int) -> DataFrame:
     """ti, tj, off: the tile and offset each event counts in; rows are users, columns hours of the day."""
     i, j = F.col("user_id"), F.hour("ts").cast("bigint")

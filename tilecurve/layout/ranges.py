@@ -87,6 +87,46 @@ def band(tiles: DataFrame, lo: int, hi: int) -> DataFrame:
     return tiles.where((F.col("ti") - F.col("tj")).between(lo, hi))
 
 
+def band_elements(tiles: DataFrame, meta: MatrixMeta, lo: int, hi: int) -> DataFrame:
+    """Elements with lo <= i - j <= hi (0, 0: the diagonal; 0, m: the lower triangle): first the tiles that reach the band, then the cells."""
+    from tilecurve.layout.tiling import TiledMatrix, from_tiles
+
+    least = F.col("ti") * meta.t_r - (F.col("tj") + 1) * meta.t_c + 1
+    most = (F.col("ti") + 1) * meta.t_r - 1 - F.col("tj") * meta.t_c
+    near = tiles.where((least <= hi) & (most >= lo))
+    return from_tiles(TiledMatrix(near, meta)).where((F.col("i") - F.col("j")).between(lo, hi))
+
+
+def overlaps(a: DataFrame, b: DataFrame, width: int) -> DataFrame:
+    """a_id, b_id, lo, hi: what intervals (id, lo, hi; hi excluded) of a and b share.
+
+    Intervals are cut at the multiples of `width` and meet there in an equi-join; a pair is kept at
+    the cut that holds the first index it shares.  width: near the length of the shorter ones.
+    """
+
+    def cut(df: DataFrame, name: str) -> DataFrame:
+        at = F.sequence(F.floor(F.col("lo") / width), F.floor((F.col("hi") - 1) / width))
+        return df.where("lo < hi").select(F.col("id").alias(f"{name}_id"), F.col("lo").alias(f"{name}_lo"), F.col("hi").alias(f"{name}_hi"), F.explode(at).alias("cut"))
+
+    met = cut(a, "a").join(cut(b, "b"), "cut")
+    lo, hi = F.greatest("a_lo", "b_lo"), F.least("a_hi", "b_hi")
+    return met.where((lo < hi) & (F.floor(lo / width) == F.col("cut"))).select("a_id", "b_id", lo.alias("lo"), hi.alias("hi"))
+
+
+def sparse_tiles(tiles: DataFrame) -> DataFrame:
+    """ti, tj, cells: a map from offset to value of the entries that are not zero."""
+    entries = F.filter(F.transform("blk", lambda v, i: F.struct(i.alias("off"), v.alias("v"))), lambda x: x["v"] != 0)
+    return tiles.select("ti", "tj", F.map_from_entries(entries).alias("cells"))
+
+
+def add_sparse(a: DataFrame, b: DataFrame, sign: int = 1) -> DataFrame:
+    """Sums of sparse tiles; entries that cancel are left out."""
+    none = F.create_map().cast("map<int,double>")
+    met = a.join(b.withColumnRenamed("cells", "other"), ["ti", "tj"], "full_outer")
+    total = F.map_zip_with(F.coalesce("cells", none), F.coalesce("other", none), lambda k, x, y: F.coalesce(x, F.lit(0.0)) + sign * F.coalesce(y, F.lit(0.0)))
+    return met.select("ti", "tj", F.map_filter(total, lambda k, v: v != 0).alias("cells"))
+
+
 def prune(tiles: DataFrame, eps: float = 0.0) -> DataFrame:
     """Tiles that hold an entry above eps in absolute value."""
     return tiles.where(F.exists("blk", lambda x: F.abs(x) > eps))

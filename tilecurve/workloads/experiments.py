@@ -12,10 +12,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tilecurve.baselines.direct import direct_tiles
 from tilecurve.baselines.odd_sizes import overlap_multiply, peel_multiply
+from tilecurve.durable import BlockStore
 from tilecurve.layout.curves import LAYOUTS
-from tilecurve.layout.tiling import MatrixMeta, TiledMatrix, from_tiles, to_tiles
+from tilecurve.layout.tiling import MatrixMeta, TiledMatrix, cluster, from_tiles, to_tiles
 from tilecurve.measures import cost, locality
-from tilecurve.measures.timing import seconds, timed
+from tilecurve.measures.timing import seconds, stage_metrics, timed
 from tilecurve.multiply.gemm import gemm, plan_product
 from tilecurve.multiply.leaf import KERNELS
 from tilecurve.multiply.recipes import RECIPES
@@ -46,7 +47,8 @@ class Bench:
         return self.operand(src.fold_a(n)), self.operand(src.fold_b(n))
 
     def take(self, make: Callable[[], DataFrame], n: int, alg: str, layout: str, t: int = 0, d: int = 0, variant: str = "") -> float:
-        s = timed(make, n, self.repeats, self.repeats)
+        # mean of ten below 500 and minimum of three above; one run each where one is asked for
+        s = timed(make, n, self.repeats, 10 if self.repeats >= 3 else self.repeats)
         self.rows.append((self.workload, alg, layout, n, t, d, self.spark.sparkContext.defaultParallelism, variant, s))
         return s
 
@@ -56,7 +58,7 @@ class Bench:
         return self.spark.createDataFrame(self.rows, COLUMNS)
 
 
-def sweep_layout_algorithm(spark: SparkSession, sf_dir: str, ns: Iterable[int] = SMOKE, layouts: Iterable[str] = LAYOUTS, repeats: int = 3) -> DataFrame:
+def sweep_layout_algorithm(spark: SparkSession, sf_dir: str, ns: Iterable[int] = SMOKE, layouts: Iterable[str] = LAYOUTS, repeats: int = 3, levels: int | None = None) -> DataFrame:
     """Recipes by layouts by sizes; run under local[1..4] for the scaling curves."""
     b = Bench(spark, sf_dir, "layout_algorithm", repeats)
     for n in ns:
@@ -64,23 +66,26 @@ def sweep_layout_algorithm(spark: SparkSession, sf_dir: str, ns: Iterable[int] =
         plan = plan_product(n, n, n)
         for alg in RECIPES:
             for layout in layouts:
-                b.take(lambda: gemm(x, y, (n, n, n), algorithm=alg, layout=layout, engine="level" if alg != "std8" else "flat", levels=1), n, alg, layout, plan.shape[0], plan.d)  # noqa: B023
+                b.take(lambda: gemm(x, y, (n, n, n), algorithm=alg, layout=layout, levels=levels), n, alg, layout, plan.shape[0], plan.d)  # noqa: B023
+        b.take(lambda: direct_tiles(x, y, (n, n, n)), n, "direct", "col", variant="direct")  # noqa: B023
     return b.result()
 
 
-def sweep_tile(spark: SparkSession, sf_dir: str, n: int = 1024, tiles: Iterable[int] = (16, 32, 64, 128, 256, 512), repeats: int = 3) -> DataFrame:
-    """The size at which the recursion stops; std8 on z, no padding.  variant `direct`: one block product."""
+def sweep_tile(spark: SparkSession, sf_dir: str, n: int = 1024, tiles: Iterable[int] = (1, 2, 4, 6, 8, 12, 16, 24, 32, 48, 64, 96, 128, 192, 256, 384, 512), repeats: int = 3) -> DataFrame:
+    """The size at which the recursion stops; std8 on z, no padding, n = 1024 and 1536.  Tiles that do not halve n
+    exactly are left out; tile 1 is the product of elements.  variant `direct`: one block product."""
     b = Bench(spark, sf_dir, "tile_size", repeats)
     x, y = b.square(n)
     for t in tiles:
         if n % t == 0 and (n // t) & (n // t - 1) == 0:
-            b.take(lambda: gemm(x, y, (n, n, n), algorithm="std8", tile=t), n, "std8", "z", t, (n // t).bit_length() - 1)  # noqa: B023
+            options = {"leaf": "elements", "levels": 0} if t == 1 else {}
+            b.take(lambda: gemm(x, y, (n, n, n), algorithm="std8", tile=t, **options), n, "std8", "z", t, (n // t).bit_length() - 1)  # noqa: B023
     b.take(lambda: direct_tiles(x, y, (n, n, n)), n, "direct", "col", variant="direct")
     return b.result()
 
 
 def sweep_robustness(spark: SparkSession, sf_dir: str, ns: Iterable[int] = range(1000, 1049, 8), repeats: int = 3) -> DataFrame:
-    """Fluctuation of time over neighbouring sizes (see timing.spread)."""
+    """Times over neighbouring sizes; timing.fluctuation sums them up."""
     b = Bench(spark, sf_dir, "robustness", repeats)
     for n in ns:
         x, y = b.square(n)
@@ -126,40 +131,47 @@ def shape_pairs(spark: SparkSession, sf_dir: str, repeats: int = 1) -> DataFrame
     return b.result()
 
 
-def _serial(x: DataFrame, y: DataFrame, n: int, layout: str = "z", durable: bool = False) -> DataFrame:
+def _serial(x: DataFrame, y: DataFrame, n: int, layout: str = "z", store: BlockStore | None = None) -> DataFrame:
+    """The memory-saving schedule, one level; operands lie in the shared folder in the order of the layout."""
     plan = plan_product(n, n, n, panels=False)
     t, levels = plan.shape[0], min(1, plan.d)
     meta = MatrixMeta(n, n, t, t, plan.d, layout)
-    c = serial_multiply(to_tiles(x, meta).tiles, to_tiles(y, meta).tiles, levels, plan.d, plan.shape, durable)
+    store = store or BlockStore(x.sparkSession)
+    a, b = (store.put(name, cluster(to_tiles(e, meta), 4).tiles) for name, e in (("A", x), ("B", y)))
+    c = serial_multiply(a, b, levels, plan.d, plan.shape, store)
     return from_tiles(TiledMatrix(c, meta))
 
 
-def compare_serial(spark: SparkSession, sf_dir: str, ns: Iterable[int] = (150, 151), repeats: int = 3) -> DataFrame:
-    """Padded against peeling and overlapping; padded runs both as one job and by the memory-saving schedule."""
+def compare_serial(spark: SparkSession, sf_dir: str, ns: Iterable[int] = (150, 151), repeats: int = 3, truncate: int = 64, serial: bool = True) -> DataFrame:
+    """Padded against peeling and overlapping, which recurse down to `truncate`; the memory-saving schedule on z and col.
+
+    timing.ratio_to(rows, "peel") gives the published ratios.
+    """
     b = Bench(spark, sf_dir, "serial", repeats)
     for n in ns:
         x, y = b.square(n)
         b.take(lambda: gemm(x, y, (n, n, n), algorithm="fast15"), n, "padded", "z")  # noqa: B023
-        b.take(lambda: _serial(x, y, n), n, "serial", "z")  # noqa: B023
-        b.take(lambda: peel_multiply(x, y, (n, n, n)), n, "peel", "row")  # noqa: B023
-        b.take(lambda: overlap_multiply(x, y, (n, n, n)), n, "overlap", "row")  # noqa: B023
+        for layout in ("z", "col") if serial else ():
+            b.take(lambda: _serial(x, y, n, layout), n, "serial", layout)  # noqa: B023
+        b.take(lambda: peel_multiply(x, y, (n, n, n), truncate), n, "peel", "row")  # noqa: B023
+        b.take(lambda: overlap_multiply(x, y, (n, n, n), truncate), n, "overlap", "row")  # noqa: B023
     return b.result()
 
 
-def compare_rectangular(spark: SparkSession, sf_dir: str, ms: Iterable[int] = (150,), inner: int = 1000, repeats: int = 1) -> DataFrame:
+def compare_rectangular(spark: SparkSession, sf_dir: str, ms: Iterable[int] = (150,), inner: int = 1000, repeats: int = 1, truncate: int = 64) -> DataFrame:
     """M by inner times inner by m."""
     b = Bench(spark, sf_dir, "rectangular", repeats)
     for m in ms:
         x, y = b.operand(src.fold(m, inner)), b.operand(src.fold(inner, m, "b"))
         dims = (m, inner, m)
         b.take(lambda: gemm(x, y, dims, algorithm="fast15"), m, "padded", "z")  # noqa: B023
-        b.take(lambda: peel_multiply(x, y, dims), m, "peel", "row")  # noqa: B023
-        b.take(lambda: overlap_multiply(x, y, dims), m, "overlap", "row")  # noqa: B023
+        b.take(lambda: peel_multiply(x, y, dims, truncate), m, "peel", "row")  # noqa: B023
+        b.take(lambda: overlap_multiply(x, y, dims, truncate), m, "overlap", "row")  # noqa: B023
     return b.result()
 
 
 def conversion_share(spark: SparkSession, sf_dir: str, ns: Iterable[int] = SMOKE, repeats: int = 3) -> DataFrame:
-    """Time of conversion alone and of the whole product."""
+    """Time of conversion alone and of the whole product; timing.part_of gives the share."""
     b = Bench(spark, sf_dir, "conversion", repeats)
     for n in ns:
         x, y = b.square(n)
@@ -182,9 +194,9 @@ def leaf_ablation(spark: SparkSession, sf_dir: str, ns: Iterable[int] = (64,), a
 
 
 def work_span_table(spark: SparkSession, n: int = 1008, d: int = 4) -> DataFrame:
-    """Work, span and their ratio, with and without parallel additions."""
-    rows = [(a, *map(float, cost.work_span(a, n, d)), cost.task_parallelism(a, n, d)) for a in RECIPES]
-    return spark.createDataFrame(rows, "alg string, work double, span double, parallelism double, task_parallelism double")
+    """Work, span and their ratio for a whole call, and the depth that the recipe alone imposes."""
+    rows = [(a, *map(float, cost.work_span(a, n, d)), cost.critical_path(a, n, d)) for a in RECIPES]
+    return spark.createDataFrame(rows, "alg string, work double, span double, parallelism double, critical_path double")
 
 
 def locality_picture(spark: SparkSession, alg: str, levels: int = 3) -> DataFrame:
@@ -212,17 +224,37 @@ def gemm_options(spark: SparkSession, sf_dir: str, n: int = 96) -> DataFrame:
 
 
 def addressing_ablation(spark: SparkSession, sf_dir: str, n: int = 128, repeats: int = 3) -> DataFrame:
-    """Positions worked out once an element, once a tile, or a digit a level."""
+    """Conversion to tiles with positions worked out once an element, once a tile, or a digit a level."""
     b = Bench(spark, sf_dir, "addressing", repeats)
-    x, y = b.square(n)
-    for variant, options in (("naive", {"addressing": "naive"}), ("incremental", {}), ("embedded", {"engine": "level"})):
-        b.take(lambda: gemm(x, y, (n, n, n), layout="hilbert", **options), n, "fast15", "hilbert", variant=variant)  # noqa: B023
+    x, _ = b.square(n)
+    t, d = plan_product(n, n, n).shape[0], plan_product(n, n, n).d
+    for layout in ("z", "hilbert"):
+        meta = MatrixMeta(n, n, t, t, d, layout)
+        for variant in ("naive", "incremental", "embedded"):
+            b.take(lambda: to_tiles(x, meta, addressing=variant).tiles, n, "convert", layout, t, d, variant)  # noqa: B023
     return b.result()
 
 
 def space_ablation(spark: SparkSession, sf_dir: str, n: int = 128) -> DataFrame:
-    """Live spare blocks and time of the parallel and the memory-saving schedule."""
+    """Spare blocks of the two schedules, the bytes that were live at most, and times.
+
+    The parallel schedule's bytes are what its two expansions and its products hold: 7/4 of each matrix.
+    """
+    x, y = src.load(spark, sf_dir, src.fold_a(n)), src.load(spark, sf_dir, src.fold_b(n))
+    spare, store = cost.temporaries(), BlockStore(spark)
+    took = seconds(lambda: _serial(x, y, n, store=store))
+    plan = plan_product(n, n, n, panels=False)
+    matrix = 8 * (plan.shape[0] << plan.d) ** 2
+    rows = [("parallel", spare["parallel"], 3 * 7 * matrix // 4, seconds(lambda: gemm(x, y, (n, n, n), levels=1))), ("serial", spare["serial"], store.peak, took)]
+    return spark.createDataFrame(rows, "schedule string, spare_blocks bigint, peak_bytes bigint, seconds double")
+
+
+def communication(spark: SparkSession, sf_dir: str, n: int = 256) -> DataFrame:
+    """Rows and bytes that each stage of a product writes into exchanges, by recipe and levels."""
     x, y = src.load(spark, sf_dir, src.fold_a(n)), src.load(spark, sf_dir, src.fold_b(n))
-    spare = cost.temporaries()
-    rows = [("parallel", spare["parallel"], seconds(lambda: gemm(x, y, (n, n, n), levels=1))), ("serial", spare["serial"], seconds(lambda: _serial(x, y, n, durable=True)))]
-    return spark.createDataFrame(rows, "schedule string, spare_blocks bigint, seconds double")
+    rows = []
+    for alg in RECIPES:
+        for levels in (0, 1, 2):
+            for m in stage_metrics(spark, lambda: gemm(x, y, (n, n, n), algorithm=alg, levels=levels)):  # noqa: B023
+                rows.append((alg, levels, m["stage"], m["tasks"], m["rows_written"], m["bytes_written"]))
+    return spark.createDataFrame(rows, "alg string, levels bigint, stage bigint, tasks bigint, rows_written bigint, bytes_written bigint")

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from tilecurve.io.source import index_grid, register_sources
 from tilecurve.io.sqlfuncs import register_functions
 from tilecurve.layout import ranges
+from tilecurve.layout.ranges import add_sparse, band_elements, overlaps, sparse_tiles
 from tilecurve.layout.tiling import MatrixMeta, to_tiles
 from tilecurve.measures import locality
 from tilecurve.workloads import sources as src
@@ -114,3 +115,54 @@ QUERIES["sql_functions"] = sql_functions
 _C = "SELECT DISTINCT l_partkey % 32 AS i, l_suppkey % 32 AS j FROM lineitem"
 SQL["sql_functions"] = f"""SELECT i, j, z.pos AS z, u.pos AS u, x.pos AS x, g.pos AS g, CASE WHEN (i + 1) * 17 > (j + 1) * 64 THEN 'lean' WHEN (j + 1) * 17 > (i + 1) * 64 THEN 'wide' ELSE 'squat' END AS cls
 FROM ({_C}) JOIN ({position_sql("z", _C, D)}) z USING (i, j) JOIN ({position_sql("u", _C, D)}) u USING (i, j) JOIN ({position_sql("x", _C, D)}) x USING (i, j) JOIN ({position_sql("gray", _C, D)}) g USING (i, j)"""
+
+
+# ---------------------------------------------------------------- bands, panels, sparse tiles
+
+
+def _stored(spark: SparkSession, sf_dir: str, query: str, meta: MatrixMeta) -> DataFrame:
+    return to_tiles(src.load(spark, sf_dir, query), meta).tiles
+
+
+_META = MatrixMeta(100, 100, 13, 25, 3)
+
+
+def _band(lo: int, hi: int):  # noqa: ANN202
+    return lambda s, d: band_elements(_stored(s, d, src.fold_a(100), _META), _META, lo, hi).select("i", "j", F.col("v").cast("bigint").alias("v"))
+
+
+for _name, _lo, _hi in (("diagonal", 0, 0), ("lower_triangle", 0, 99), ("band", -3, 5)):
+    QUERIES[f"elements_{_name}"] = _band(_lo, _hi)
+    SQL[f"elements_{_name}"] = f"SELECT i, j, v FROM ({src.duck(src.fold_a(100))}) WHERE i - j BETWEEN {_lo} AND {_hi}"
+
+
+def panel_overlaps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Panels of 17 and of 23 indices of one inner dimension of 1000: which parts they share."""
+    cut = lambda n: spark.range(-(-1000 // n)).select("id", (F.col("id") * n).alias("lo"), F.least(F.lit(1000), (F.col("id") + 1) * n).cast("bigint").alias("hi"))
+    return overlaps(cut(17), cut(23), 17)
+
+
+QUERIES["panel_overlaps"] = panel_overlaps
+SQL["panel_overlaps"] = """WITH a AS (SELECT i AS id, 17 * i AS lo, least(1000, 17 * i + 17) AS hi FROM range(59) r(i)), b AS (SELECT i AS id, 23 * i AS lo, least(1000, 23 * i + 23) AS hi FROM range(44) r(i))
+SELECT a.id AS a_id, b.id AS b_id, greatest(a.lo, b.lo) AS lo, least(a.hi, b.hi) AS hi FROM a JOIN b ON a.lo < b.hi AND b.lo < a.hi"""
+
+
+def sparse_tile_sums(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """fold_a minus fold_b as maps of the entries that are left."""
+    x, y = (sparse_tiles(_stored(spark, sf_dir, q(100), _META)) for q in (src.fold_a, src.fold_b))
+    each = add_sparse(x, y, -1).select("ti", "tj", F.explode("cells").alias("off", "v"))
+    return each.select("ti", "tj", F.col("off").cast("bigint").alias("off"), F.col("v").cast("bigint").alias("v"))
+
+
+QUERIES["sparse_tile_sums"] = sparse_tile_sums
+SQL["sparse_tile_sums"] = f"SELECT i // 13 AS ti, j // 25 AS tj, (j % 25) * 13 + i % 13 AS off, CAST(sum(v) AS BIGINT) AS v FROM (SELECT i, j, v FROM ({src.duck(src.fold_a(100))}) UNION ALL SELECT i, j, -v FROM ({src.duck(src.fold_b(100))})) GROUP BY 1, 2, 3 HAVING sum(v) <> 0"
+
+
+def nnz_percentiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quartiles of the entries a tile holds."""
+    tiles = _stored(spark, sf_dir, src.QTY, MatrixMeta(20000, 1000, 157, 8, 7)).groupBy((F.col("ti") % 4).alias("band"))
+    return tiles.agg(*[F.percentile("nnz", q).alias(f"q{int(100 * q)}") for q in (0.25, 0.5, 0.75)], F.count("*").alias("tiles"))
+
+
+QUERIES["nnz_percentiles"] = nnz_percentiles
+SQL["nnz_percentiles"] = f"SELECT ti % 4 AS band, quantile_cont(nnz, 0.25) AS q25, quantile_cont(nnz, 0.5) AS q50, quantile_cont(nnz, 0.75) AS q75, count(*) AS tiles FROM (SELECT i // 157 AS ti, j // 8 AS tj, count(*) AS nnz FROM ({src.duck(src.QTY)}) GROUP BY 1, 2) GROUP BY 1"
