@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import duckdb
 import pytest
 
 import __spark_entry__ as entry
@@ -36,3 +37,14 @@ def test_error_grows_slowly(spark, sf_dir):
     rows = {(r["alg"], r["levels"]): r["rel_err"] for r in catalogue.QUERIES["error_growth"](spark, sf_dir).collect()}
     assert all(0 <= e < 1e-12 for e in rows.values()) and {k[0] for k in rows} == {"std8", "fast18", "fast15"}
     assert rows["fast15", 2] >= rows["std8", 2]
+
+
+@pytest.mark.parametrize("name", ("quadrant_scan", "box_scan", "tile_keys_source", "occupancy"))
+def test_scans_that_find_rows(spark, name):
+    """On the smallest tables some of these boxes are empty, so that equal results say nothing."""
+    sf_dir = "/root/testdata/sf0.01"
+    duck = duckdb.connect()
+    duck.sql(f"CREATE VIEW lineitem AS SELECT * FROM '{sf_dir}/lineitem.parquet'")
+    found = catalogue.QUERIES[name](spark, sf_dir)
+    assert not found.isEmpty()
+    same_rows(found, duck.sql(catalogue.SQL[name]))

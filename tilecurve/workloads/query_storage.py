@@ -124,11 +124,11 @@ def _stored(spark: SparkSession, sf_dir: str, query: str, meta: MatrixMeta) -> D
     return to_tiles(src.load(spark, sf_dir, query), meta).tiles
 
 
-_META = MatrixMeta(100, 100, 13, 25, 3)
+_FOLD_META = MatrixMeta(100, 100, 13, 25, 3)
 
 
 def _band(lo: int, hi: int):  # noqa: ANN202
-    return lambda s, d: band_elements(_stored(s, d, src.fold_a(100), _META), _META, lo, hi).select("i", "j", F.col("v").cast("bigint").alias("v"))
+    return lambda s, d: band_elements(_stored(s, d, src.fold_a(100), _FOLD_META), _FOLD_META, lo, hi).select("i", "j", F.col("v").cast("bigint").alias("v"))
 
 
 for _name, _lo, _hi in (("diagonal", 0, 0), ("lower_triangle", 0, 99), ("band", -3, 5)):
@@ -149,7 +149,7 @@ SELECT a.id AS a_id, b.id AS b_id, greatest(a.lo, b.lo) AS lo, least(a.hi, b.hi)
 
 def sparse_tile_sums(spark: SparkSession, sf_dir: str) -> DataFrame:
     """fold_a minus fold_b as maps of the entries that are left."""
-    x, y = (sparse_tiles(_stored(spark, sf_dir, q(100), _META)) for q in (src.fold_a, src.fold_b))
+    x, y = (sparse_tiles(_stored(spark, sf_dir, q(100), _FOLD_META)) for q in (src.fold_a, src.fold_b))
     each = add_sparse(x, y, -1).select("ti", "tj", F.explode("cells").alias("off", "v"))
     return each.select("ti", "tj", F.col("off").cast("bigint").alias("off"), F.col("v").cast("bigint").alias("v"))
 
