@@ -48,7 +48,8 @@ def box_ranges_function(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES["box_ranges_function"] = box_ranges_function
 SQL["box_ranges_function"] = SQL["box_ranges"]
 
-_META = MatrixMeta(2048, 128, 128, 8, 4, "hilbert")
+#: 32768 parts by 2048 suppliers: room for every given table
+_META = MatrixMeta(32768, 2048, 128, 8, 8, "hilbert")
 
 
 def _qty_tiles(spark: SparkSession, sf_dir: str, meta: MatrixMeta = _META) -> DataFrame:
@@ -56,12 +57,12 @@ def _qty_tiles(spark: SparkSession, sf_dir: str, meta: MatrixMeta = _META) -> Da
 
 
 def quadrant_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Tiles of the second quadrant on the curve: one range."""
-    return ranges.quadrant(_qty_tiles(spark, sf_dir), _META, 1, 1).select("ti", "tj", "s", "nnz")
+    """Tiles of the second 8 by 8 quadrant on the curve: one range."""
+    return ranges.quadrant(_qty_tiles(spark, sf_dir), _META, 5, 1).select("ti", "tj", "s", "nnz")
 
 
 _TILES = f"SELECT i // 128 AS ti, j // 8 AS tj, count(*) AS nnz FROM ({src.duck(src.QTY)}) GROUP BY 1, 2"
-_WITH_S = f"WITH t AS ({_TILES}), p AS ({hilbert_sql('SELECT ti AS i, tj AS j FROM t', 4)}) SELECT ti, tj, pos AS s, nnz FROM t JOIN p ON i = ti AND j = tj"
+_WITH_S = f"WITH t AS ({_TILES}), p AS ({hilbert_sql('SELECT ti AS i, tj AS j FROM t', 8)}) SELECT ti, tj, pos AS s, nnz FROM t JOIN p ON i = ti AND j = tj"
 QUERIES["quadrant_scan"] = quadrant_scan
 SQL["quadrant_scan"] = f"SELECT * FROM ({_WITH_S}) WHERE s // 64 = 1"
 
@@ -88,14 +89,14 @@ def zero_tile_pruning(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES["zero_tile_pruning"] = zero_tile_pruning
 SQL["zero_tile_pruning"] = f"""WITH e AS ({src.duck(src.QTY)}), t AS (SELECT DISTINCT i // 4 AS ti, j // 2 AS tj FROM e WHERE v <> 0),
 g AS (SELECT ti, tj FROM (SELECT unnest(range(max(i) // 4 + 1)) AS ti FROM e), (SELECT unnest(range(max(j) // 2 + 1)) AS tj FROM e)) SELECT * FROM g ANTI JOIN t USING (ti, tj)"""
-QUERIES["occupancy"] = lambda s, d: ranges.occupancy(_qty_tiles(s, d), 4).select(F.col("level").cast("bigint").alias("level"), "prefix", "nnz")
-SQL["occupancy"] = f"SELECT CAST(l AS BIGINT) AS level, s // CAST(4 ** (4 - l) AS BIGINT) AS prefix, CAST(sum(nnz) AS BIGINT) AS nnz FROM ({_WITH_S}), range(5) x(l) GROUP BY 1, 2"
+QUERIES["occupancy"] = lambda s, d: ranges.occupancy(_qty_tiles(s, d), 8).select(F.col("level").cast("bigint").alias("level"), "prefix", "nnz")
+SQL["occupancy"] = f"SELECT CAST(l AS BIGINT) AS level, s // CAST(4 ** (8 - l) AS BIGINT) AS prefix, CAST(sum(nnz) AS BIGINT) AS nnz FROM ({_WITH_S}), range(9) x(l) GROUP BY 1, 2"
 
 
 def tile_keys_source(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The data source's keys of a box, joined with the stored tiles."""
     register_sources(spark)
-    keys = spark.read.format("tile_keys").option("depth", 4).option("curve", "hilbert").option("box", "2,9,3,12").load()
+    keys = spark.read.format("tile_keys").option("depth", 8).option("curve", "hilbert").option("box", "2,9,3,12").load()
     return keys.where("s >= 20").join(_qty_tiles(spark, sf_dir).select("s", "nnz"), "s").select("s", "ti", "tj", "nnz")
 
 
