@@ -48,3 +48,24 @@ def test_scans_that_find_rows(spark, name):
     found = catalogue.QUERIES[name](spark, sf_dir)
     assert not found.isEmpty()
     same_rows(found, duck.sql(catalogue.SQL[name]))
+
+
+def _lineitem(spark, folder, rows) -> tuple[str, duckdb.DuckDBPyConnection]:
+    """A lineitem table of (part, supplier, quantity) rows."""
+    schema = "l_orderkey bigint, l_partkey bigint, l_suppkey bigint, l_linenumber bigint, l_quantity double"
+    path = f"{folder}/lineitem.parquet"
+    spark.createDataFrame([(k, p, s, 1, float(q)) for k, (p, s, q) in enumerate(rows)], schema).write.parquet(path)
+    duck = duckdb.connect()
+    duck.sql(f"CREATE VIEW lineitem AS SELECT * FROM '{path}/*.parquet'")
+    return str(folder), duck
+
+
+#: keys inside and far outside the grids of the smallest tables
+FAR = [(p, s, 1 + (p + s) % 7) for p in (1, 255, 300, 700, 2047, 2048, 9000, 20000, 33100, 33400, 120000) for s in (1, 30, 63, 127, 128, 999, 2048, 2078, 6000)]
+
+
+def test_roundtrip_keeps_cells_of_large_keys(spark, tmp_path):
+    folder, duck = _lineitem(spark, tmp_path, FAR)
+    found = catalogue.QUERIES["roundtrip"](spark, folder)
+    assert found.count() == len(FAR)
+    same_rows(found, duck.sql(catalogue.SQL["roundtrip"]))

@@ -10,7 +10,7 @@ from tilecurve.layout.tiling import MatrixMeta, from_tiles, relayout, to_tiles
 from tilecurve.measures import cost
 from tilecurve.workloads import sources as src
 from tilecurve.workloads.query_layouts import curve_sql, hilbert_sql
-from tilecurve.workloads.query_products import whole
+from tilecurve.workloads.query_products import shape_of, whole
 
 SIZES = (150, 1025)
 QUERIES: dict = {}
@@ -102,7 +102,17 @@ def q_to_tiles(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES["to_tiles"] = q_to_tiles
 _TILES = f"SELECT i // 128 AS ti, j // 8 AS tj, count(*) AS nnz, CAST(sum(v) AS BIGINT) AS total FROM ({src.duck(src.QTY)}) GROUP BY 1, 2"
 SQL["to_tiles"] = f"WITH t AS ({_TILES}), p AS ({hilbert_sql('SELECT ti AS i, tj AS j FROM t', 4)}) SELECT ti, tj, pos AS s, nnz, total FROM t JOIN p ON i = ti AND j = tj"
-QUERIES["roundtrip"] = lambda s, d: whole(from_tiles(to_tiles(src.load(s, d, src.QTY), _META)))
+
+
+def q_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Elements to tiles and back, on a grid that holds the largest keys of the table."""
+    elem = src.load(spark, sf_dir, src.QTY)
+    m, n = shape_of(elem)
+    d = max(-(-m // _META.t_r) - 1, -(-n // _META.t_c) - 1, 0).bit_length()
+    return whole(from_tiles(to_tiles(elem, MatrixMeta(m, n, _META.t_r, _META.t_c, d, _META.layout))))
+
+
+QUERIES["roundtrip"] = q_roundtrip
 SQL["roundtrip"] = src.duck(src.QTY)
 
 
