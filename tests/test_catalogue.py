@@ -4,10 +4,13 @@ from __future__ import annotations
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from tests.conftest import same_rows
+from tilecurve.layout.tiling import MatrixMeta, TiledMatrix, relayout, tile_position
 from tilecurve.workloads import catalogue
+from tilecurve.workloads.query_layouts import position_sql
 
 SLOW = {"mm_engine_tree", "mm_serial"}
 
@@ -69,3 +72,24 @@ def test_roundtrip_keeps_cells_of_large_keys(spark, tmp_path):
     found = catalogue.QUERIES["roundtrip"](spark, folder)
     assert found.count() == len(FAR)
     same_rows(found, duck.sql(catalogue.SQL["roundtrip"]))
+
+
+def test_relayout_of_tiles_beyond_the_grid(spark, tmp_path):
+    folder, duck = _lineitem(spark, tmp_path, FAR)
+    same_rows(catalogue.QUERIES["relayout"](spark, folder), duck.sql(catalogue.SQL["relayout"]))
+
+
+@pytest.mark.parametrize("curve", ("z", "u", "x", "gray"))
+def test_positions_by_definition_beyond_the_grid(spark, duck, curve):
+    cells = spark.range(40 * 40).selectExpr("id div 40 AS i", "id % 40 AS j")
+    meta = MatrixMeta(16, 16, 2, 2, 3, curve)
+    found = cells.select("i", "j", tile_position(F.col("i"), F.col("j"), meta).alias("pos"))
+    same_rows(found, duck.sql(position_sql(curve, "SELECT x.i, y.j FROM range(40) x(i), range(40) y(j)", 3)))
+
+
+def test_relayout_moves_tiles(spark):
+    """Rows lie in the order of the new curve: sorted inside partitions that do not overlap."""
+    tiles = spark.range(256).selectExpr("id % 16 AS ti", "id div 16 AS tj", "0L AS s", "1L AS nnz", "array(1.0D) AS blk")
+    moved = relayout(TiledMatrix(tiles, MatrixMeta(16, 16, 1, 1, 4, "hilbert")), "gray")
+    found = [[r["s"] for r in part] for part in moved.tiles.rdd.glom().collect()]
+    assert [s for part in found for s in part] == list(range(256))
