@@ -93,3 +93,10 @@ def test_relayout_moves_tiles(spark):
     moved = relayout(TiledMatrix(tiles, MatrixMeta(16, 16, 1, 1, 4, "hilbert")), "gray")
     found = [[r["s"] for r in part] for part in moved.tiles.rdd.glom().collect()]
     assert [s for part in found for s in part] == list(range(256))
+
+
+def test_tile_keys_meet_only_their_own_tiles(spark, tmp_path):
+    folder, duck = _lineitem(spark, tmp_path, FAR)
+    found = catalogue.QUERIES["tile_keys_source"](spark, folder)
+    assert not found.isEmpty()
+    same_rows(found, duck.sql(catalogue.SQL["tile_keys_source"]))
