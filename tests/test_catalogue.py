@@ -100,3 +100,13 @@ def test_tile_keys_meet_only_their_own_tiles(spark, tmp_path):
     found = catalogue.QUERIES["tile_keys_source"](spark, folder)
     assert not found.isEmpty()
     same_rows(found, duck.sql(catalogue.SQL["tile_keys_source"]))
+
+
+#: products whose operands travel as packs of cells
+PACKED = ("mm_skip_zero",)
+
+
+@pytest.mark.parametrize("name", PACKED)
+def test_no_dense_tiles_are_sent(spark, sf_dir, name):
+    plan = catalogue.QUERIES[name](spark, sf_dir)._jdf.queryExecution().optimizedPlan().toString()
+    assert "blk" not in plan and "pos" in plan
