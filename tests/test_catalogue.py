@@ -110,3 +110,12 @@ PACKED = ("mm_skip_zero", "cobuy", "cosupply", "gram_embeddings", "cosine_topk")
 def test_no_dense_tiles_are_sent(spark, sf_dir, name):
     plan = catalogue.QUERIES[name](spark, sf_dir)._jdf.queryExecution().optimizedPlan().toString()
     assert "blk" not in plan and "pos" in plan
+
+
+def test_empty_tiles_without_an_exchange_of_the_grid(spark, tmp_path):
+    """Full, mixed and empty rows of the grid; the plan exchanges rows of the grid and occupied tiles, no cells of the grid."""
+    folder, duck = _lineitem(spark, tmp_path, [(0, s, 1) for s in range(8)] + [(9, 3, 2), (17, 7, 1), (21, 0, 0)])
+    found = catalogue.QUERIES["zero_tile_pruning"](spark, folder)
+    same_rows(found, duck.sql(catalogue.SQL["zero_tile_pruning"]))
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "LeftAnti" not in plan and plan.splitlines()[1].lstrip(" +-:").startswith(("Project", "Generate")) and "array_except" in plan
