@@ -103,7 +103,7 @@ def test_tile_keys_meet_only_their_own_tiles(spark, tmp_path):
 
 
 #: products whose operands travel as packs of cells
-PACKED = ("mm_skip_zero", "cobuy", "cosupply", "gram_embeddings", "cosine_topk", "doc_similarity", "user_cooccurrence")
+PACKED = ("mm_skip_zero", "cobuy", "cosupply", "gram_embeddings", "cosine_topk", "doc_similarity", "user_cooccurrence", "page_tag_similarity")
 
 
 @pytest.mark.parametrize("name", PACKED)
