@@ -75,3 +75,40 @@ def test_packs_go_only_where_their_inner_block_is(spark):
     sent = bands.deal(cells, None, True).packs.select("gi", "gj", "kk", "n").collect()
     assert {(r["gi"], r["gj"], r["kk"]) for r in sent} == {(c // 2, c // 2, c) for c in range(16)}
     assert sum(r["n"] for r in sent) == 4096 * 16
+
+
+def dealt(monkeypatch) -> list:
+    """What is dealt out from now on."""
+    seen, deal = [], bands.deal
+    monkeypatch.setattr(bands, "deal", lambda *a: seen.append(deal(*a)) or seen[-1])
+    return seen
+
+
+@pytest.mark.parametrize("values", [3, 1000])
+def test_best_of_rows_and_columns_from_half_the_parts(spark, monkeypatch, values):
+    """Bands of several strips and more columns than a sample's; with three values nearly all products are ties."""
+    monkeypatch.setattr(bands, "band_rows", lambda m, size: 200)
+    monkeypatch.setattr(bands, "STRIP", 200 * 16)
+    x = np.random.default_rng(5).integers(-values, values, (450, 6)).astype(float)
+    x[300:] = np.sort(x[300:], axis=0)  # products that grow with the row
+    x[10], x[440, 1:] = 0, 0
+    g = x @ x.T
+    np.fill_diagonal(g, 0)
+    seen = dealt(monkeypatch)
+    found = {(r["i"], r["rank"]): (r["j"], r["v"]) for r in gram_top(elem(spark, x), 5).collect()}
+    want = {}
+    for i in range(450):
+        order = sorted((j for j in range(450) if g[i, j]), key=lambda j: (-g[i, j], j))
+        want |= {(i, n + 1): (j, g[i, j]) for n, j in enumerate(order[:5])}
+    assert found == want
+    assert seen[0].packs.where("gi > gj").isEmpty()
+
+
+def test_single_precision_only_where_it_is_exact(spark):
+    kind = lambda *rows: bands.exact_kind(*[(np.arange(len(v)), np.array(v, float)) for v in rows])
+    assert kind([2000, 3], [-2000]) is np.float32
+    assert kind([5000], [5000]) is kind([0.5], [1]) is kind([float(1 << 25)], [0]) is np.float64
+    x = np.full((70, 40), 4099.0)
+    assert set(np.unique(dense(gram_elements(elem(spark, x)), (70, 70)))) == {40 * 4099.0**2}
+    x = np.full((70, 40), 500.0)  # each product is exact, the sum of a row's is not
+    assert {(r["others"], r["total"]) for r in gram_sums(elem(spark, x + np.arange(70)[:, None] % 2)).collect()} == {(69, float(40 * 500 * (34 * 500 + 35 * 501))), (69, float(40 * 501 * (35 * 500 + 34 * 501)))}
