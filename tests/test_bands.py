@@ -8,6 +8,7 @@ import pytest
 from tests.test_products import dense, elem, matrices
 from tilecurve.multiply import bands
 from tilecurve.multiply.gemm import gemm, gram_elements, gram_sums, gram_top
+from tilecurve.workloads import catalogue
 
 
 def sparse(m: int, k: int, share: float, seed: int = 3) -> np.ndarray:
@@ -112,3 +113,35 @@ def test_single_precision_only_where_it_is_exact(spark):
     assert set(np.unique(dense(gram_elements(elem(spark, x)), (70, 70)))) == {40 * 4099.0**2}
     x = np.full((70, 40), 500.0)  # each product is exact, the sum of a row's is not
     assert {(r["others"], r["total"]) for r in gram_sums(elem(spark, x + np.arange(70)[:, None] % 2)).collect()} == {(69, float(40 * 500 * (34 * 500 + 35 * 501))), (69, float(40 * 501 * (35 * 500 + 34 * 501)))}
+
+
+@pytest.mark.parametrize("algorithm", ("std8", "fast18", "fast15"))
+def test_recipe_inside_a_task(algorithm):
+    for m, k, n in ((8, 8, 8), (7, 5, 9), (1, 6, 4), (33, 64, 130)):
+        a, b = matrices(m, k, n)
+        for levels in range(4):
+            np.testing.assert_array_equal(bands.recipe_product(a, b, algorithm, levels), a @ b)
+
+
+@pytest.mark.parametrize("turned", [(False, False), (True, False), (False, True), (True, True)])
+def test_panels_of_both_sides_travel_by_bands(spark, monkeypatch, turned):
+    """200 by 4 by 180 is cut in dozens of panels a side; a row goes to each band of columns, not to each panel."""
+    a, b = matrices(200, 4, 180)
+    a[150], b[:, 7] = 0, 0
+    left, right = (a.T if turned[0] else a), (b.T if turned[1] else b)
+    monkeypatch.setattr(bands, "band_rows", lambda m, size: 64)
+    seen = dealt(monkeypatch)
+    c = elem(spark, a[:, :3][:180])
+    found = gemm(elem(spark, left), elem(spark, right), (200, 4, 180), c=c, alpha=2.0, beta=3.0, tile=(3, 8), algorithm="fast18", trans_a=turned[0], trans_b=turned[1])
+    want = 2 * (a @ b)
+    want[:180, :3] += 3 * a[:180, :3]
+    np.testing.assert_array_equal(dense(found, (200, 180)), want)
+    sent = {r["of"]: r["n"] for r in seen[0].packs.groupBy("of").sum("n").withColumnRenamed("sum(n)", "n").collect()}
+    assert sent == {1: 3 * np.count_nonzero(a), 0: 4 * np.count_nonzero(b)}
+    inside = gemm(elem(spark, left), elem(spark, right), (190, 3, 170), tile=(3, 8), trans_a=turned[0], trans_b=turned[1])
+    np.testing.assert_array_equal(dense(inside, (190, 170)), a[:190, :3] @ b[:3, :170])
+
+
+def test_lean_by_wide_panels_are_sent_as_packs(spark, sf_dir):
+    plan = catalogue.QUERIES["mm_panels_lean_wide"](spark, sf_dir)._jdf.queryExecution().optimizedPlan().toString()
+    assert "blk" not in plan and "pos" in plan
