@@ -142,6 +142,21 @@ def test_panels_of_both_sides_travel_by_bands(spark, monkeypatch, turned):
     np.testing.assert_array_equal(dense(inside, (190, 170)), a[:190, :3] @ b[:3, :170])
 
 
+@pytest.mark.parametrize("upper", (False, True))
+def test_whole_numbers_leave_the_tasks(spark, small_parts, upper):
+    x = sparse(70, 20, 0.5)
+    found = gram_elements(elem(spark, x), upper, whole=True)
+    assert dict(found.dtypes) == {"i": "bigint", "j": "bigint", "v": "bigint"}
+    np.testing.assert_array_equal(dense(found, (70, 70)), np.triu(x @ x.T, 1) if upper else x @ x.T)
+
+
+@pytest.mark.parametrize("name", ("doc_similarity", "user_cooccurrence", "page_tag_similarity"))
+def test_similarities_are_not_worked_over_row_by_row(spark, sf_dir, name):
+    """Names, types and zeros are settled in the task that forms the product: above it the plan only renames."""
+    plan = catalogue.QUERIES[name](spark, sf_dir)._jdf.queryExecution().optimizedPlan().toString().split("MapInArrow")[0]
+    assert "round" not in plan and "cast" not in plan and "Filter" not in plan
+
+
 def test_lean_by_wide_panels_are_sent_as_packs(spark, sf_dir):
     plan = catalogue.QUERIES["mm_panels_lean_wide"](spark, sf_dir)._jdf.queryExecution().optimizedPlan().toString()
     assert "blk" not in plan and "pos" in plan
